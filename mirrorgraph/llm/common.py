@@ -8,6 +8,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 
@@ -89,7 +90,7 @@ def batches_of(batch: pa.RecordBatch, column: str, most: int = 16 << 20) -> Iter
     if batch.num_rows == 0:
         return
     col = batch.column(batch.schema.get_field_index(column))
-    sizes = np.asarray(pa.compute.fill_null(pa.compute.binary_length(col), 0), dtype=np.int64)
+    sizes = np.asarray(pc.fill_null(pc.binary_length(col), 0), dtype=np.int64)
     block = (np.cumsum(sizes) - 1).clip(0) // most
     cuts = np.flatnonzero(np.diff(block)) + 1
     for a, b in zip([0, *cuts], [*cuts, batch.num_rows], strict=True):

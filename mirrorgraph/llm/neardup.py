@@ -4,13 +4,12 @@ A document's set holds its distinct five-word shingles (lower-cased A-Z; words e
 of equal sets collapse into one class before any banding, so copies never meet in a bucket. Each class gets one
 permutation sketch of `BINS` bins; an empty bin borrows from the filled bin that comes first in that bin's own random
 order, which is what probing bins at random until one is filled amounts to. Bands of `ROWS` bins make buckets. In
-each bucket one class is the centre and the others are compared with it, on their full sets. Where a bucket still
-holds several components after that, further centres follow, 1, 2, 4, ... of them a round, compared only with
-classes of other components, until every bucket is one component or has used up its centres. So no two classes of a
-bucket go without a link that their components do not already have, and pairs grow with the work left, not with the
-square of a group.
-
-At a similarity of 0.75 a pair shares no bucket with probability (1 - 0.75**4)**32, 5 in a million.
+each bucket one class is the centre and the others are compared with it, on their full sets. Buckets that still hold
+several components after that are torn; classes that are apart and share two torn buckets meet again in the bucket
+of that pair of buckets, where further centres follow, four times as many each round, compared only with classes of
+other components, until every such bucket is one component or has used up its centres. A pair at a similarity of
+0.75 shares 11 of the 36 buckets on average and fewer than two with a probability of 2 in 100,000; classes that merely
+share a passage seldom share two, so pairs do not grow with the square of a group.
 
 Defined results: null, empty and blank texts have no set, link with nothing and are kept; short texts are one shingle;
 ties take the smallest doc_id; repeated rows are copies of each other.
@@ -29,7 +28,7 @@ from pyspark.sql import functions as F
 from .common import WordHashes, batches_of, mix, stage, unstage
 
 WIDTH = 5
-BINS, ROWS = 128, 4
+BINS, ROWS = 144, 4
 PERCENT = 75
 ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], dtype=np.uint64)
 #: Row i: the order in which bin i looks for a filled bin.
@@ -54,7 +53,7 @@ def shingles(text: str | None, hashes: WordHashes) -> np.ndarray:
 def bands(sorted_set: np.ndarray) -> np.ndarray:
     """Bucket keys of a non-empty set."""
     x = np.sort(mix(sorted_set ^ ODD[2]))
-    bins, first = np.unique((x >> np.uint64(57)).astype(np.int64), return_index=True)
+    bins, first = np.unique(((x >> np.uint64(32)) * np.uint64(BINS) >> np.uint64(32)).astype(np.int64), return_index=True)
     sketch = np.zeros(BINS, np.uint64)
     sketch[bins] = x[first]
     if len(bins) < BINS:
@@ -146,15 +145,15 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
     """(node, root) of the linked classes. classes: digest, n, first_id, bands."""
     # Short-lived buckets: singletons go before anything else is carried along.
     exploded = classes.select("digest", "n", F.explode("bands").alias("bucket"))
-    shared = exploded.groupBy("bucket").agg(F.min("digest").alias("centre"), F.max("digest").alias("last")).where("centre <> last")
-    members = stage(
-        exploded.join(shared.select("bucket", "centre"), "bucket").select("bucket", "digest", "n", "centre"), "buckets"
-    )
+    shared = exploded.groupBy("bucket").count().where("count > 1").select("bucket")
+    members = stage(exploded.join(shared, "bucket").select("bucket", "digest", "n"), "buckets")
+    centres = members.groupBy("bucket").agg(F.min("digest").alias("a"))
     crossed = members.groupBy("digest").agg(F.first("n").alias("n"))
     heads = crossed.select(F.col("digest").alias("a"), F.col("n").alias("n_a"))
     pairs = (
-        members.where("digest <> centre")
-        .select(F.col("centre").alias("a"), F.col("digest").alias("b"), "n")
+        members.join(centres, "bucket")
+        .where("digest <> a")
+        .select("a", F.col("digest").alias("b"), "n")
         .distinct()
         .join(heads, "a")
         .where(_compatible("n", "n_a"))
@@ -165,7 +164,7 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
     sets = stage(texts.mapInArrow(_sets, "digest binary, items array<long>").dropDuplicates(["digest"]), "sets")
     tried = stage(pairs, "pairs")
     links = stage(verified(tried, sets), "links")
-    labels, lo, ranked = stage(components(links), "labels"), 2, None
+    labels, lo, ranked = stage(components(links), "labels"), 1, None
     while True:
         if ranked is None:
             ranked = stage(_torn(members, labels), "ranked")
@@ -193,14 +192,28 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
         lo = hi + 1
 
 
+def _apart(members: DataFrame) -> DataFrame:
+    """Those in buckets that hold more than one root."""
+    torn = members.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
+    return members.join(torn.select("bucket"), "bucket", "left_semi")
+
+
 def _torn(members: DataFrame, labels: DataFrame) -> DataFrame:
-    """The members, ranked, of buckets that hold more than one component."""
+    """bucket, digest, n, root, rank: classes of different components that share two torn buckets."""
     rooted = members.join(labels.withColumnRenamed("node", "digest"), "digest", "left").select(
         "bucket", "digest", "n", F.coalesce("root", "digest").alias("root")
     )
-    torn = rooted.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
+    own = _apart(rooted).groupBy("digest", "n", "root").agg(F.sort_array(F.collect_list("bucket")).alias("own"))
+    size = F.size("own")
+    two = F.flatten(
+        F.transform(
+            F.sequence(F.lit(1), size - 1),
+            lambda i: F.transform(F.slice("own", i + 1, size), lambda other: F.xxhash64(F.element_at("own", i), other)),
+        )
+    )
+    pairs = stage(own.where(size > 1).select("digest", "n", "root", F.explode(two).alias("bucket")), "torn")
     by_rank = Window.partitionBy("bucket").orderBy("digest")
-    return rooted.join(torn.select("bucket"), "bucket", "left_semi").withColumn("rank", F.row_number().over(by_rank))
+    return _apart(pairs).withColumn("rank", F.row_number().over(by_rank))
 
 
 def near_duplicates(documents: DataFrame) -> DataFrame:
