@@ -70,6 +70,14 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+def windows(data: bytes, at: int, n: int) -> np.ndarray:
+    """The 8-byte words (little-endian) that start at each of n bytes from `at`; by residues, so all reads are plain."""
+    out = np.empty(n, np.uint64)
+    for k in range(min(8, n)):
+        out[k::8] = np.frombuffer(data, "<u8", (n - k + 7) // 8, at + k)
+    return out
+
+
 class WordHashes(dict):
     """word bytes -> 64-bit hash; refilled when it passes its bound, so that memory stays bounded."""
 

@@ -22,7 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import M1, M2, batches_of, stage
+from .common import M1, M2, batches_of, stage, windows
 
 Q = 12
 EDITS_PERCENT = 5
@@ -42,8 +42,7 @@ def grams(data: bytes) -> np.ndarray:
     n = len(data) - Q + 1
     if n < 1:
         return np.empty(0, np.uint64)
-    word = lambda at: np.ndarray((n,), "<u8", data, at, (1,)).copy()
-    return word(0) * M1 ^ word(Q - 8) * M2
+    return windows(data, 0, n) * M1 ^ windows(data, Q - 8, n) * M2
 
 
 def budget(size: int) -> int:

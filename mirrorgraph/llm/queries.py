@@ -7,10 +7,14 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import hostrules, neardup, packing, secrets, warc
+from . import decontam, hostrules, neardup, packing, secrets, suffixdedup, warc
 from .common import table
 
 
+def op1_benchmark_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.matches(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
@@ -28,15 +32,21 @@ def op7_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.withColumn("host_rate", F.round("host_rate", 9))
 
 
+def op8_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixdedup.remove_repeats(table(spark, sf_dir, "documents")).drop("kept")
+
+
 def op10_secret_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan_secrets(table(spark, sf_dir, "documents"))
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_benchmark_leaks": op1_benchmark_leaks,
     "op3_packing": op3_packing,
     "op4_warc_revisits": op4_warc_revisits,
     "op5_near_duplicates": op5_near_duplicates,
     "op7_host_rules": op7_host_rules,
+    "op8_repeated_bytes": op8_repeated_bytes,
     "op10_secret_links": op10_secret_links,
 }
 
