@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, hostrules, neardup, packing, secrets, suffixdedup, warc
+from . import backoff, decontam, hostrules, neardup, packing, secrets, suffixdedup, toxicity, warc
 from .common import table
 
 
@@ -27,6 +27,11 @@ def op5_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op6_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scored = backoff.score_documents(table(spark, sf_dir, "documents"))
+    return scored.withColumn("score", F.round("score", 6))
+
+
 def op7_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = hostrules.host_rules(table(spark, sf_dir, "documents")).drop("source")
     return judged.withColumn("host_rate", F.round("host_rate", 9))
@@ -36,6 +41,10 @@ def op8_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffixdedup.remove_repeats(table(spark, sf_dir, "documents")).drop("kept")
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op10_secret_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan_secrets(table(spark, sf_dir, "documents"))
 
@@ -45,8 +54,10 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_packing": op3_packing,
     "op4_warc_revisits": op4_warc_revisits,
     "op5_near_duplicates": op5_near_duplicates,
+    "op6_backoff_scores": op6_backoff_scores,
     "op7_host_rules": op7_host_rules,
     "op8_repeated_bytes": op8_repeated_bytes,
+    "op9_toxicity": op9_toxicity,
     "op10_secret_links": op10_secret_links,
 }
 
@@ -83,6 +94,21 @@ select d.doc_id, coalesce(n.n, 0) as n_shingles, c.component_id, d.doc_id = c.co
 from documents d join c using (doc_id) left join n using (doc_id)
 """
 
+OP6 = f"""
+with w as (select row_number() over () as r, doc_id, {WORDS.format("coalesce(text, '')")} as words from documents),
+u as (select r, unnest(words) as word, generate_subscripts(words, 1) as i from w),
+g as (select r, i, word, lag(word) over (partition by r order by i) as before from u),
+one as (select word, count(*) as c from u group by 1),
+two as (select before, word, count(*) as c from g where before is not null group by 1, 2 having count(*) >= 2),
+n as (select count(*) as n from u),
+s as (
+  select g.r, case when two.c is not null then ln(two.c / b.c) when g.before is null then ln(o.c / n) else ln(0.4::double * o.c / n) end as v,
+    (two.c is null)::bigint as backed
+  from g join one o on o.word = g.word left join one b on b.word = g.before left join two on two.before = g.before and two.word = g.word, n),
+p as (select r, count(*) as n_words, sum(backed)::bigint as n_backoff, sum(v) / count(*) as score from s group by 1)
+select doc_id, coalesce(n_words, 0) as n_words, coalesce(n_backoff, 0) as n_backoff, round(score, 6) as score from w left join p using (r)
+"""
+
 OP7 = f"""
 with d as (select doc_id, source, coalesce(text, '') as t from documents),
 w as (select doc_id, {WORDS.format("t")} as words from d),
@@ -142,4 +168,4 @@ select doc_id, coalesce(n_assign, 0) as n_assign, coalesce(n_access, 0) as n_acc
 from d left join per using (doc_id)
 """
 
-ORACLE: dict[str, str] = {"op4_warc_revisits": OP4, "op5_near_duplicates": OP5, "op7_host_rules": OP7, "op10_secret_links": OP10}
+ORACLE: dict[str, str] = {"op4_warc_revisits": OP4, "op5_near_duplicates": OP5, "op6_backoff_scores": OP6, "op7_host_rules": OP7, "op10_secret_links": OP10}
