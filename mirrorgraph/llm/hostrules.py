@@ -16,11 +16,13 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 SYMBOLS = "#*$%&|<>"
 MIN_WORDS = 50
 MAX_RATE = 0.5
 Z = 3.0
+FAILED, HOST = "__failed", "__host"  # names that no input column has
 STATS = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long"
 
 
@@ -108,8 +110,8 @@ def host_verdicts(judged: DataFrame, host: str = "source", max_rate: float = MAX
 def join_verdicts(judged: DataFrame, verdicts: DataFrame, host: str = "source") -> DataFrame:
     """judged with the host's verdict and `kept`. The join is left to Spark: hosts are few per document, and hot hosts
     are split by adaptive execution."""
-    v = verdicts.select(F.col("host").alias("_host"), "host_rate", "host_failed")
-    joined = judged.join(v, judged[host].eqNullSafe(v["_host"]), "left").drop("_host")
+    v = verdicts.select(F.col("host").alias(HOST), "host_rate", "host_failed")
+    joined = judged.join(v, judged[host].eqNullSafe(v[HOST]), "left").drop(HOST)
     return joined.withColumn("kept", ~F.col("base_failed") & ~F.coalesce(F.col("host_failed"), F.lit(False)))
 
 
@@ -124,12 +126,12 @@ def host_rules(documents: DataFrame) -> DataFrame:
 def filter_documents(documents: DataFrame) -> DataFrame:
     """The documents that the rules keep, with all their columns."""
     judged = with_base_verdict(document_stats(documents.select("text", "source"), ["source"]))
-    bad = host_verdicts(judged).where("host_failed").select(F.col("host").alias("_host"))
-    flagged = documents.mapInArrow(_flag(documents.columns.index("text")), documents.schema.add("_failed", "boolean"))
+    bad = host_verdicts(judged).where("host_failed").select(F.col("host").alias(HOST))
+    flagged = documents.mapInArrow(_flag(documents.columns.index("text")), T.StructType([*documents.schema.fields, T.StructField(FAILED, T.BooleanType())]))
     return (
-        flagged.where(~F.col("_failed"))
-        .drop("_failed")
-        .join(bad, F.col("source").eqNullSafe(F.col("_host")), "left_anti")
+        flagged.where(~F.col(FAILED))
+        .drop(FAILED)
+        .join(bad, F.col("source").eqNullSafe(F.col(HOST)), "left_anti")
     )
 
 
@@ -141,7 +143,7 @@ def _flag(at: int):
                 n, _, _, _, repeat = text_stats(x.as_py())
                 failed.append(n < MIN_WORDS or 100 * repeat > 50 * n)
             yield pa.RecordBatch.from_arrays(
-                [*batch.columns, pa.array(failed, pa.bool_())], names=[*batch.schema.names, "_failed"]
+                [*batch.columns, pa.array(failed, pa.bool_())], names=[*batch.schema.names, FAILED]
             )
 
     return scan

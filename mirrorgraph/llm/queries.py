@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import backoff, decontam, hostrules, neardup, packing, secrets, suffixdedup, toxicity, warc
+from . import backoff, decontam, hostrules, neardup, packing, secrets, suffixdedup, surrogates, toxicity, warc
 from .common import table
 
 
@@ -15,6 +15,10 @@ def op1_benchmark_leaks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.matches(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op2_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return surrogates.replace_in_documents(table(spark, sf_dir, "documents")).select("doc_id", "n_replaced", "text")
+
+
 def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
@@ -51,6 +55,7 @@ def op10_secret_links(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_benchmark_leaks": op1_benchmark_leaks,
+    "op2_surrogates": op2_surrogates,
     "op3_packing": op3_packing,
     "op4_warc_revisits": op4_warc_revisits,
     "op5_near_duplicates": op5_near_duplicates,

@@ -91,13 +91,13 @@ def _key() -> list[Column]:
     """Tells rows apart, for joins back to them."""
     text = F.coalesce(F.col("text"), F.lit(""))
     return [
-        F.coalesce(F.col("doc_id"), F.lit(-(1 << 63))).alias("key_id"),
-        F.xxhash64(text).alias("key_text"),
-        F.length(text).alias("key_length"),
+        F.coalesce(F.col("doc_id"), F.lit(-(1 << 63))).alias("__key_id"),
+        F.xxhash64(text).alias("__key_text"),
+        F.length(text).alias("__key_length"),
     ]
 
 
-KEY = ["key_id", "key_text", "key_length"]
+KEY = ["__key_id", "__key_text", "__key_length"]
 
 
 def _places(scanned: DataFrame, kinds: tuple[str, ...]) -> DataFrame:
@@ -197,7 +197,7 @@ def mask_documents(documents: DataFrame) -> DataFrame:
         .agg(F.sort_array(F.collect_list(F.struct("start", "end"))).alias("cuts"))
     )
     keyed = some.select(*(F.col(c) for c in documents.columns), *_key())
-    cuts = F.col("cuts")
+    cuts = F.col("__cuts")
     last = F.size(cuts)
     pieces = F.transform(
         F.sequence(F.lit(0), last),
@@ -205,12 +205,12 @@ def mask_documents(documents: DataFrame) -> DataFrame:
             F.col("text"),
             F.when(i == 0, F.lit(1)).otherwise(F.get(cuts, i - 1)["end"] + 1).cast("int"),
             (
-                F.when(i == last, F.col("key_length")).otherwise(F.get(cuts, i)["start"])
+                F.when(i == last, F.col("__key_length")).otherwise(F.get(cuts, i)["start"])
                 - F.when(i == 0, F.lit(0)).otherwise(F.get(cuts, i - 1)["end"])
             ).cast("int"),
         ),
     )
-    masked = keyed.join(merged, KEY, "left").withColumn(
+    masked = keyed.join(merged.withColumnRenamed("cuts", "__cuts"), KEY, "left").withColumn(
         "text", F.when(cuts.isNull(), F.col("text")).otherwise(F.array_join(pieces, MASK))
     )
     return documents.where(~suspect).unionByName(masked.select(*documents.columns))
