@@ -4,11 +4,12 @@ A document's set holds its distinct five-word shingles (lower-cased A-Z; words e
 of equal sets collapse into one class before any banding, so copies never meet in a bucket. Each class gets one
 permutation sketch of `BINS` bins; an empty bin borrows from the filled bin that comes first in that bin's own random
 order, which is what probing bins at random until one is filled amounts to. Bands of `ROWS` bins make buckets. In
-each bucket one class is the centre and the others are compared with it, on their full sets. Buckets that still hold
+each bucket one class is the centre and the others are compared with it, on their full sets. The centre is the class
+that meets most others in its buckets, which in a group of edited copies is their original. Buckets that still hold
 several components after that are torn; classes that are apart and share two torn buckets meet again in the bucket
 of that pair of buckets, where further centres follow, four times as many each round, compared only with classes of
 other components, until every such bucket is one component or has used up its centres. A pair at a similarity of
-0.75 shares 11 of the 36 buckets on average and fewer than two with a probability of 2 in 100,000; classes that merely
+0.75 shares 11 of the 34 buckets on average and fewer than two with a probability of 4 in 100,000; classes that merely
 share a passage seldom share two, so pairs do not grow with the square of a group.
 
 Defined results: null, empty and blank texts have no set, link with nothing and are kept; short texts are one shingle;
@@ -22,22 +23,23 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
+import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import WordHashes, batches_of, mix, stage, unstage
 
 WIDTH = 5
-BINS, ROWS = 144, 4
+BINS, ROWS = 136, 4
 PERCENT = 75
 ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], dtype=np.uint64)
 #: Row i: the order in which bin i looks for a filled bin.
 PROBES = np.argsort(np.argsort(np.random.default_rng(20240611).random((BINS, BINS)), axis=1), axis=1)
 
 
-def shingles(text: str | None, hashes: WordHashes) -> np.ndarray:
-    """Sorted distinct 64-bit hashes of a text's shingles."""
-    words = text.encode("utf-8", "surrogatepass").lower().split() if text else []
+def shingles(text: bytes, hashes: WordHashes) -> np.ndarray:
+    """Sorted distinct 64-bit hashes of the shingles of a text in UTF-8."""
+    words = text.lower().split()
     if not words:
         return np.empty(0, np.uint64)
     w = hashes.of(words)
@@ -74,7 +76,7 @@ def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         n, digest, keys = [], [], []
         for x in batch.column(1):
-            s = shingles(x.as_py(), hashes)
+            s = shingles((x.as_py() or "").encode("utf-8", "surrogatepass"), hashes)
             n.append(len(s))
             digest.append(xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None)
             keys.append(bands(s).view(np.int64) if len(s) else None)
@@ -84,13 +86,21 @@ def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         )
 
 
+def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Texts in compressed form, for the shuffle."""
+    squeeze = zstandard.ZstdCompressor(level=1)
+    for batch in batches:
+        packed = [squeeze.compress((x.as_py() or "").encode("utf-8", "surrogatepass")) for x in batch.column(1)]
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(packed, pa.binary())], names=["doc_id", "packed"])
+
+
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    hashes = WordHashes()
+    hashes, unpack = WordHashes(), zstandard.ZstdDecompressor()
     for batch in batches:
-        for part in batches_of(batch, "text", 4 << 20):
+        for part in batches_of(batch, "packed", 2 << 20):
             kept, sets = [], []
             for digest, x in zip(part.column(0).to_pylist(), part.column(1), strict=True):
-                s = shingles(x.as_py(), hashes)
+                s = shingles(unpack.decompress(x.as_py()), hashes)
                 if xxhash.xxh3_128_digest(s.tobytes()) == digest:  # another text under the same doc_id
                     kept.append(digest)
                     sets.append(s.view(np.int64))
@@ -145,29 +155,30 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
     """(node, root) of the linked classes. classes: digest, n, first_id, bands."""
     # Short-lived buckets: singletons go before anything else is carried along.
     exploded = classes.select("digest", "n", F.explode("bands").alias("bucket"))
-    shared = exploded.groupBy("bucket").count().where("count > 1").select("bucket")
-    members = stage(exploded.join(shared, "bucket").select("bucket", "digest", "n"), "buckets")
-    centres = members.groupBy("bucket").agg(F.min("digest").alias("a"))
-    crossed = members.groupBy("digest").agg(F.first("n").alias("n"))
-    heads = crossed.select(F.col("digest").alias("a"), F.col("n").alias("n_a"))
+    shared = exploded.groupBy("bucket").count().where("count > 1")
+    members = stage(exploded.join(shared, "bucket").select("bucket", "digest", "n", "count"), "buckets")
+    crossed = stage(members.groupBy("digest").agg(F.first("n").alias("n"), F.sum("count").alias("weight")), "weights")
+    centres = (
+        members.join(crossed.select("digest", "weight"), "digest")
+        .groupBy("bucket")
+        .agg(F.max(F.struct("weight", "digest", "n")).alias("c"))
+        .select("bucket", F.col("c.digest").alias("a"), F.col("c.n").alias("n_a"))
+    )
     pairs = (
         members.join(centres, "bucket")
-        .where("digest <> a")
-        .select("a", F.col("digest").alias("b"), "n")
+        .where((F.col("digest") != F.col("a")) & _compatible("n", "n_a"))
+        .select(F.greatest("a", "digest").alias("a"), F.least("a", "digest").alias("b"))
         .distinct()
-        .join(heads, "a")
-        .where(_compatible("n", "n_a"))
-        .select("a", "b")
     )
     needed = classes.join(crossed.select("digest"), "digest", "left_semi").select("digest", F.col("first_id").alias("doc_id"))
-    texts = documents.select("doc_id", "text").join(needed, "doc_id").select("digest", "text")
+    texts = documents.select("doc_id", "text").mapInArrow(_pack, "doc_id long, packed binary").join(needed, "doc_id").select("digest", "packed")
     sets = stage(texts.mapInArrow(_sets, "digest binary, items array<long>").dropDuplicates(["digest"]), "sets")
     tried = stage(pairs, "pairs")
     links = stage(verified(tried, sets), "links")
     labels, lo, ranked = stage(components(links), "labels"), 1, None
     while True:
         if ranked is None:
-            ranked = stage(_torn(members, labels), "ranked")
+            ranked = stage(_torn(members, crossed, labels), "ranked")
         most, hi = ranked.agg(F.max("rank")).first()[0] or 0, 4 * lo - 1
         if most == 0:
             return labels
@@ -177,7 +188,7 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
         fresh = (
             ranked.join(centres, "bucket")
             .where((F.col("rank") > F.col("rank_a")) & (F.col("root") != F.col("root_a")) & _compatible("n", "n_a"))
-            .select("a", F.col("digest").alias("b"))
+            .select(F.greatest("a", "digest").alias("a"), F.least("a", "digest").alias("b"))
             .distinct()
             .join(tried, ["a", "b"], "left_anti")
         )
@@ -198,7 +209,7 @@ def _apart(members: DataFrame) -> DataFrame:
     return members.join(torn.select("bucket"), "bucket", "left_semi")
 
 
-def _torn(members: DataFrame, labels: DataFrame) -> DataFrame:
+def _torn(members: DataFrame, weights: DataFrame, labels: DataFrame) -> DataFrame:
     """bucket, digest, n, root, rank: classes of different components that share two torn buckets."""
     rooted = members.join(labels.withColumnRenamed("node", "digest"), "digest", "left").select(
         "bucket", "digest", "n", F.coalesce("root", "digest").alias("root")
@@ -211,8 +222,9 @@ def _torn(members: DataFrame, labels: DataFrame) -> DataFrame:
             lambda i: F.transform(F.slice("own", i + 1, size), lambda other: F.xxhash64(F.element_at("own", i), other)),
         )
     )
-    pairs = stage(own.where(size > 1).select("digest", "n", "root", F.explode(two).alias("bucket")), "torn")
-    by_rank = Window.partitionBy("bucket").orderBy("digest")
+    own = own.where(size > 1).join(weights.select("digest", "weight"), "digest")
+    pairs = stage(own.select("digest", "n", "root", "weight", F.explode(two).alias("bucket")), "torn")
+    by_rank = Window.partitionBy("bucket").orderBy(F.desc("weight"), "digest")
     return _apart(pairs).withColumn("rank", F.row_number().over(by_rank))
 
 
