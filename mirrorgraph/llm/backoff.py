@@ -28,7 +28,7 @@ from .common import WordHashes, batches_of, mix, partitions, stage
 
 BACKOFF = 0.4
 LEAST = 2
-BLOCK = 24 << 20  # bytes of text in a block
+BLOCK = 8 << 20  # bytes of text in a block
 BUCKET = 16 << 20  # bytes of text for each partition of the count tables
 A, B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 LOW = np.uint64((1 << 48) - 1)
@@ -38,9 +38,9 @@ ROWS = "route long, block long, bucket int, body binary"
 def grams(texts: list[bytes], hashes: WordHashes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Words per text, and the 64-bit keys of all words and of all pairs (a pair ends at the same index as its last
     word; a text's first word has pair 0, which no pair is)."""
-    words = [t.split() for t in texts]
-    sizes = np.fromiter(map(len, words), np.int64, len(words))
-    w = np.concatenate([hashes.of(x) for x in words]) if len(words) else np.empty(0, np.uint64)
+    each = [hashes.of(t.split()) for t in texts]
+    sizes = np.fromiter(map(len, each), np.int64, len(each))
+    w = np.concatenate(each) if each else np.empty(0, np.uint64)
     pairs = np.zeros(len(w), np.uint64)
     if len(w):
         pairs[1:] = mix(w[:-1] * A + w[1:] * B) | np.uint64(1)
