@@ -24,7 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WordHashes, batches_of, mix, partitions, stage
+from .common import batches_of, lean, mix, partitions, stage, WordHashes
 
 BACKOFF = 0.4
 LEAST = 2
@@ -66,7 +66,7 @@ def _ask(buckets: int):
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         squeeze, hashes = zstandard.ZstdCompressor(level=1), WordHashes()
         block = TaskContext.get().partitionId() << 32
-        for batch in batches:
+        for batch in lean(batches):
             for part in batches_of(batch, "text", BLOCK):
                 texts = [(x.as_py() or "").encode("utf-8", "surrogatepass") for x in part.column(1)]
                 _, words, pairs = grams(texts, hashes)
@@ -119,7 +119,7 @@ def _answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             rows.append((block, block, bucket, squeeze.compress(mine.view(np.uint8).reshape(-1, 8).T.tobytes())))
         return _rows(rows)
 
-    for batch in batches:
+    for batch in lean(batches):
         for route, block, b, body in zip(*(batch.column(i) for i in range(4)), strict=True):
             b = b.as_py()
             if b < 0:
@@ -163,7 +163,7 @@ def _score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         doc = pa.array([None if i == 1 << 62 else int(i) for i in ids], pa.int64())
         return pa.RecordBatch.from_arrays([doc, pa.array(sizes), pa.array(sums), pa.array(backed)], names=["doc_id", "n_words", "log_sum", "n_backoff"])
 
-    for batch in batches:
+    for batch in lean(batches):
         for b, bucket, body in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3), strict=True):
             if b != block and text is not None:
                 yield scores()

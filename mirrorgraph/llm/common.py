@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -70,6 +73,15 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+def lean(batches):
+    """The batches of a scan; when they end, the worker gives memory back that it would keep for its next task."""
+    yield from batches
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def windows(data: bytes, at: int, n: int) -> np.ndarray:
     """The 8-byte words (little-endian) that start at each of n bytes from `at`; by residues, so all reads are plain."""
     out = np.empty(n, np.uint64)
@@ -81,7 +93,7 @@ def windows(data: bytes, at: int, n: int) -> np.ndarray:
 class WordHashes(dict):
     """word bytes -> 64-bit hash; refilled when it passes its bound, so that memory stays bounded."""
 
-    LIMIT = 400_000
+    LIMIT = 150_000
 
     def __missing__(self, word: bytes) -> int:
         if len(self) >= self.LIMIT:

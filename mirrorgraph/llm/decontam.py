@@ -22,7 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import M1, M2, batches_of, stage, windows
+from .common import M1, M2, batches_of, lean, stage, windows
 
 Q = 12
 EDITS_PERCENT = 5
@@ -171,7 +171,7 @@ def blocks(benchmark: DataFrame, most: int = BLOCK) -> Iterator[list[tuple[int,
 def _scan(block: list[tuple[int, bytes]]):
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index = Index(block)
-        for batch in batches:
+        for batch in lean(batches):
             for part in batches_of(batch, "text", 2 << 20):
                 docs = [(i, normal(x.as_py())) for i, x in zip(part.column(0).to_pylist(), part.column(1), strict=True)]
                 rows = list(zip(*_matches(index, docs), strict=True)) or [[]] * 5

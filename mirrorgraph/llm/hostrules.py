@@ -18,6 +18,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from .common import lean, stage
+
 SYMBOLS = "#*$%&|<>"
 MIN_WORDS = 50
 MAX_RATE = 0.5
@@ -55,7 +57,7 @@ def text_stats(text: str | None) -> tuple[int, int, int, int, int]:
 
 
 def _scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in lean(batches):
         columns = list(zip(*map(text_stats, (x.as_py() for x in batch.column(0))), strict=True)) or [[]] * 5
         yield pa.RecordBatch.from_arrays(
             [*batch.columns[1:], *(pa.array(c, pa.int64()) for c in columns)],
@@ -117,8 +119,6 @@ def join_verdicts(judged: DataFrame, verdicts: DataFrame, host: str = "source")
 
 def host_rules(documents: DataFrame) -> DataFrame:
     """Per document: statistics, base verdict, host verdict."""
-    from .common import stage
-
     judged = stage(with_base_verdict(document_stats(documents, ["doc_id", "source"])), "hostrules")
     return join_verdicts(judged, host_verdicts(judged))
 
@@ -137,7 +137,7 @@ def filter_documents(documents: DataFrame) -> DataFrame:
 
 def _flag(at: int):
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in lean(batches):
             failed = []
             for x in batch.column(at):
                 n, _, _, _, repeat = text_stats(x.as_py())

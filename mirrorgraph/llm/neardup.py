@@ -7,10 +7,12 @@ order, which is what probing bins at random until one is filled amounts to. Band
 each bucket one class is the centre and the others are compared with it, on their full sets. The centre is the class
 that meets most others in its buckets, which in a group of edited copies is their original. Buckets that still hold
 several components after that are torn; classes that are apart and share two torn buckets meet again in the bucket
-of that pair of buckets, where further centres follow, four times as many each round, compared only with classes of
-other components, until every such bucket is one component or has used up its centres. A pair at a similarity of
+of that pair of buckets, where the classes outside its main component are centres in turn, four times as many each round,
+compared only with classes of other components, until all have been. A pair at a similarity of
 0.75 shares 11 of the 34 buckets on average and fewer than two with a probability of 4 in 100,000; classes that merely
-share a passage seldom share two, so pairs do not grow with the square of a group.
+share a passage seldom share two. What two sets have in common, no more than the shingles of either that any other torn class
+has as well, must be 3/7 of their sizes' sum; so an edited copy that is too far from its original, and is made
+different by words of its own, is compared with no one. That test is exact.
 
 Defined results: null, empty and blank texts have no set, link with nothing and are kept; short texts are one shingle;
 ties take the smallest doc_id; repeated rows are copies of each other.
@@ -27,7 +29,7 @@ import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WordHashes, batches_of, mix, stage, unstage
+from .common import WordHashes, batches_of, lean, mix, stage, unstage
 
 WIDTH = 5
 BINS, ROWS = 136, 4
@@ -73,7 +75,7 @@ SKETCH = "doc_id long, n int, digest binary, bands array<long>"
 
 def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     hashes = WordHashes()
-    for batch in batches:
+    for batch in lean(batches):
         n, digest, keys = [], [], []
         for x in batch.column(1):
             s = shingles((x.as_py() or "").encode("utf-8", "surrogatepass"), hashes)
@@ -89,14 +91,14 @@ def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Texts in compressed form, for the shuffle."""
     squeeze = zstandard.ZstdCompressor(level=1)
-    for batch in batches:
+    for batch in lean(batches):
         packed = [squeeze.compress((x.as_py() or "").encode("utf-8", "surrogatepass")) for x in batch.column(1)]
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(packed, pa.binary())], names=["doc_id", "packed"])
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     hashes, unpack = WordHashes(), zstandard.ZstdDecompressor()
-    for batch in batches:
+    for batch in lean(batches):
         for part in batches_of(batch, "packed", 2 << 20):
             kept, sets = [], []
             for digest, x in zip(part.column(0).to_pylist(), part.column(1), strict=True):
@@ -178,17 +180,17 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
     labels, lo, ranked = stage(components(links), "labels"), 1, None
     while True:
         if ranked is None:
-            ranked = stage(_torn(members, crossed, labels), "ranked")
+            ranked = stage(_torn(members, crossed, labels, sets), "ranked")
         most, hi = ranked.agg(F.max("rank")).first()[0] or 0, 4 * lo - 1
         if most == 0:
             return labels
-        centres = ranked.where(F.col("rank").between(lo, hi)).select(
-            "bucket", F.col("digest").alias("a"), F.col("n").alias("n_a"), F.col("root").alias("root_a"), F.col("rank").alias("rank_a")
-        )
+        centres = ranked.where(F.col("rank").between(lo, hi)).select("bucket", *(F.col(c).alias(f"{c}_a") for c in ("digest", "n", "shared", "root", "rank")))
+        once = (F.col("rank") == 0) | (F.col("rank") > F.col("rank_a"))
+        enough = 7 * F.least("shared", "shared_a") >= 3 * (F.col("n") + F.col("n_a"))
         fresh = (
             ranked.join(centres, "bucket")
-            .where((F.col("rank") > F.col("rank_a")) & (F.col("root") != F.col("root_a")) & _compatible("n", "n_a"))
-            .select(F.greatest("a", "digest").alias("a"), F.least("a", "digest").alias("b"))
+            .where(once & (F.col("root") != F.col("root_a")) & enough & _compatible("n", "n_a"))
+            .select(F.greatest("digest_a", "digest").alias("a"), F.least("digest_a", "digest").alias("b"))
             .distinct()
             .join(tried, ["a", "b"], "left_anti")
         )
@@ -209,12 +211,19 @@ def _apart(members: DataFrame) -> DataFrame:
     return members.join(torn.select("bucket"), "bucket", "left_semi")
 
 
-def _torn(members: DataFrame, weights: DataFrame, labels: DataFrame) -> DataFrame:
-    """bucket, digest, n, root, rank: classes of different components that share two torn buckets."""
+def _torn(members: DataFrame, weights: DataFrame, labels: DataFrame, sets: DataFrame) -> DataFrame:
+    """bucket, digest, n, shared, root, rank: classes of different components that share two torn buckets. rank: 0 in
+    the bucket's main component, else the turn as a centre; shared: shingles that another torn class has as well."""
     rooted = members.join(labels.withColumnRenamed("node", "digest"), "digest", "left").select(
         "bucket", "digest", "n", F.coalesce("root", "digest").alias("root")
     )
     own = _apart(rooted).groupBy("digest", "n", "root").agg(F.sort_array(F.collect_list("bucket")).alias("own"))
+    own = stage(own.where(F.size("own") > 1).join(weights.select("digest", "weight"), "digest"), "torn")
+    items = sets.join(own.select("digest"), "digest", "left_semi").select(F.xxhash64("digest").alias("h"), F.explode("items").alias("item"))
+    alone = items.groupBy("item").agg(F.count(F.lit(1)).alias("c"), F.max("h").alias("h")).where("c = 1").groupBy("h").agg(F.count(F.lit(1)).alias("alone"))
+    known = own.withColumn("h", F.xxhash64("digest")).join(alone, "h", "left").drop("h")
+    known = known.withColumn("shared", F.col("n") - F.coalesce("alone", F.lit(0)))
+    known = known.where(100 * F.col("shared") >= PERCENT * F.col("n"))  # else no set can be similar enough
     size = F.size("own")
     two = F.flatten(
         F.transform(
@@ -222,10 +231,14 @@ def _torn(members: DataFrame, weights: DataFrame, labels: DataFrame) -> DataFram
             lambda i: F.transform(F.slice("own", i + 1, size), lambda other: F.xxhash64(F.element_at("own", i), other)),
         )
     )
-    own = own.where(size > 1).join(weights.select("digest", "weight"), "digest")
-    pairs = stage(own.select("digest", "n", "root", "weight", F.explode(two).alias("bucket")), "torn")
-    by_rank = Window.partitionBy("bucket").orderBy(F.desc("weight"), "digest")
-    return _apart(pairs).withColumn("rank", F.row_number().over(by_rank))
+    pairs = _apart(stage(known.select("digest", "n", "shared", "root", "weight", F.explode(two).alias("bucket")), "torn"))
+    sizes = labels.groupBy("root").agg(F.count(F.lit(1)).alias("size"))
+    sized = pairs.join(sizes, "root", "left").withColumn("size", F.coalesce("size", F.lit(1)))
+    main = sized.groupBy("bucket").agg(F.max(F.struct("size", "root")).alias("m")).select("bucket", F.col("m.root").alias("main"))
+    placed = sized.join(main, "bucket").withColumn("apart", F.col("root") != F.col("main"))
+    by_rank = Window.partitionBy("bucket").orderBy(F.desc("apart"), F.desc("weight"), "digest")
+    rank = F.when(F.col("apart"), F.row_number().over(by_rank)).otherwise(0)
+    return placed.withColumn("rank", rank).select("bucket", "digest", "n", "shared", "root", "rank")
 
 
 def near_duplicates(documents: DataFrame) -> DataFrame:

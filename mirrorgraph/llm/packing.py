@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import batches_of, partitions, stage
+from .common import batches_of, lean, partitions, stage
 
 CAPACITY = 1024
 END = 0
@@ -69,7 +69,7 @@ def pieces(documents: DataFrame, capacity: int = CAPACITY, ranks_path: str | Non
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokens = Tokens(ranks_path, model_path)
-        for batch in batches:
+        for batch in lean(batches):
             for part in batches_of(batch, "text"):
                 out: list[list] = [[], [], [], [], []]
                 for doc_id, x in zip(part.column(0).to_pylist(), part.column(1), strict=True):
@@ -253,7 +253,7 @@ def pack(documents: DataFrame, capacity: int = CAPACITY, ranks_path: str | None
     table = slots(patterns)
 
     def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in lean(batches):
             size, rank = (np.asarray(batch.column(batch.schema.get_field_index(c))) for c in ("length", "rank"))
             sequence, offset = np.zeros(len(size), np.int64), np.zeros(len(size), np.int64)
             for a in np.unique(size):

@@ -31,7 +31,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import M1, M2, batches_of, mix, partitions, windows
+from .common import M1, M2, batches_of, lean, mix, partitions, windows
 
 LENGTH = 100
 Q = 20
@@ -130,7 +130,7 @@ def _ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Each anchor of a batch once, by its key (place: the place, negative less one if the batch has several);
     the places of the anchors that the batch itself repeats, by document."""
     names, kinds = ["route", "doc", "uid", "place", "places"], [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
-    for batch in batches:
+    for batch in lean(batches):
         for part in batches_of(batch, "text"):
             docs = [FIRST if i is None else i for i in part.column(0).to_pylist()]
             texts = [_bytes(x) for x in part.column(1)]
@@ -166,7 +166,7 @@ def _answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         blobs = [p.tobytes() for p in place.astype("<u4").reshape(-1, 1)]
         return pa.RecordBatch.from_arrays([pa.array(doc), pa.array(uid), pa.array(blobs, pa.binary())], names=names)
 
-    for batch in batches:
+    for batch in lean(batches):
         known = batch.filter(batch.column(4).is_valid())
         if known.num_rows:
             yield pa.RecordBatch.from_arrays([known.column(1), known.column(2), known.column(4)], names=names)
@@ -190,7 +190,7 @@ def _answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """doc, uid, text in compressed form, for the shuffle."""
     squeeze = zstandard.ZstdCompressor(level=1)
-    for batch in batches:
+    for batch in lean(batches):
         for part in batches_of(batch, "text"):
             texts = [_bytes(x) for x in part.column(1)]
             yield pa.RecordBatch.from_arrays(
@@ -263,7 +263,7 @@ def _emit(gathered: _Fragments) -> list[tuple]:
 def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     unpack = zstandard.ZstdDecompressor()
     gathered = _Fragments()
-    for batch in batches:
+    for batch in lean(batches):
         out = []
         for doc, uid, packed, places in zip(*(c.to_pylist() for c in batch.columns), strict=True):
             if not places:
@@ -311,7 +311,7 @@ def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         return [(uid, 2, doc, uid, 0, body) for doc, uid, body in spans]
 
     bound = CHUNK_FRAGMENTS
-    for batch in batches:
+    for batch in lean(batches):
         route, kind, doc, uid, at, body = (c.to_pylist() for c in batch.columns)
         out = []
         for i in range(batch.num_rows):
@@ -343,7 +343,7 @@ KEPT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 str
 def _finish(with_text: bool):
     def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         unpack = zstandard.ZstdDecompressor()
-        for batch in batches:
+        for batch in lean(batches):
             out = []
             for doc, size, body, plain, spans in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 doc = None if doc == FIRST else doc
