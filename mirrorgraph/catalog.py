@@ -1,10 +1,764 @@
-"""Registry of the engine's own queries and of the SQL that checks them."""
+"""Registry of the engine's queries and of the SQL that checks them."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
-from pyspark.sql import DataFrame, SparkSession
+from . import oracles as O
+from .model import Graph, stage
+from .operators import attack, baselines, cost, disjoint, exact, graphs, igraph, mapping, patterns, payload, quotient, release, shapes, utility, verify
+from .plans.publish import publish
+from .sources import build
+from .sources.build import table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLE: dict[str, str] = {}
+K = 5
+
+
+def query(name: str, sql: str | None = None):
+    def add(f):
+        QUERIES[name] = f
+        if sql:
+            ORACLE[name] = sql
+        return f
+
+    return add
+
+
+def single(spark, sf_dir, k=K, name="copurchase"):
+    g = build.GRAPHS[name](spark, sf_dir)
+    g = Graph(stage(g.vertices, "v"), stage(g.edges, "e"))
+    vm = stage(mapping.single_vertex(g, k), "vm")
+    return g, vm
+
+
+def made(spark, sf_dir, k=K, name="copurchase", objective="balanced"):
+    g, vm = single(spark, sf_dir, k, name)
+    template, c = igraph.complete_edges(g, vm, k, objective)
+    return g, vm, template, c
+
+
+def published(spark, sf_dir, k=K, name="copurchase"):
+    g, vm, template, c = made(spark, sf_dir, k, name)
+    edges = stage(igraph.materialise(template, vm, g.edges), "published")
+    vertices = vm.select("vid")
+    return g, vm, template, c, Graph(vertices, edges.select("src", "dst")), edges
+
+
+# --- graphs -----------------------------------------------------------------------------------------------------------
+
+for _name in ("copurchase", "coline", "cosupply"):
+    query(f"edges_{_name}", f"{O.graph(_name)} select src, dst from e")(lambda s, d, n=_name: build.GRAPHS[n](s, d).edges)
+
+
+@query("edges_coevent_by_release", O.COEVENT_RELEASES + " select release, src, dst from ce")
+def _(s, d):
+    return build.coevent_edges(s, d)
+
+
+@query("edges_threshold", O.COEVENT_PAIRS + " select src, dst, count(*) as n from cp group by 1, 2 having count(*) >= 2")
+def _(s, d):
+    return build.threshold_pairs(s, d)
+
+
+@query("edges_knn")
+def _(s, d):
+    return build.knn(s, d).edges
+
+
+@query("vertices_isolated", O.graph("copurchase") + " select vid from v where vid not in (select src from e union select dst from e)")
+def _(s, d):
+    return build.copurchase(s, d).degrees().where("degree = 0").select("vid")
+
+
+@query("adjacency_sizes", O.graph("copurchase") + O.DEG + " select vid, degree from deg")
+def _(s, d):
+    return build.copurchase(s, d).degrees()
+
+
+@query("average_degree", O.graph("copurchase") + " select (select count(*) from v) as n_v, count(*) as n_e, round(2 * count(*) / (select count(*) from v), 6) as avg_degree from e")
+def _(s, d):
+    return utility.size_report(build.copurchase(s, d)).withColumn("avg_degree", F.round("avg_degree", 6))
+
+
+@query("induced_subgraph", O.graph("copurchase") + " select src, dst from e where src % 2 = 0 and dst % 2 = 0")
+def _(s, d):
+    g = build.copurchase(s, d)
+    return build.induced(g, g.vertices.where("vid % 2 = 0")).edges
+
+
+@query("kcore_2", O.KCORE2)
+def _(s, d):
+    return graphs.kcore(build.copurchase(s, d), 2).vertices
+
+
+@query("components", O.graph("copurchase", True) + O.REACH + " select vid, min(seen) as root from reach group by 1")
+def _(s, d):
+    return graphs.components(build.copurchase(s, d))
+
+
+for _d in (1, 2):
+    query(f"neighbourhood_d{_d}", O.neighbourhood(_d))(lambda s, d, n=_d: graphs.neighbourhood(build.copurchase(s, d), 7, n).edges)
+
+
+@query("sample_uniform", O.graph("copurchase") + ", c as (select vid from v order by md5('0:' || vid), vid limit 700) select src, dst from e where src in (from c) and dst in (from c)")
+def _(s, d):
+    return build.sample(build.copurchase(s, d), 700).edges
+
+
+@query("sample_snowball")
+def _(s, d):
+    g = build.copurchase(s, d)
+    return build.sample(Graph(g.vertices, stage(g.edges)), 50, "snowball").edges
+
+
+@query("default_max_edges", O.graph("copurchase") + " select greatest(1, floor(2 * count(*) / (select count(*) from v) + 0.5))::int as max_edges from e")
+def _(s, d):
+    return s.createDataFrame([(patterns.default_max_edges(build.copurchase(s, d)),)], "max_edges int")
+
+
+# --- mapping, cut, published edges ------------------------------------------------------------------------------------
+
+COST = "select n_v, n_e, n_e_pub, added, dropped_inside, crossing, edge_gap, edit_distance, k, kept_groups, slot_groups, sum_missing from account"
+
+
+def account(spark, sf_dir, k, name="copurchase", objective="balanced") -> DataFrame:
+    g, _, _, c = made(spark, sf_dir, k, name, objective)
+    return spark.createDataFrame([cost.row(c, g.vertices.count())], cost.SCHEMA)
+
+
+for _k in (2, 5, 10):
+    query(f"mapping_single_vertex_k{_k}", O.mapped("copurchase", _k) + " select row, col, vid from vm")(
+        lambda s, d, k=_k: single(s, d, k)[1].select("row", "col", "vid")
+    )
+    query(f"slot_groups_k{_k}", O.mapped("copurchase", _k) + " select row_lo, row_hi, present, missing from sg")(
+        lambda s, d, k=_k: igraph.slot_groups(*(lambda g, vm: (g.edges, vm))(*single(s, d, k)), k)[0]
+    )
+    query(f"cut_balanced_k{_k}", O.cut("copurchase", _k) + COST)(lambda s, d, k=_k: account(s, d, k))
+    query(f"published_edges_k{_k}", O.cut("copurchase", _k) + "select col, row_lo, row_hi, src, dst, is_added from pub")(
+        lambda s, d, k=_k: published(s, d, k)[5].select("col", "row_lo", "row_hi", "src", "dst", "is_added")
+    )
+
+for _name in ("coline", "cosupply"):
+    query(f"cost_{_name}_k10", O.cut(_name, 10) + COST)(lambda s, d, n=_name: account(s, d, 10, n))
+for _o in ("edit_only", "add_all", "delete_all"):
+    query(f"cut_{_o}", O.cut("copurchase", K, _o) + COST)(lambda s, d, o=_o: account(s, d, K, objective=o))
+
+
+@query("mapping_functions_h", O.mapped("copurchase", K) + " select a.vid as src_vid, b.vid as dst_vid from vm a join vm b using (row) where a.col = 0 and b.col = 3")
+def _(s, d):
+    return mapping.h(single(s, d)[1], 0, 3)
+
+
+@query("pivot_vm", O.mapped("copurchase", K) + " select row, " + ", ".join(f"max(vid) filter (col = {i}) as c{i}" for i in range(K)) + " from vm group by row")
+def _(s, d):
+    return mapping.wide(single(s, d)[1], K)
+
+
+@query("missing_histogram", O.mapped("copurchase", K) + " select missing, count(*) as n from sg group by 1")
+def _(s, d):
+    g, vm = single(s, d)
+    return igraph.slot_groups(g.edges, vm, K)[0].groupBy("missing").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("template_edges", O.cut("copurchase", K) + "select row_lo, row_hi from kept")
+def _(s, d):
+    return made(s, d)[2].select("row_lo", "row_hi")
+
+
+@query("padding_k7", O.mapped("copurchase", 7) + " select count(*) as cells, count(*) filter (vid < 0) as dummies, count(distinct row) as n_rows from vm")
+def _(s, d):
+    vm = single(s, d, 7)[1]
+    return vm.agg(F.count(F.lit(1)).alias("cells"), F.count_if(F.col("is_dummy")).alias("dummies"), F.count_distinct("row").alias("n_rows"))
+
+
+def costs(s, d) -> DataFrame:
+    rows = []
+    for name in ("copurchase", "coline", "cosupply"):
+        for k in (2, 5, 10):
+            g, _, _, c = made(s, d, k, name)
+            rows.append((name, k, c.n_edges, k * c.x, abs(c.gap), c.edit_distance))
+    return s.createDataFrame(rows, "graph string, k int, n_e long, n_e_pub long, edge_gap long, edit_distance long")
+
+
+COSTS = O.all_costs()
+for _op in ("rollup", "cube"):
+    query(f"{_op}_cost", f"{COSTS} select graph, k, sum(edge_gap)::bigint as edge_gap, sum(edit_distance)::bigint as edit_distance from costs group by {_op}(graph, k)")(
+        lambda s, d, op=_op: getattr(costs(s, d), op)("graph", "k").agg(F.sum("edge_gap").alias("edge_gap"), F.sum("edit_distance").alias("edit_distance"))
+    )
+
+
+@query("grouping_sets_cost", COSTS + " select graph, k, sum(edit_distance)::bigint as edit_distance from costs group by grouping sets ((graph), (k), ())")
+def _(s, d):
+    costs(s, d).createOrReplaceTempView("__costs")
+    return s.sql("select graph, k, sum(edit_distance) as edit_distance from __costs group by grouping sets ((graph), (k), ())")
+
+
+@query("cost_report", COSTS + " select * from costs")
+def _(s, d):
+    return costs(s, d)
+
+
+@query("cost_pick_best", O.pick_best())
+def _(s, d):
+    g = build.copurchase(s, d)
+    g = Graph(stage(g.vertices), stage(g.edges))
+    rows = []
+    for order in ("degree", "id"):
+        _, c = igraph.complete_edges(g, mapping.single_vertex(g, K, order), K)
+        rows.append((abs(c.gap), c.edit_distance, order))
+    return cost.better(s.createDataFrame(rows, "edge_gap long, edit_distance long, method string"))
+
+
+@query("edit_distance_full_outer", O.cut("copurchase", K) + "select count(*) as edit_distance, count(*) filter (e.src is null) as added, count(*) filter (p.src is null) as lost from e full join (select src, dst from pub) p on p.src = e.src and p.dst = e.dst where e.src is null or p.src is null")
+def _(s, d):
+    g, *_, pub, _ = published(s, d)
+    return cost.edit_distance(g.edges, pub.edges)
+
+
+@query("anonymisation_cost", O.cut("copurchase", K) + "select abs(edge_gap)::bigint as edge_gap, edit_distance from account")
+def _(s, d):
+    g, *_, pub, _ = published(s, d)
+    return cost.anonymisation_cost(g.edges, pub.edges)
+
+
+@query("retained_share", O.cut("copurchase", K) + "select round((select count(*) from pub where not is_added) / (select count(*) from e), 6) as retained, round(avg(is_added::int), 6) as invented from pub")
+def _(s, d):
+    g, *_, pub, _ = published(s, d)
+    return utility.retained(g.edges, pub.edges).select(F.round("retained", 6).alias("retained"), F.round("invented", 6).alias("invented"))
+
+
+# --- checks -----------------------------------------------------------------------------------------------------------
+
+
+def none_of(*names: str) -> str:
+    return "select * from (values " + ", ".join(f"('{n}', 0::bigint)" for n in names) + ') t("check", violations)'
+
+
+@query("check_k_isomorphic", none_of("edge between copies", "edge outside the mapping", "incomplete slot group", "vertex in several cells", "incomplete row"))
+def _(s, d):
+    *_, vm, _, _, pub, _ = (None, *published(s, d))
+    return verify.k_isomorphic(vm, pub.edges, K)
+
+
+@query("check_vm_partition", none_of("vertex missing", "vertex invented"))
+def _(s, d):
+    g, vm = single(s, d)
+    return verify.partition(g, vm)
+
+
+@query("check_rotations", "select s::int as shift, 0::bigint as broken_edges, 0::bigint as fixed_vertices from range(1, 5) t(s)")
+def _(s, d):
+    _, vm, _, _, pub, _ = published(s, d)
+    return verify.rotations(vm, pub.edges, K)
+
+
+@query("check_cut_bound", "select 'copurchase' as graph, k, true as stated, true as sharper from (values (2), (5), (10)) t(k)")
+def _(s, d):
+    rows = []
+    for k in (2, 5, 10):
+        c = made(s, d, k)[3]
+        rows.append(("copurchase", k, *verify.cut_bound(c.gap, c.crossing, c.sum_missing, k)))
+    return s.createDataFrame(rows, "graph string, k int, stated boolean, sharper boolean")
+
+
+PROBES = {"edge": attack.EDGE, "wedge": attack.WEDGE, "triangle": attack.TRIANGLE, "star3": attack.STAR3}
+
+
+@query("check_probe_balance", none_of(*PROBES))
+def _(s, d):
+    _, vm, _, _, pub, _ = published(s, d)
+    return verify.soundness(pub, vm, PROBES, K)
+
+
+@query("check_quotient_equals_direct", none_of("degree", "clustering", "triangle candidates"))
+def _(s, d):
+    _, vm, template, _, pub, _ = published(s, d)
+    q = quotient.template_graph(template, vm)
+    parts = []
+    for name, f in (("degree", utility.degree_distribution), ("clustering", utility.clustering)):
+        a, b = quotient.scale(f(q), K).select("value", "n"), f(pub).select("value", "n")
+        parts.append((name, a.exceptAll(b).unionByName(b.exceptAll(a))))
+    a = quotient.candidates(attack.candidates(q.edges, attack.TRIANGLE), vm)
+    b = attack.candidates(pub.edges, attack.TRIANGLE)
+    parts.append(("triangle candidates", a.exceptAll(b).unionByName(b.exceptAll(a))))
+    return verify._rows(s, parts)
+
+
+@query("check_compound_ids", none_of("compound id on other than k nodes"))
+def _(s, d):
+    return verify.compound(release.nodes(single(s, d)[1]), K)
+
+
+@query("check_largest_components")
+def _(s, d):
+    return verify.largest_components(published(s, d)[4], K)
+
+
+# --- patterns ---------------------------------------------------------------------------------------------------------
+
+
+@query("occurrences_size2", O.graph("copurchase") + O.ADJ + " select a.nbr as p, a.vid as m, b.nbr as q from adj a join adj b on a.vid = b.vid and a.nbr < b.nbr")
+def _(s, d):
+    occ = patterns.occurrences(build.copurchase(s, d), 2, covered=False)
+    return occ.select(F.least(F.col("vids")[1], F.col("vids")[2]).alias("p"), F.col("vids")[0].alias("m"), F.greatest(F.col("vids")[1], F.col("vids")[2]).alias("q"))
+
+
+@query("pattern_classes_size3", O.CLASSES3 + " select code, count(*) as freq from c group by 1")
+def _(s, d):
+    return patterns.edge_sets(build.copurchase(s, d).edges, 3).groupBy(patterns.degree_code().alias("code")).agg(F.count(F.lit(1)).alias("freq"))
+
+
+@query("occurrences_size3", O.CLASSES3 + " select code, a, b, c from c")
+def _(s, d):
+    sets = patterns.edge_sets(build.copurchase(s, d).edges, 3)
+    text = lambda i: F.concat_ws("-", F.col("elist")[i]["src"], F.col("elist")[i]["dst"])
+    return sets.select(patterns.degree_code().alias("code"), text(0).alias("a"), text(1).alias("b"), text(2).alias("c"))
+
+
+@query("pattern_frequency", O.FREQ)
+def _(s, d):
+    g = build.copurchase(s, d)
+    parts = [patterns.edge_sets(g.edges, z).agg(F.lit(z).alias("size"), F.count(F.lit(1)).alias("n")) for z in (1, 2, 3)]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+@query("pattern_degree_stats", O.graph("copurchase") + O.DEG + O.ADJ + ", o as (select greatest(x.degree, y.degree, z.degree) as m from adj a join adj b on a.vid = b.vid and a.nbr < b.nbr join deg x on x.vid = a.vid join deg y on y.vid = a.nbr join deg z on z.vid = b.nbr) select count(*) as freq, max(m) as max_deg, count(*) filter (m = (select max(m) from o)) as max_deg_count from o")
+def _(s, d):
+    occ = stage(patterns.occurrences(build.copurchase(s, d), 2, covered=False))
+    return patterns.statistics(occ).select("freq", "max_deg", "max_deg_count")
+
+
+@query("occurrences_cover", O.COVER)
+def _(s, d):
+    g = build.copurchase(s, d)
+    g = Graph(g.vertices, stage(g.edges))
+    return patterns.cover(g, 4).select(F.size("elist").alias("n_e"), F.array_min(F.transform("elist", lambda e: e["src"])).alias("least"))
+
+
+@query("conflict_graph", "select * from (values ('e1', 'e2'), ('e2', 'e3'), ('e2', 'e4')) t(a, b)")
+def _(s, d):
+    return disjoint.conflicts(star_fixture(s))
+
+
+def star_fixture(s) -> DataFrame:
+    rows = [("e1", [1, 2, 3], 3), ("e2", [3, 5, 7], 3), ("e3", [4, 5, 6], 3), ("e4", [7, 8, 9], 3)]
+    return s.createDataFrame(rows, "occ_id string, vids array<long>, n_v int")
+
+
+for _m in ("greedy", "exact"):
+    query(f"disjoint_{_m}_fixture", "select * from (values ('e1'), ('e3'), ('e4')) t(occ_id)")(
+        lambda s, d, m=_m: (disjoint.greedy(star_fixture(s), "exact") if m == "greedy" else disjoint.exact(star_fixture(s))).select("occ_id")
+    )
+
+
+@query("disjoint_rounds_edges")
+def _(s, d):
+    occ = stage(patterns.occurrences(build.cosupply(s, d), 1))
+    return disjoint.rounds(occ, [-F.col("max_deg")]).select("vids")
+
+
+@query("shrink_list", "select * from (values ('2:0-1', 2, 2::bigint), ('1:', 1, 3)) t(code, n, times)")
+def _(s, d):
+    from .functions import surface
+
+    surface.register(s, build.cosupply(s, d))
+    return s.sql("select code, size(positions) as n, count(*) as times from graph_shrink('3:0-1,0-2') group by all")
+
+
+# --- synthesis --------------------------------------------------------------------------------------------------------
+
+
+def frequent(s, d, k=K, name="copurchase", max_edges=2, **options):
+    g = build.GRAPHS[name](s, d)
+    g = Graph(stage(g.vertices), stage(g.edges))
+    return g, publish(g, k, "frequency", max_edges=max_edges, **options)
+
+
+@query("synth_frequency_checks", none_of("edge between copies", "edge outside the mapping", "incomplete slot group", "vertex in several cells", "incomplete row", "vertex missing", "vertex invented"))
+def _(s, d):
+    g, p = frequent(s, d)
+    edges = igraph.materialise(p.template, p.vm)
+    return verify.k_isomorphic(p.vm, edges, K).unionByName(verify.partition(g, p.vm))
+
+
+@query("synth_frequency_cost")
+def _(s, d):
+    return frequent(s, d)[1].cost
+
+
+@query("synth_frequency_mapping")
+def _(s, d):
+    return frequent(s, d, name="cosupply")[1].vm
+
+
+EIGHT = {
+    "a": "1-2 1-3 1-4 1-5 5-6", "b": "1-2 1-3 1-4 1-5 5-6", "c": "1-2 2-3 3-4 4-5 5-6", "d": "1-2 2-3 3-4 4-5 3-6",
+    "e": "1-2 1-3 1-4 1-5 1-6 6-7", "f": "1-2 1-3 1-4 1-5 1-6", "r": "1-2 2-3 1-3 3-4 4-5", "s": "1-2 2-3 1-3 3-4",
+}
+
+
+def eight_components(s) -> Graph:
+    """Our reconstruction of the worked example: components a-f, r, s; vertex 10 * component + number."""
+    from .model import graph_of
+
+    edges = [tuple(10 * i + int(v) for v in e.split("-")) for i, text in enumerate(EIGHT.values()) for e in text.split()]
+    return graph_of(s, sorted({v for e in edges for v in e}), edges)
+
+
+@query("synth_example_fixture", "select 40::bigint as n_e, 40::bigint as n_e_pub, 2::bigint as added, 1::bigint as dropped_inside, 1::bigint as crossing, 4::bigint as edit_distance, 21::bigint as slot_groups")
+def _(s, d):
+    p = publish(eight_components(s), 2, "frequency", max_edges=5)
+    return p.cost.select("n_e", "n_e_pub", "added", "dropped_inside", "crossing", "edit_distance", "slot_groups")
+
+
+@query("complete_ablation")
+def _(s, d):
+    from .operators.complete import complete
+
+    shapes_of = ("5:0-1,0-2,0-3,0-4", "5:0-1,0-2,0-3,1-4", "5:0-1,0-2,1-3,2-4", "4:0-1,0-2,1-2,0-3", "4:0-1,0-2,0-3")
+    known, base = {}, 0
+    for code in shapes_of:
+        name, order = shapes.code_of(list(shapes.template(code)[1]))
+        known[name] = [tuple(base + 10 * i + v for v in order) for i in range(2)]
+        base += 20
+    rows = []
+    for memo in (True, False):
+        out, work = complete(known, {}, list(range(base + 60)), {}, 4, memo)
+        rows.append((memo, len(out), work.tests, work.memo_hits, work.completed, work.fillers))
+    return s.createDataFrame(rows, "memo boolean, n_rows long, tests long, memo_hits long, completed long, fillers long")
+
+
+# --- content ----------------------------------------------------------------------------------------------------------
+
+
+@query("grouped_content_customers", O.groups("select c_custkey as vid from customer", K) + " select group_id, list_sort(list(vid)) as members, count(*) as n from grp group by 1")
+def _(s, d):
+    contents = table(s, d, "customer").select(F.col("c_custkey").alias("vid"), F.col("c_acctbal").alias("content"))
+    return payload.publish_grouped(contents, K).select("group_id", "members", F.size("contents").cast("long").alias("n"))
+
+
+@query("grouped_content_documents", O.groups("select doc_id as vid from documents", K) + " select group_id, count(*) as n, sum(n_chars)::bigint as chars from grp join documents on doc_id = vid group by 1")
+def _(s, d):
+    docs = table(s, d, "documents").select(F.col("doc_id").alias("vid"), F.struct("text", "n_chars").alias("content"))
+    out = payload.publish_grouped(docs, K)
+    return out.select("group_id", F.size("contents").cast("long").alias("n"), F.aggregate("contents", F.lit(0).cast("long"), lambda a, c: a + c["n_chars"]).alias("chars"))
+
+
+_SCREEN = O.screened("text")
+
+
+@query("screened_documents", f"select doc_id, {_SCREEN} as text from documents")
+def _(s, d):
+    return payload.screen(table(s, d, "documents"), ["text"]).select("doc_id", "text")
+
+
+@query("screened_conversations", f"select conv_id, turn, {_SCREEN} as text from conversations")
+def _(s, d):
+    return payload.screen(table(s, d, "conversations"), ["text"]).select("conv_id", "turn", "text")
+
+
+@query("group_label_diversity", O.groups("select doc_id as vid from documents", K) + " select group_id, count(*) as n, count(distinct quality) as kinds from grp join labels on doc_id = vid group by 1")
+def _(s, d):
+    docs = table(s, d, "documents").select(F.col("doc_id").alias("vid"))
+    own = payload.groups(docs, K).join(table(s, d, "labels"), F.col("vid") == F.col("doc_id"))
+    return own.groupBy("group_id").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("quality").alias("kinds"))
+
+
+# --- attacks ----------------------------------------------------------------------------------------------------------
+
+for _p in PROBES:
+    query(f"candidates_{_p}", O.graph("copurchase") + O.ADJ + O.DEG + f" {O.CANDIDATES[_p]}")(lambda s, d, p=_p: attack.candidates(build.copurchase(s, d).edges, PROBES[p]))
+
+
+@query("reidentify_before_after", O.cut("copurchase", K, more=O.ADJ + O.DEG + O.PUBADJ) + O.REIDENTIFY)
+def _(s, d):
+    g, *_, pub, _ = published(s, d)
+    some = {p: PROBES[p] for p in ("edge", "wedge", "star3")}
+    a = attack.reidentify(g.edges, some).withColumn("stage", F.lit("before"))
+    b = attack.reidentify(pub.edges, some).withColumn("stage", F.lit("after"))
+    return a.unionByName(b).withColumn("probability", F.round("probability", 6))
+
+
+@query("degree_classes", O.graph("copurchase") + O.DEG + " select degree, count(*) as n, round(1 / count(*), 6) as probability from deg group by 1")
+def _(s, d):
+    return attack.degree_classes(build.copurchase(s, d)).withColumn("probability", F.round("probability", 6))
+
+
+for _l in (1, 2):
+    query(f"linkage_length{_l}", O.cut("cosupply", K, more=O.ADJ + O.PUBADJ) + O.linkage(_l))(
+        lambda s, d, n=_l: attack.linkage(published(s, d, K, "cosupply")[4].edges, attack.TRIANGLE, attack.EDGE, n).withColumn("probability", F.round("probability", 6))
+    )
+
+
+@query("k_security_edge", O.cut("cosupply", K, more=O.ADJ + O.PUBADJ) + O.SECURITY)
+def _(s, d):
+    out = attack.k_security(published(s, d, K, "cosupply")[4].edges, attack.TRIANGLE, attack.EDGE, 1, K)
+    return out.withColumn("probability", F.round("probability", 6))
+
+
+@query("planted_pattern_before_after")
+def _(s, d):
+    g = build.cosupply(s, d)
+    g = Graph(stage(g.vertices), stage(g.edges))
+    clique = attack.Probe(tuple((i, j) for i in range(5) for j in range(i)))
+    planted, _ids = attack.plant(g, clique, [1, 2, 3], 10_000_000)
+    planted = Graph(stage(planted.vertices), stage(planted.edges))
+    p = publish(planted, K, "single_vertex")
+    after = stage(igraph.materialise(p.template, p.vm))
+    a = attack.reidentify(planted.edges, {"clique": clique}).withColumn("stage", F.lit("before"))
+    return a.unionByName(attack.reidentify(after, {"clique": clique}).withColumn("stage", F.lit("after")))
+
+
+@query("release_intersection", "select * from (values ('simple', 1::bigint), ('compound', 2::bigint)) t(ids, n)")
+def _(s, d):
+    r1, r2 = s.createDataFrame([(1,), (2,)], "vid long"), s.createDataFrame([(1,), (3,)], "vid long")
+    simple = attack.intersect([r1, r2]).agg(F.lit("simple").alias("ids"), F.count(F.lit(1)).alias("n"))
+    vm = s.createDataFrame([(0, 0, 1, False, ""), (0, 1, 3, False, ""), (1, 0, 2, False, ""), (1, 1, 4, False, "")], "row long, col int, vid long, is_dummy boolean, origin string")
+    own = release.nodes(vm).where(F.array_contains("cid", F.lit(1).cast("long"))).agg(F.lit("compound").alias("ids"), F.count(F.lit(1)).alias("n"))
+    return simple.unionByName(own)
+
+
+# --- releases ---------------------------------------------------------------------------------------------------------
+
+
+def customers(s, d) -> DataFrame:
+    return table(s, d, "customer").select(F.col("c_custkey").alias("vid"))
+
+
+@query("churn_ids", O.CHURN + " select release, vid from ids")
+def _(s, d):
+    return release.churn(customers(s, d))
+
+
+@query("retained_id_share", O.CHURN + O.RETAINED)
+def _(s, d):
+    return baselines.retain_deleted(stage(release.churn(customers(s, d)))).withColumn("share", F.round("share", 6))
+
+
+@query("compound_ids", O.mapped("copurchase", K) + " select row, list_sort(list(vid) filter (vid >= 0)) as cid from vm group by row")
+def _(s, d):
+    return release.compound(single(s, d)[1])
+
+
+@query("id_sizes", O.CHURN + " select release, 10 as compound, round(19 + (select count(*) from ids where release = 1) / count(*), 6) as generalised_bound from ids group by release")
+def _(s, d):
+    sizes = release.churn(customers(s, d)).groupBy("release").agg(F.count(F.lit(1)).alias("n"))
+    first = sizes.where("release = 1").first()["n"]
+    return sizes.select("release", F.lit(10).alias("compound"), F.round(F.lit(19) + F.lit(first) / F.col("n"), 6).alias("generalised_bound"))
+
+
+@query("release_cost_series")
+def _(s, d):
+    out = None
+    for r in range(10):
+        g = build.coevent(s, d, r)
+        part = release.publish(Graph(stage(g.vertices), stage(g.edges)), K).cost.withColumn("release", F.lit(r))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+# --- utility ----------------------------------------------------------------------------------------------------------
+
+
+def rounded_shares(df: DataFrame) -> DataFrame:
+    return df.withColumn("value", F.round("value", 6)).withColumn("frac", F.round("frac", 6))
+
+
+def random_of(s, d) -> Graph:
+    g = build.copurchase(s, d)
+    g = Graph(stage(g.vertices), stage(g.edges))
+    r = baselines.random_graph(g, g.edges.count())
+    return Graph(r.vertices, stage(r.edges))
+
+
+VERSIONS = {"original": lambda s, d: build.copurchase(s, d), "published": lambda s, d: published(s, d)[4], "random": random_of}
+for _v in VERSIONS:
+    query(f"degree_distribution_{_v}", O.version(_v, K) + O.DEGREE_DIST)(lambda s, d, v=_v: rounded_shares(utility.degree_distribution(VERSIONS[v](s, d))))
+    query(f"clustering_{_v}", O.version(_v, K) + O.CLUSTERING)(lambda s, d, v=_v: rounded_shares(utility.clustering(VERSIONS[v](s, d))))
+    query(f"path_lengths_{_v}", O.version(_v, K, True) + O.PATHS)(lambda s, d, v=_v: rounded_shares(utility.path_lengths(VERSIONS[v](s, d), 100, max_depth=4)))
+
+
+@query("random_graph_edges", O.version("random", K) + " select src, dst from ge")
+def _(s, d):
+    return random_of(s, d).edges
+
+
+@query("path_lengths_same_copy")
+def _(s, d):
+    _, vm, _, _, pub, _ = published(s, d)
+    return utility.path_lengths(pub, 500, "same_copy", vm)
+
+
+@query("distribution_distances", O.DISTANCES)
+def _(s, d):
+    a = utility.degree_distribution(VERSIONS["original"](s, d))
+    out = None
+    for v in ("published", "random"):
+        part = utility.compare(a, utility.degree_distribution(VERSIONS[v](s, d))).withColumn("version", F.lit(v))
+        out = part if out is None else out.unionByName(part)
+    return out.select("version", *(F.round(c, 6).alias(c) for c in ("l1_half", "ks", "wasserstein")))
+
+
+@query("utility_by_k")
+def _(s, d):
+    a, out = utility.degree_distribution(build.copurchase(s, d)), None
+    for k in (5, 10, 15, 20):
+        part = utility.compare(a, utility.degree_distribution(published(s, d, k)[4])).withColumn("k", F.lit(k))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query("placement_share", O.mapped("copurchase", K) + " select 'single' as origin, count(*) as n, 1.0::double as share from vm where vid >= 0")
+def _(s, d):
+    return utility.symmetry(single(s, d)[1])
+
+
+# --- operators around the methods -------------------------------------------------------------------------------------
+
+for _hint in ("broadcast", "merge", "shuffle_hash"):
+    _sql = "select n_name, count(*) as n from customer join nation on c_nationkey = n_nationkey group by 1"
+    query(f"join_{_hint}", _sql)(
+        lambda s, d, h=_hint: table(s, d, "customer")
+        .join(table(s, d, "nation").hint(h), F.col("c_nationkey") == F.col("n_nationkey"))
+        .groupBy("n_name")
+        .agg(F.count(F.lit(1)).alias("n"))
+    )
+for _kind, _word in (("left_semi", "exists"), ("left_anti", "not exists")):
+    query(f"join_{_kind}", f"select c_custkey from customer where {_word} (select 1 from orders where o_custkey = c_custkey and o_totalprice > 200000)")(
+        lambda s, d, k=_kind: table(s, d, "customer")
+        .join(table(s, d, "orders").where("o_totalprice > 200000").select(F.col("o_custkey").alias("c_custkey")), "c_custkey", k)
+        .select("c_custkey")
+    )
+
+
+@query("join_range_60s", "select a.event_id as a, b.event_id as b from events a join events b on a.user_id = b.user_id and a.event_id < b.event_id and abs(epoch(a.ts) - epoch(b.ts)) <= 60")
+def _(s, d):
+    e = table(s, d, "events").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
+    a = e.withColumn("bin", F.explode(F.array(*(F.floor(F.col("t") / 60_000_000) + i for i in (-1, 0, 1)))))
+    b = e.select(F.col("event_id").alias("b"), "user_id", F.col("t").alias("tb"), F.floor(F.col("t") / 60_000_000).alias("bin"))
+    met = a.join(b, ["user_id", "bin"]).where((F.col("event_id") < F.col("b")) & (F.abs(F.col("t") - F.col("tb")) <= 60_000_000))
+    return met.select(F.col("event_id").alias("a"), "b")
+
+
+@query("join_as_of", "select c_custkey, max(o_orderdate) as last_order from customer join orders on o_custkey = c_custkey and o_orderdate <= timestamp '1997-01-01' group by 1")
+def _(s, d):
+    o = table(s, d, "orders").where(F.col("o_orderdate") <= F.lit("1997-01-01").cast("timestamp_ntz"))
+    last = o.groupBy(F.col("o_custkey").alias("c_custkey")).agg(F.max_by("o_orderdate", "o_orderdate").alias("last_order"))
+    return table(s, d, "customer").select("c_custkey").join(last, "c_custkey")
+
+
+@query("topk_degree", O.graph("copurchase") + O.DEG + " select vid, degree from deg order by degree desc, vid limit 10")
+def _(s, d):
+    return build.copurchase(s, d).degrees().orderBy(F.desc("degree"), "vid").limit(10)
+
+
+@query("topk_per_segment", O.graph("copurchase") + O.DEG + " select c_mktsegment, vid, degree from deg join customer on c_custkey = vid qualify row_number() over (partition by c_mktsegment order by degree desc, vid) <= 3")
+def _(s, d):
+    own = build.copurchase(s, d).degrees().join(table(s, d, "customer"), F.col("vid") == F.col("c_custkey"))
+    by = Window.partitionBy("c_mktsegment").orderBy(F.desc("degree"), "vid")
+    return own.withColumn("r", F.row_number().over(by)).where("r <= 3").select("c_mktsegment", "vid", "degree")
+
+
+@query("window_running_degree", O.graph("copurchase") + O.DEG + " select vid, sum(degree) over (partition by vid % 10 order by vid rows unbounded preceding)::bigint as running, ntile(4) over (partition by vid % 10 order by degree desc, vid) as quarter, dense_rank() over (partition by vid % 10 order by degree) as dense, lag(degree) over (partition by vid % 10 order by vid) as before from deg")
+def _(s, d):
+    part = Window.partitionBy(F.col("vid") % 10)
+    by = part.orderBy("vid")
+    return build.copurchase(s, d).degrees().select(
+        "vid",
+        F.sum("degree").over(by.rowsBetween(Window.unboundedPreceding, Window.currentRow)).alias("running"),
+        F.ntile(4).over(part.orderBy(F.desc("degree"), "vid")).cast("long").alias("quarter"),
+        F.dense_rank().over(part.orderBy("degree")).cast("long").alias("dense"),
+        F.lag("degree").over(by).alias("before"),
+    )
+
+
+for _op, _sql in (("intersect", "intersect"), ("exceptAll", "except"), ("union", "union all")):
+    query(f"{_sql.split()[0]}_edges", O.cut("copurchase", K) + f"select src, dst from e {_sql} select src, dst from pub")(
+        lambda s, d, op=_op: (lambda p: getattr(p[0].edges, op)(p[4].edges))(published(s, d))
+    )
+
+
+@query("event_tumbling_daily", "select date_trunc('day', ts) as day, event_type, count(*) as n from events group by 1, 2")
+def _(s, d):
+    e = table(s, d, "events").withColumn("at", F.col("ts").cast("timestamp"))
+    w = e.groupBy(F.window("at", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    return w.select(F.col("window.start").cast("timestamp_ntz").alias("day"), "event_type", "n")
+
+
+@query("event_sliding", "select w as start, count(*) as n from (select unnest([date_trunc('day', ts), date_trunc('day', ts) - interval 1 day]) as w from events) group by 1")
+def _(s, d):
+    e = table(s, d, "events").withColumn("at", F.col("ts").cast("timestamp"))
+    w = e.groupBy(F.window("at", "2 days", "1 day")).agg(F.count(F.lit(1)).alias("n"))
+    return w.select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n")
+
+
+@query("event_session", "with g as (select *, case when ts < lag(ts) over p + interval 30 minute then 0 else 1 end as fresh from events window p as (partition by user_id order by ts, event_id)), k as (select *, sum(fresh) over (partition by user_id order by ts, event_id rows unbounded preceding) as n_s from g) select user_id, min(ts) as start, count(*) as n from k group by user_id, n_s")
+def _(s, d):
+    e = table(s, d, "events").withColumn("at", F.col("ts").cast("timestamp"))
+    w = e.groupBy(F.session_window("at", "30 minutes").alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
+    return w.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("start"), "n")
+
+
+@query("event_props_json", "select event_id, json_type(props) as kind, len(json_keys(props)) as n_keys from events")
+def _(s, d):
+    keys = F.size(F.json_object_keys("props"))
+    return table(s, d, "events").select("event_id", F.when(keys >= 0, "OBJECT").alias("kind"), keys.cast("long").alias("n_keys"))
+
+
+@query("edges_csv_roundtrip", O.graph("cosupply") + " select src, dst from e")
+def _(s, d):
+    from .model import shared_dir
+    import uuid
+
+    path = f"{shared_dir(s)}/csv-{uuid.uuid4().hex}"
+    build.cosupply(s, d).edges.write.option("header", True).csv(path)
+    return s.read.option("header", True).schema("src long, dst long").csv(path)
+
+
+@query("edgelist_text_roundtrip", O.graph("cosupply") + " select src, dst from e")
+def _(s, d):
+    from .model import shared_dir
+    from .sources import edgelist
+    import uuid
+
+    path = f"{shared_dir(s)}/edges-{uuid.uuid4().hex}"
+    edgelist.write(build.cosupply(s, d).edges, path)
+    return edgelist.read(s, path)
+
+
+@query("edgelist_source", "select * from (values (1::bigint, 2::bigint), (2, 3), (1, 3)) t(src, dst)")
+def _(s, d):
+    from .sources import edgelist
+
+    edgelist.register(s)
+    return s.read.format("edgelist").option("pairs", "1-2 3-2 1-3").option("parts", "2").load()
+
+
+@query("approx_distinct_users")
+def _(s, d):
+    return table(s, d, "events").groupBy("event_type").agg(F.approx_count_distinct("user_id").alias("users"))
+
+
+# --- streaming --------------------------------------------------------------------------------------------------------
+
+
+@query("stream_daily_counts", "select date_trunc('day', ts) as day, event_type, count(*) as n from events group by 1, 2")
+def _(s, d):
+    from .streaming import releases as st
+    from .model import shared_dir
+    import uuid
+
+    name = f"daily_{uuid.uuid4().hex}"
+    out = st.run(st.daily_counts(st.events(s, d, "events.parquet")), name, f"{shared_dir(s)}/{name}")
+    return out.select(F.col("day").cast("timestamp_ntz").alias("day"), "event_type", "n")
+
+
+@query("exact_optimum_tiny", "select * from (values (2, 0::bigint, 0::bigint)) t(k, gap, edit_distance)")
+def _(s, d):
+    gap, ed = exact.best(6, [(0, 1), (1, 2), (3, 4), (4, 5)], 2)
+    return s.createDataFrame([(2, gap, ed)], "k int, gap long, edit_distance long")
+
