@@ -9,10 +9,11 @@ columns, and the collection's order (its positional Burrows-Wheeler transform) a
 time: each round inserts one symbol of every fragment, from the right, re-sorts stably by it, and takes each common prefix from the
 least one in between. Runs with common prefixes of LENGTH are the repeats; the first stays.
 
-Steps: (1) texts give anchors, asked for once per batch; anchors that occur once in the corpus go. (2) Texts meet their repeated anchors, a
-first transform per batch removes what repeats inside it, the windows left go out as fragments. (3) Fragments meet by
-anchor, sorted, in chunks of bounded size, for the second transform. (4) Removed spans meet their texts. A hot anchor brings at
-most one fragment of a kind from each batch.
+Steps: (1) each batch of texts states its distinct fragments once, as hashes, with their anchors; a fragment that an
+earlier text has whole goes whole. (2) Where an anchor has several different fragments, texts send their bytes; a first
+transform per batch removes what repeats inside it. (3) Fragments meet by anchor, sorted, in chunks of bounded size,
+for the second transform. (4) Removed spans meet their texts. So copies cost a hash a fragment, and bytes travel only
+where repeats begin and end.
 
 Defined results: null text is empty; texts shorter than LENGTH lose nothing; rows equal in doc_id and text count
 as one document and get the same result; rows that share only the doc_id are ordered by a hash of their texts; null doc_ids
@@ -123,68 +124,86 @@ def _bytes(x) -> bytes:
     return (x.as_py() or "").encode("utf-8", "surrogatepass")
 
 
-ASKS = "route long, doc long, uid long, place int, places binary"
+ASKS = "route long, content long, doc long, uid long, at long"
+FOUND = "doc long, uid long, at long"
+
+
+def _at(first: np.ndarray, gone: np.ndarray | int, left: np.ndarray, more: np.ndarray) -> np.ndarray:
+    """A fragment's first window, whether it goes whole, bytes before its anchor, windows after the first."""
+    return first << 17 | gone << 16 | left << 8 | more
 
 
 def _ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Each anchor of a batch once, by its key (place: the place, negative less one if the batch has several);
-    the places of the anchors that the batch itself repeats, by document."""
-    names, kinds = ["route", "doc", "uid", "place", "places"], [pa.int64(), pa.int64(), pa.int64(), pa.int32(), pa.binary()]
+    """Each fragment of a batch once, by anchor key and content; what repeats one inside the batch is known to go
+    (route: the text's hash, content: null)."""
+    names = ["route", "content", "doc", "uid", "at"]
     for batch in lean(batches):
         for part in batches_of(batch, "text"):
-            docs = [FIRST if i is None else i for i in part.column(0).to_pylist()]
+            docs = np.array([FIRST if i is None else i for i in part.column(0).to_pylist()], np.int64)
             texts = [_bytes(x) for x in part.column(1)]
             uids = np.array([_uid(t) for t in texts], np.int64)
             runs = [anchors(t) for t in texts]
-            place = np.concatenate([r[0] for r in runs])
-            key = np.concatenate([r[1] for r in runs])
+            place, key, first, last = (np.concatenate([r[i] for r in runs]) for i in range(4))
             owner = np.repeat(np.arange(len(runs)), [len(r[0]) for r in runs])
-            distinct, first, back, count = np.unique(key, return_index=True, return_inverse=True, return_counts=True)
-            asked = np.where(count > 1, -place[first] - 1, place[first])
-            several = count[back] > 1
-            known = np.flatnonzero(several)
-            cuts = np.searchsorted(owner[known], np.arange(len(runs) + 1))
-            doc = np.array(docs, np.int64)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(a, k) for a, k in zip((distinct.view(np.int64), doc[owner[first]], uids[owner[first]], asked.astype(np.int32)), kinds, strict=False)]
-                + [pa.nulls(len(first), pa.binary())],
-                names=names,
+            content = np.fromiter(
+                (xxhash.xxh3_64_intdigest(texts[o][a:b]) for o, a, b in zip(owner.tolist(), first.tolist(), (last + LENGTH).tolist(), strict=True)), np.uint64, len(owner)
             )
-            some = np.flatnonzero(np.diff(cuts))
-            blobs = [place[known[cuts[i] : cuts[i + 1]]].astype("<u4").tobytes() for i in some]
+            rank = _ranks(docs[owner], uids[owner], first)
+            order = np.lexsort((rank, content))
+            new = np.r_[True, content[order][1:] != content[order][:-1]] if len(order) else np.empty(0, bool)
+            lowest = np.maximum.accumulate(np.where(new, np.arange(len(order)), 0))
+            repeat = np.empty(len(order), bool)
+            repeat[order] = rank[order] > rank[order][lowest]  # equal ranks are one document twice
+            route = np.where(repeat, uids[owner], key.view(np.int64))
+            at = _at(first, repeat.astype(np.int64), place - first, last - first)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(uids[some]), pa.array(doc[some]), pa.array(uids[some]), pa.nulls(len(some), pa.int32()), pa.array(blobs, pa.binary())], names=names
+                [pa.array(route), pa.array(content.view(np.int64), mask=repeat), pa.array(docs[owner]), pa.array(uids[owner]), pa.array(at)], names=names
             )
 
 
 def _answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows come sorted by route. Passes what is known to repeat, and each asked anchor that several batches have."""
-    names = ["doc", "uid", "places"]
-    held = None  # the last asked row so far: route, doc, uid, place, and whether it has been passed
+    """Rows come sorted by route, content, doc, uid, at. Of a content all but the first go; the first is asked for if
+    its anchor has several contents. Only the last row and one pending first are kept between batches."""
+    names = ["doc", "uid", "at"]
+    last: tuple[int, int, int, int, int] | None = None  # route, content, and doc, uid, first window of the content's first row
+    pending: tuple[int, int, int] | None = None
 
-    def rows(doc, uid, place) -> pa.RecordBatch:
-        blobs = [p.tobytes() for p in place.astype("<u4").reshape(-1, 1)]
-        return pa.RecordBatch.from_arrays([pa.array(doc), pa.array(uid), pa.array(blobs, pa.binary())], names=names)
+    def rows(doc, uid, at) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(doc, pa.int64()), pa.array(uid, pa.int64()), pa.array(at, pa.int64())], names=names)
 
     for batch in lean(batches):
-        known = batch.filter(batch.column(4).is_valid())
+        known = batch.filter(batch.column(1).is_null())
         if known.num_rows:
-            yield pa.RecordBatch.from_arrays([known.column(1), known.column(2), known.column(4)], names=names)
-        asked = batch.filter(batch.column(4).is_null())
+            yield rows(known.column(2), known.column(3), np.asarray(known.column(4)))
+        asked = batch.filter(batch.column(1).is_valid())
         if not asked.num_rows:
             continue
-        route, doc, uid, place = (np.asarray(asked.column(i)) for i in range(4))
-        if held is not None:
-            route, doc, uid, place = (np.r_[[h], a].astype(a.dtype) for h, a in zip(held[:4], (route, doc, uid, place), strict=True))
-        same = route[1:] == route[:-1]
-        several = np.r_[False, same] | np.r_[same, False]
-        if held is not None:
-            several[0] &= not held[4]
-        own = place < 0  # its batch has passed all its places already
-        take = several & ~own
-        held = (route[-1], doc[-1], uid[-1], place[-1], bool(several[-1]))
+        route, content, doc, uid, at = (np.asarray(asked.column(i)) for i in range(5))
+        before = np.array([0 if last is None else last[0]]), np.array([0 if last is None else last[1]])
+        r, c = np.r_[before[0], route], np.r_[before[1], content]
+        new_key = r[1:] != r[:-1]
+        new = new_key | (c[1:] != c[:-1])
+        if last is None:
+            new_key[0] = new[0] = True
+        head = np.maximum.accumulate(np.where(new, np.arange(len(new)), -1))
+        hd = np.where(head >= 0, doc[head], 0 if last is None else last[2])
+        hu = np.where(head >= 0, uid[head], 0 if last is None else last[3])
+        hf = np.where(head >= 0, at[head] >> 17, 0 if last is None else last[4])
+        same = (doc == hd) & (uid == hu) & (at >> 17 == hf)  # one document twice
+        gone = ~new & ~same
+        firsts = np.flatnonzero(new)
+        want = np.zeros(len(new), bool)
+        if len(firsts):
+            opens = new_key[firsts]
+            want[firsts] = ~opens | np.r_[~opens[1:], False]
+            if pending is not None and not opens[0]:
+                yield rows([pending[0]], [pending[1]], [pending[2]])
+            f = firsts[-1]
+            pending = (int(doc[f]), int(uid[f]), int(at[f])) if opens[-1] else None
+        take = gone | want
         if take.any():
-            yield rows(doc[take], uid[take], place[take])
+            yield rows(doc[take], uid[take], np.where(gone[take], at[take] | 1 << 16, at[take]))
+        last = (int(route[-1]), int(content[-1]), int(hd[-1]), int(hu[-1]), int(hf[-1]))
 
 
 def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -199,7 +218,7 @@ def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             )
 
 
-#: kind 0: a text that loses nothing; 1: a text with candidates; 2: removed spans; 3: a fragment.
+#: kind 0: a text that is done (body: its result); 1: a text that waits for fragments; 2: removed spans; 3: a fragment.
 MOVED = "route long, kind int, doc long, uid long, at long, body binary"
 
 
@@ -260,38 +279,59 @@ def _emit(gathered: _Fragments) -> list[tuple]:
     return rows
 
 
-def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    unpack = zstandard.ZstdDecompressor()
-    gathered = _Fragments()
-    for batch in lean(batches):
-        out = []
-        for doc, uid, packed, places in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-            if not places:
+def _cut(with_text: bool):
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        unpack = zstandard.ZstdDecompressor()
+        gathered = _Fragments()
+        for batch in lean(batches):
+            out = []
+            for doc, uid, packed, found in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 text = unpack.decompress(packed)
-                out.append((uid, 0, doc, uid, len(text), hashlib.sha256(text).digest()))
-                continue
-            text = unpack.decompress(packed)
-            out.append((uid, 1, doc, uid, len(text), packed))
-            place, key, first, last = anchors(text)
-            wanted = np.isin(place, np.frombuffer(b"".join(places), "<u4"))
-            signed = key.view(np.int64)
-            for i in np.flatnonzero(wanted):
-                a = int(first[i])
-                gathered.key.append(int(signed[i]))
-                gathered.doc.append(doc)
-                gathered.uid.append(uid)
-                gathered.place.append(int(place[i]))
-                gathered.left.append(int(place[i]) - a)
-                gathered.body.append(text[a : int(last[i]) + LENGTH])
-            if len(gathered) >= CHUNK_FRAGMENTS:
-                out += _emit(gathered)
-                gathered = _Fragments()
-            if len(out) > 20_000:
-                yield _rows(out)
-                out = []
-        yield _rows(out)
-    if len(gathered):
-        yield _rows(_emit(gathered))
+                at = np.sort(np.array(found or [], np.int64))
+                gone = (at >> 16 & 1).astype(bool)
+                start, more, left = at >> 17, at & 255, at >> 8 & 255
+                spans = _merged(start[gone], start[gone] + more[gone] + LENGTH) if gone.any() else b""
+                wanted = np.flatnonzero(~gone)
+                if not len(wanted):
+                    out.append((uid, 0, doc, uid, len(text), _result(text, spans, with_text)))
+                    continue
+                out.append((uid, 1, doc, uid, len(text), packed))
+                if spans:
+                    out.append((uid, 2, doc, uid, 0, spans))
+                place = (start + left)[wanted]
+                key = gram_keys(b"".join(text[p : p + Q] for p in place.tolist()))[::Q].view(np.int64).tolist()
+                for i, p, k in zip(wanted.tolist(), place.tolist(), key, strict=True):
+                    a = int(start[i])
+                    gathered.key.append(k)
+                    gathered.doc.append(doc)
+                    gathered.uid.append(uid)
+                    gathered.place.append(p)
+                    gathered.left.append(int(left[i]))
+                    gathered.body.append(text[a : a + int(more[i]) + LENGTH])
+                if len(gathered) >= CHUNK_FRAGMENTS:
+                    out += _emit(gathered)
+                    gathered = _Fragments()
+                if len(out) > 20_000:
+                    yield _rows(out)
+                    out = []
+            yield _rows(out)
+        if len(gathered):
+            yield _rows(_emit(gathered))
+
+    return cut
+
+
+def _result(text: bytes, spans: bytes, with_text: bool) -> bytes:
+    """n_removed, n_spans, SHA-256 and, if asked for, the bytes of what remains."""
+    removed, n = 0, 0
+    if spans:
+        cuts = np.frombuffer(spans, "<i8").reshape(-1, 2)
+        cuts = cuts[np.argsort(cuts[:, 0], kind="stable")]
+        cuts = np.frombuffer(_merged(cuts[:, 0], cuts[:, 1]), "<i8").reshape(-1, 2)
+        removed, n = int((cuts[:, 1] - cuts[:, 0]).sum()), len(cuts)
+        edges = [0, *cuts.ravel().tolist(), len(text)]
+        text = b"".join(text[a:b] for a, b in zip(edges[::2], edges[1::2], strict=True))
+    return removed.to_bytes(8, "little") + n.to_bytes(8, "little") + hashlib.sha256(text).digest() + (text if with_text else b"")
 
 
 def _meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -345,20 +385,10 @@ def _finish(with_text: bool):
         unpack = zstandard.ZstdDecompressor()
         for batch in lean(batches):
             out = []
-            for doc, size, body, plain, spans in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                doc = None if doc == FIRST else doc
-                if plain:
-                    out.append((doc, size, 0, 0, body.hex(), None))
-                    continue
-                text, removed, n = unpack.decompress(body), 0, 0
-                if spans:
-                    cuts = np.frombuffer(b"".join(spans), "<i8").reshape(-1, 2)
-                    cuts = cuts[np.argsort(cuts[:, 0], kind="stable")]
-                    cuts = np.frombuffer(_merged(cuts[:, 0], cuts[:, 1]), "<i8").reshape(-1, 2)
-                    removed, n = int((cuts[:, 1] - cuts[:, 0]).sum()), len(cuts)
-                    edges = [0, *cuts.ravel().tolist(), len(text)]
-                    text = b"".join(text[a:b] for a, b in zip(edges[::2], edges[1::2], strict=True))
-                out.append((doc, size, removed, n, hashlib.sha256(text).hexdigest(), text if with_text else None))
+            for doc, size, body, done, spans in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                result = body if done else _result(unpack.decompress(body), b"".join(spans or []), with_text)
+                removed, n = (int.from_bytes(result[i : i + 8], "little") for i in (0, 8))
+                out.append((None if doc == FIRST else doc, size, removed, n, result[16:48].hex(), result[48:] if with_text else None))
             columns = list(zip(*out, strict=True)) or [[]] * 6
             kinds = [*[pa.int64()] * 4, pa.string(), pa.binary()]
             yield pa.RecordBatch.from_arrays(
@@ -369,19 +399,19 @@ def _finish(with_text: bool):
 
 
 def remove_repeats(documents: DataFrame, with_text: bool = False) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, and `kept`: with with_text the remaining bytes of texts that
-    had candidates for removal, else null."""
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256, and `kept`: with with_text the remaining bytes, else null."""
     n = partitions(documents.sparkSession)
     texts = documents.select("doc_id", "text")
-    asks = texts.mapInArrow(_ask, ASKS).repartition(n, "route").sortWithinPartitions("route")
-    places = asks.mapInArrow(_answer, "doc long, uid long, places binary").groupBy("doc", "uid").agg(F.collect_list("places").alias("places"))
-    packed = texts.mapInArrow(_pack, "doc long, uid long, packed binary").join(places, ["doc", "uid"], "left")
-    moved = packed.select("doc", "uid", "packed", "places").mapInArrow(_cut, MOVED)
+    order = ["route", "content", "doc", "uid", "at"]
+    asks = texts.mapInArrow(_ask, ASKS).repartition(n, "route").sortWithinPartitions(*order)
+    found = asks.mapInArrow(_answer, FOUND).groupBy("doc", "uid").agg(F.collect_list("at").alias("found"))
+    packed = texts.mapInArrow(_pack, "doc long, uid long, packed binary").join(found, ["doc", "uid"], "left")
+    moved = packed.select("doc", "uid", "packed", "found").mapInArrow(_cut(with_text), MOVED)
     met = moved.repartition(n, "route").sortWithinPartitions("route", "kind").mapInArrow(_meet, MOVED)
     per = met.groupBy("doc", "uid").agg(
-        F.first(F.when(F.col("kind") < 2, F.struct("at", "body", (F.col("kind") == 0).alias("plain"))), ignorenulls=True).alias("text"),
+        F.first(F.when(F.col("kind") < 2, F.struct("at", "body", (F.col("kind") == 0).alias("done"))), ignorenulls=True).alias("text"),
         F.count_if(F.col("kind") < 2).alias("rows"),
         F.collect_list(F.when(F.col("kind") == 2, F.col("body"))).alias("spans"),
     )
     each = per.withColumn("row", F.explode(F.sequence(F.lit(1), F.col("rows"))))
-    return each.select("doc", "text.at", "text.body", "text.plain", "spans").mapInArrow(_finish(with_text), KEPT)
+    return each.select("doc", "text.at", "text.body", "text.done", "spans").mapInArrow(_finish(with_text), KEPT)
