@@ -24,7 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import batches_of, lean, mix, partitions, stage, WordHashes
+from .common import WordHashes, batch_rows, batches_of, lean, mix, partitions, stage
 
 BACKOFF = 0.4
 LEAST = 2
@@ -180,6 +180,7 @@ def _score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def score_documents(documents: DataFrame) -> DataFrame:
     """doc_id, n_words, n_backoff (words scored by their own count), score (null without words)."""
     spark = documents.sparkSession
+    batch_rows(spark, 10000)
     size = documents.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = partitions(spark)
     buckets = max(n, -(-size // BUCKET))

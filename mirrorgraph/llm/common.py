@@ -73,6 +73,14 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+def batch_rows(spark: SparkSession, rows: int) -> None:
+    """Rows in a batch that goes to Python, unless the session has a number of its own: whole texts can be long, and
+    batches are held on both sides. A run-time setting; results don't depend on it."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if spark.conf.get(name) in ("10000", "1000"):
+        spark.conf.set(name, str(rows))
+
+
 def lean(batches):
     """The batches of a scan; when they end, the worker gives memory back that it would keep for its next task."""
     yield from batches

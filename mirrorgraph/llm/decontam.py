@@ -22,7 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import M1, M2, batches_of, lean, stage, windows
+from .common import M1, M2, batch_rows, batches_of, lean, stage, windows
 
 Q = 12
 EDITS_PERCENT = 5
@@ -185,6 +185,7 @@ def _scan(block: list[tuple[int, bytes]]):
 
 def matches(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
     """doc_id, item_id, start, end (bytes of the lower-cased text), edits: the best place of each item in each document."""
+    batch_rows(documents.sparkSession, 1000)
     texts = documents.select("doc_id", "text").where("text is not null")
     found = [texts.mapInArrow(_scan(block), MATCHES) for block in blocks(benchmark)]
     return reduce(DataFrame.unionByName, found) if found else texts.sparkSession.createDataFrame([], MATCHES)

@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import lean, stage
+from .common import batch_rows, lean, stage
 
 SYMBOLS = "#*$%&|<>"
 MIN_WORDS = 50
@@ -67,6 +67,7 @@ def _scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def document_stats(documents: DataFrame, keep: list[str]) -> DataFrame:
     """The columns `keep` of each document with its statistics."""
+    batch_rows(documents.sparkSession, 1000)
     source = documents.select("text", *keep)
     carried = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in source.schema.fields[1:])
     return source.mapInArrow(_scan, f"{carried}, {STATS}")

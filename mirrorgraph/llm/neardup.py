@@ -5,14 +5,14 @@ of equal sets collapse into one class before any banding, so copies never meet i
 permutation sketch of `BINS` bins; an empty bin borrows from the filled bin that comes first in that bin's own random
 order, which is what probing bins at random until one is filled amounts to. Bands of `ROWS` bins make buckets. In
 each bucket one class is the centre and the others are compared with it, on their full sets. The centre is the class
-that meets most others in its buckets, which in a group of edited copies is their original. Buckets that still hold
-several components after that are torn; classes that are apart and share two torn buckets meet again in the bucket
-of that pair of buckets, where the classes outside its main component are centres in turn, four times as many each round,
-compared only with classes of other components, until all have been. A pair at a similarity of
-0.75 shares 11 of the 34 buckets on average and fewer than two with a probability of 4 in 100,000; classes that merely
-share a passage seldom share two. What two sets have in common, no more than the shingles of either that any other torn class
-has as well, must be 3/7 of their sizes' sum; so an edited copy that is too far from its original, and is made
-different by words of its own, is compared with no one. That test is exact.
+that meets most others in its buckets, which in a group of edited copies is their original. In buckets that still hold
+several components after that, the classes outside the main one are centres in turn, four times as many each round,
+compared only with classes of other components, until all have been; a pair is taken up in the first bucket it shares.
+What two sets have in common, no more than the shingles of either that any other class of such buckets has as well,
+must be 3/7 of their sizes' sum; so texts that merely share a passage, and edited copies too far from their original,
+are compared with no one, and pairs do not grow with the square of a group. That test is exact.
+
+At a similarity of 0.75 a pair shares no bucket with probability (1 - 0.75**4)**32, 5 in a million.
 
 Defined results: null, empty and blank texts have no set, link with nothing and are kept; short texts are one shingle;
 ties take the smallest doc_id; repeated rows are copies of each other.
@@ -29,10 +29,10 @@ import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WordHashes, batches_of, lean, mix, stage, unstage
+from .common import WordHashes, batch_rows, batches_of, lean, mix, stage, unstage
 
 WIDTH = 5
-BINS, ROWS = 136, 4
+BINS, ROWS = 128, 4
 PERCENT = 75
 ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], dtype=np.uint64)
 #: Row i: the order in which bin i looks for a filled bin.
@@ -184,14 +184,13 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
         most, hi = ranked.agg(F.max("rank")).first()[0] or 0, 4 * lo - 1
         if most == 0:
             return labels
-        centres = ranked.where(F.col("rank").between(lo, hi)).select("bucket", *(F.col(c).alias(f"{c}_a") for c in ("digest", "n", "shared", "root", "rank")))
+        centres = ranked.where(F.col("rank").between(lo, hi)).select("bucket", *(F.col(c).alias(f"{c}_a") for c in ("digest", "n", "shared", "root", "rank", "earlier")))
         once = (F.col("rank") == 0) | (F.col("rank") > F.col("rank_a"))
         enough = 7 * F.least("shared", "shared_a") >= 3 * (F.col("n") + F.col("n_a"))
         fresh = (
             ranked.join(centres, "bucket")
-            .where(once & (F.col("root") != F.col("root_a")) & enough & _compatible("n", "n_a"))
+            .where(once & (F.col("root") != F.col("root_a")) & enough & _compatible("n", "n_a") & ~F.arrays_overlap("earlier", "earlier_a"))
             .select(F.greatest("digest_a", "digest").alias("a"), F.least("digest_a", "digest").alias("b"))
-            .distinct()
             .join(tried, ["a", "b"], "left_anti")
         )
         fresh = stage(fresh, "pairs")
@@ -212,37 +211,33 @@ def _apart(members: DataFrame) -> DataFrame:
 
 
 def _torn(members: DataFrame, weights: DataFrame, labels: DataFrame, sets: DataFrame) -> DataFrame:
-    """bucket, digest, n, shared, root, rank: classes of different components that share two torn buckets. rank: 0 in
-    the bucket's main component, else the turn as a centre; shared: shingles that another torn class has as well."""
+    """bucket, earlier, digest, n, shared, root, rank: the classes in buckets that hold several components. rank: 0 in
+    the bucket's main component, else the turn as a centre; shared: shingles that another such class has as well;
+    earlier: the class's buckets of lower key, so that a pair is taken up once."""
     rooted = members.join(labels.withColumnRenamed("node", "digest"), "digest", "left").select(
         "bucket", "digest", "n", F.coalesce("root", "digest").alias("root")
     )
     own = _apart(rooted).groupBy("digest", "n", "root").agg(F.sort_array(F.collect_list("bucket")).alias("own"))
-    own = stage(own.where(F.size("own") > 1).join(weights.select("digest", "weight"), "digest"), "torn")
+    own = stage(own.join(weights.select("digest", "weight"), "digest"), "torn")
     items = sets.join(own.select("digest"), "digest", "left_semi").select(F.xxhash64("digest").alias("h"), F.explode("items").alias("item"))
     alone = items.groupBy("item").agg(F.count(F.lit(1)).alias("c"), F.max("h").alias("h")).where("c = 1").groupBy("h").agg(F.count(F.lit(1)).alias("alone"))
     known = own.withColumn("h", F.xxhash64("digest")).join(alone, "h", "left").drop("h")
     known = known.withColumn("shared", F.col("n") - F.coalesce("alone", F.lit(0)))
     known = known.where(100 * F.col("shared") >= PERCENT * F.col("n"))  # else no set can be similar enough
-    size = F.size("own")
-    two = F.flatten(
-        F.transform(
-            F.sequence(F.lit(1), size - 1),
-            lambda i: F.transform(F.slice("own", i + 1, size), lambda other: F.xxhash64(F.element_at("own", i), other)),
-        )
-    )
-    pairs = _apart(stage(known.select("digest", "n", "shared", "root", "weight", F.explode(two).alias("bucket")), "torn"))
+    each = known.select("digest", "n", "shared", "root", "weight", "own", F.posexplode("own").alias("at", "bucket"))
+    pairs = _apart(stage(each.select("bucket", "digest", "n", "shared", "root", "weight", F.slice("own", F.lit(1), F.col("at")).alias("earlier")), "torn"))
     sizes = labels.groupBy("root").agg(F.count(F.lit(1)).alias("size"))
     sized = pairs.join(sizes, "root", "left").withColumn("size", F.coalesce("size", F.lit(1)))
     main = sized.groupBy("bucket").agg(F.max(F.struct("size", "root")).alias("m")).select("bucket", F.col("m.root").alias("main"))
     placed = sized.join(main, "bucket").withColumn("apart", F.col("root") != F.col("main"))
     by_rank = Window.partitionBy("bucket").orderBy(F.desc("apart"), F.desc("weight"), "digest")
     rank = F.when(F.col("apart"), F.row_number().over(by_rank)).otherwise(0)
-    return placed.withColumn("rank", rank).select("bucket", "digest", "n", "shared", "root", "rank")
+    return placed.withColumn("rank", rank).select("bucket", "earlier", "digest", "n", "shared", "root", "rank")
 
 
 def near_duplicates(documents: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept; one row per row of documents."""
+    batch_rows(documents.sparkSession, 1000)
     sketched = stage(sketches(documents), "sketches")
     classes = stage(
         sketched.where("digest is not null")

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import batches_of, lean, partitions, stage
+from .common import batch_rows, batches_of, lean, partitions, stage
 
 CAPACITY = 1024
 END = 0
@@ -245,6 +245,7 @@ def ranked(cut: DataFrame) -> DataFrame:
 
 def pack(documents: DataFrame, capacity: int = CAPACITY, ranks_path: str | None = None, model_path: str | None = None) -> DataFrame:
     """doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset; one row per piece."""
+    batch_rows(documents.sparkSession, 1000)
     cut = stage(pieces(documents, capacity, ranks_path, model_path), "pieces")
     histogram = sorted((r["length"], r["count"]) for r in cut.groupBy("length").count().collect())  # at most `capacity` rows
     tails = [(a, n) for a, n in histogram if a < capacity]

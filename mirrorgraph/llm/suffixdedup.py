@@ -32,7 +32,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import M1, M2, batches_of, lean, mix, partitions, windows
+from .common import M1, M2, batch_rows, batches_of, lean, mix, partitions, windows
 
 LENGTH = 100
 Q = 20
@@ -400,6 +400,7 @@ def _finish(with_text: bool):
 
 def remove_repeats(documents: DataFrame, with_text: bool = False) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, and `kept`: with with_text the remaining bytes, else null."""
+    batch_rows(documents.sparkSession, 10000)
     n = partitions(documents.sparkSession)
     texts = documents.select("doc_id", "text")
     order = ["route", "content", "doc", "uid", "at"]

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import stage
+from .common import batch_rows, stage
 
 TRAIN_ROWS = 20_000
 VOCABULARY = 4000
@@ -167,6 +167,7 @@ def score_documents(documents: DataFrame, model: Model) -> DataFrame:
             scores = [model.score(x.as_py()) for x in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(scores, pa.float64())], names=["doc_id", "score"])
 
+    batch_rows(documents.sparkSession, 1000)
     scored = documents.select("doc_id", "text").mapInArrow(score, "doc_id long, score double")
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
 
