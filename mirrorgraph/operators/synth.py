@@ -7,11 +7,12 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..model import VM, Graph, stage
+from ..model import VM, Graph, pad, stage
 from . import patterns
 from .complete import complete
 from .disjoint import greedy, rounds
 from .mapping import single_vertex
+from .ranks import global_rank
 
 Chooser = Callable[[DataFrame, int], DataFrame]
 
@@ -21,24 +22,19 @@ def by_priority() -> list[Column]:
     return [-F.col("n_e"), -F.col("max_deg"), -F.col("n_max_deg"), F.col("code")]
 
 
-def assign(chosen: DataFrame, k: int, policy: str = "rank", neighbours: DataFrame | None = None) -> DataFrame:
+def assign(chosen: DataFrame, k: int, policy: str = "rank") -> DataFrame:
     """The occurrences of each class in batches of k, with column and batch; what is left of a class stays out.
 
-    Ranks within a class come from salted groups and their sizes, so one common class is no single task's.
-    rank: columns in order of rank. rotate: shifted by batch. locality: as rank, after ordering by the least vertex."""
-    parts = int(chosen.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    first = [F.array_min("vids")] if policy == "locality" else [-F.col("max_deg"), F.md5(F.col("occ_id"))]
-    salt = F.pmod(F.xxhash64("occ_id"), F.lit(parts)) if policy != "locality" else F.lit(0)
-    salted = chosen.withColumn("__salt", salt)
-    sizes = salted.groupBy("code", "__salt").count()
-    by = Window.partitionBy("code").orderBy("__salt")
-    before = sizes.select("code", "__salt", (F.sum("count").over(by) - F.col("count")).alias("__before"), F.sum("count").over(Window.partitionBy("code")).alias("__all"))
-    within = F.row_number().over(Window.partitionBy("code", "__salt").orderBy(*first, "occ_id"))
-    ranked = salted.withColumn("__n", within).join(before, ["code", "__salt"]).withColumn("__rank", F.col("__before") + F.col("__n") - 1)
-    full = ranked.where(F.col("__rank") < F.col("__all") - F.col("__all") % k)
+    Ranks come from one global rank, so one common class is no single task's, and depend on no partitioning.
+    rank: columns in order of (degree, vertices). rotate: shifted by batch. locality: ordered by vertices alone."""
+    keys = [F.col("code"), F.array_min("vids")] if policy == "locality" else [F.col("code"), -F.col("max_deg"), -F.col("n_max_deg"), F.col("vids")]
+    ranked = global_rank(chosen, keys, "__rank")
+    starts = ranked.groupBy("code").agg(F.min("__rank").alias("__first"), F.count(F.lit(1)).alias("__all"))
+    own = ranked.join(starts, "code").withColumn("__rank", F.col("__rank") - F.col("__first"))
+    full = own.where(F.col("__rank") < F.col("__all") - F.col("__all") % k)
     batch = F.floor(F.col("__rank") / k)
     shift = batch if policy == "rotate" else F.lit(0)
-    return full.withColumn("batch", batch.cast("long")).withColumn("col", ((F.col("__rank") + shift) % k).cast("int")).drop("__salt", "__n", "__before", "__all", "__rank")
+    return full.withColumn("batch", batch.cast("long")).withColumn("col", ((F.col("__rank") + shift) % k).cast("int")).drop("__rank", "__first", "__all")
 
 
 def append(placed: DataFrame, first_row: int, origin: str = "pattern") -> tuple[DataFrame, int]:
@@ -123,9 +119,6 @@ def frequency(
 
 def single_vertex_rest(rest: Graph, g: Graph, k: int) -> DataFrame:
     """One-vertex placement of what is left, padded: k may exceed what is left."""
-    from ..model import pad
-    from .ranks import global_rank
-
     cells = pad(rest.vertices, k).join(g.degrees(), "vid", "left").withColumn("degree", F.coalesce("degree", F.lit(0)))
     ranked = global_rank(cells, [F.col("is_dummy"), F.col("degree").desc(), F.col("vid")])
     return ranked.select(
