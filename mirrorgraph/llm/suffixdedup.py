@@ -39,7 +39,8 @@ Q = 20
 WINDOW = LENGTH - Q + 1
 PLACE_BITS = 22
 CHUNK = 1 << PLACE_BITS
-CHUNK_FRAGMENTS = 40_000
+CHUNK_FRAGMENTS = 20_000
+PART = 12 << 20  # bytes of text whose fragments are stated together
 M3 = np.uint64(0x9E3779B97F4A7C15)
 FIRST = -(1 << 63)
 
@@ -137,28 +138,40 @@ def _ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Each fragment of a batch once, by anchor key and content; what repeats one inside the batch is known to go
     (route: the text's hash, content: null)."""
     names = ["route", "content", "doc", "uid", "at"]
-    for batch in lean(batches):
-        for part in batches_of(batch, "text"):
-            docs = np.array([FIRST if i is None else i for i in part.column(0).to_pylist()], np.int64)
-            texts = [_bytes(x) for x in part.column(1)]
-            uids = np.array([_uid(t) for t in texts], np.int64)
-            runs = [anchors(t) for t in texts]
-            place, key, first, last = (np.concatenate([r[i] for r in runs]) for i in range(4))
-            owner = np.repeat(np.arange(len(runs)), [len(r[0]) for r in runs])
-            content = np.fromiter(
-                (xxhash.xxh3_64_intdigest(texts[o][a:b]) for o, a, b in zip(owner.tolist(), first.tolist(), (last + LENGTH).tolist(), strict=True)), np.uint64, len(owner)
-            )
-            rank = _ranks(docs[owner], uids[owner], first)
-            order = np.lexsort((rank, content))
-            new = np.r_[True, content[order][1:] != content[order][:-1]] if len(order) else np.empty(0, bool)
-            lowest = np.maximum.accumulate(np.where(new, np.arange(len(order)), 0))
-            repeat = np.empty(len(order), bool)
-            repeat[order] = rank[order] > rank[order][lowest]  # equal ranks are one document twice
-            route = np.where(repeat, uids[owner], key.view(np.int64))
-            at = _at(first, repeat.astype(np.int64), place - first, last - first)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(route), pa.array(content.view(np.int64), mask=repeat), pa.array(docs[owner]), pa.array(uids[owner]), pa.array(at)], names=names
-            )
+
+    def parts() -> Iterator[tuple[list, list[bytes]]]:
+        ids, texts, size = [], [], 0
+        for batch in lean(batches):
+            for i, x in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                ids.append(i)
+                texts.append(_bytes(x))
+                size += len(texts[-1])
+                if size >= PART:
+                    yield ids, texts
+                    ids, texts, size = [], [], 0
+        if ids:
+            yield ids, texts
+
+    for ids, texts in parts():
+        docs = np.array([FIRST if i is None else i for i in ids], np.int64)
+        uids = np.array([_uid(t) for t in texts], np.int64)
+        runs = [anchors(t) for t in texts]
+        place, key, first, last = (np.concatenate([r[i] for r in runs]) for i in range(4))
+        owner = np.repeat(np.arange(len(runs)), [len(r[0]) for r in runs])
+        content = np.fromiter(
+            (xxhash.xxh3_64_intdigest(texts[o][a:b]) for o, a, b in zip(owner.tolist(), first.tolist(), (last + LENGTH).tolist(), strict=True)), np.uint64, len(owner)
+        )
+        rank = _ranks(docs[owner], uids[owner], first)
+        order = np.lexsort((rank, content))
+        new = np.r_[True, content[order][1:] != content[order][:-1]] if len(order) else np.empty(0, bool)
+        lowest = np.maximum.accumulate(np.where(new, np.arange(len(order)), 0))
+        repeat = np.empty(len(order), bool)
+        repeat[order] = rank[order] > rank[order][lowest]  # equal ranks are one document twice
+        route = np.where(repeat, uids[owner], key.view(np.int64))
+        at = _at(first, repeat.astype(np.int64), place - first, last - first)
+        yield pa.RecordBatch.from_arrays(
+            [pa.array(route), pa.array(content.view(np.int64), mask=repeat), pa.array(docs[owner]), pa.array(uids[owner]), pa.array(at)], names=names
+        )
 
 
 def _answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -218,7 +231,7 @@ def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             )
 
 
-#: kind 0: a text that is done (body: its result); 1: a text that waits for fragments; 2: removed spans; 3: a fragment.
+#: kind 0: a text that is done (at: its bytes, body: its result); 2: removed spans; 3: a fragment.
 MOVED = "route long, kind int, doc long, uid long, at long, body binary"
 
 
@@ -295,7 +308,6 @@ def _cut(with_text: bool):
                 if not len(wanted):
                     out.append((uid, 0, doc, uid, len(text), _result(text, spans, with_text)))
                     continue
-                out.append((uid, 1, doc, uid, len(text), packed))
                 if spans:
                     out.append((uid, 2, doc, uid, 0, spans))
                 place = (start + left)[wanted]
@@ -385,8 +397,10 @@ def _finish(with_text: bool):
         unpack = zstandard.ZstdDecompressor()
         for batch in lean(batches):
             out = []
-            for doc, size, body, done, spans in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                result = body if done else _result(unpack.decompress(body), b"".join(spans or []), with_text)
+            for doc, packed, size, result, spans in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if result is None:
+                    text = unpack.decompress(packed)
+                    size, result = len(text), _result(text, b"".join(spans or []), with_text)
                 removed, n = (int.from_bytes(result[i : i + 8], "little") for i in (0, 8))
                 out.append((None if doc == FIRST else doc, size, removed, n, result[16:48].hex(), result[48:] if with_text else None))
             columns = list(zip(*out, strict=True)) or [[]] * 6
@@ -400,19 +414,20 @@ def _finish(with_text: bool):
 
 def remove_repeats(documents: DataFrame, with_text: bool = False) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, and `kept`: with with_text the remaining bytes, else null."""
-    batch_rows(documents.sparkSession, 10000)
+    batch_rows(documents.sparkSession, 1000)
     n = partitions(documents.sparkSession)
     texts = documents.select("doc_id", "text")
     order = ["route", "content", "doc", "uid", "at"]
     asks = texts.mapInArrow(_ask, ASKS).repartition(n, "route").sortWithinPartitions(*order)
     found = asks.mapInArrow(_answer, FOUND).groupBy("doc", "uid").agg(F.collect_list("at").alias("found"))
-    packed = texts.mapInArrow(_pack, "doc long, uid long, packed binary").join(found, ["doc", "uid"], "left")
-    moved = packed.select("doc", "uid", "packed", "found").mapInArrow(_cut(with_text), MOVED)
+    # Both joins use one shuffle of the packed texts.
+    packed = texts.mapInArrow(_pack, "doc long, uid long, packed binary")
+    asked = packed.join(found, ["doc", "uid"], "left").select("doc", "uid", "packed", "found")
+    moved = asked.mapInArrow(_cut(with_text), MOVED)
     met = moved.repartition(n, "route").sortWithinPartitions("route", "kind").mapInArrow(_meet, MOVED)
     per = met.groupBy("doc", "uid").agg(
-        F.first(F.when(F.col("kind") < 2, F.struct("at", "body", (F.col("kind") == 0).alias("done"))), ignorenulls=True).alias("text"),
-        F.count_if(F.col("kind") < 2).alias("rows"),
+        F.first(F.when(F.col("kind") == 0, F.struct("at", "body")), ignorenulls=True).alias("done"),
         F.collect_list(F.when(F.col("kind") == 2, F.col("body"))).alias("spans"),
     )
-    each = per.withColumn("row", F.explode(F.sequence(F.lit(1), F.col("rows"))))
-    return each.select("doc", "text.at", "text.body", "text.done", "spans").mapInArrow(_finish(with_text), KEPT)
+    each = packed.join(per, ["doc", "uid"], "left")
+    return each.select("doc", "packed", "done.at", "done.body", "spans").mapInArrow(_finish(with_text), KEPT)
