@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import stage
+from .common import partitions, stage
 
 KEY_TEXT = "mirrorgraph-demo-key"  # the default of a parameter: a corpus is released under a key of its own
 ATTEMPTS = 20
@@ -120,9 +120,9 @@ def _luhn(digits: Column) -> Column:
     return F.aggregate(values, F.lit(0), lambda s, v: s + F.when(v > 9, v - 9).otherwise(v))
 
 
-def _classes(norm: Column, digest: Column) -> Column:
+def _classes(norm: Column) -> Column:
     """norm with each digit and small letter replaced by another of its class."""
-    digits, letters = F.translate(digest, "abcdef", "012345"), F.translate(digest, "0123456789", "ghijkmnpqr")
+    digits, letters = F.col("__digits"), F.col("__letters")
     at = lambda s, i: F.substring(s, (i % 128 + 1).cast("int"), F.lit(1))
     new = F.transform(
         F.split(norm, ""),
@@ -131,19 +131,26 @@ def _classes(norm: Column, digest: Column) -> Column:
     return F.array_join(new, "")
 
 
-def _surrogate(key: str) -> Column:
-    """The surrogate of columns kind, norm at the attempt in column attempt."""
-    kind, norm = F.col("kind"), F.col("norm")
-    d = _digest(key, kind, norm, F.col("attempt").cast("string"))
+def _with_surrogate(units: DataFrame, key: str) -> DataFrame:
+    """units (kind, norm, attempt) with the surrogate of each at its attempt. Digests are columns of their own, made
+    once a row, and rows are dealt evenly: there may be few bytes of them and much work."""
+    digest = _digest(key, F.col("kind"), F.col("norm"), F.col("attempt").cast("string"))
+    dealt = units.repartition(partitions(units.sparkSession), "kind", "norm").withColumn("__digest", digest)
+    strings = dealt.withColumns({"__digits": F.translate("__digest", "abcdef", "012345"), "__letters": F.translate("__digest", "0123456789", "ghijkmnpqr")})
+    return strings.withColumn("surrogate", _surrogate()).drop("__digest", "__digits", "__letters")
+
+
+def _surrogate() -> Column:
+    kind, norm, d = F.col("kind"), F.col("norm"), F.col("__digest")
     n = _number(d, 1)
     octets = F.concat_ws(".", *((F.pmod(_number(d, 13 + 12 * i), F.lit(254)) + 1).cast("string") for i in range(4)))
-    digits = _classes(norm, d)
+    digits = _classes(norm)
     nonzero = F.when(~norm.startswith("0") & digits.startswith("0"), F.concat(F.lit("7"), F.substring(digits, 2, 40))).otherwise(digits)
     body = F.substring(nonzero, F.lit(1), F.length(nonzero) - 1)
     check = F.pmod(-_luhn(F.concat(body, F.lit("0"))), F.lit(10)).cast("string")
     number = F.when(_luhn(norm) % 10 == 0, F.concat(body, check)).otherwise(nonzero)
     # A mail address keeps the form of its name; its domain becomes one that no one can own.
-    mail = F.concat(_classes(F.regexp_extract(norm, "^[^@]+", 0), d), F.lit("@"), F.concat(F.lit("m"), F.substring(d, 70, 6)), F.lit(".example"))
+    mail = F.concat(_classes(F.regexp_extract(norm, "^[^@]+", 0)), F.lit("@"), F.concat(F.lit("m"), F.substring(d, 70, 6)), F.lit(".example"))
     out = F.when(kind == "address", octets).when(kind == "number", number).when(kind == "phone", nonzero).when(kind == "mail", mail)
     for (gender, script), names in GIVEN.items():
         more = F.when(F.col("attempt") > 0, F.lower(_pick(STEMS[script], _number(d, 25)))).otherwise(F.lit(""))
@@ -157,7 +164,7 @@ def _surrogate(key: str) -> Column:
 def surrogate_map(units: DataFrame, key: str = KEY_TEXT, attempts: int = ATTEMPTS) -> DataFrame:
     """kind, norm, surrogate for the distinct units; no two of a kind share one, and none is an original of its kind."""
     originals = stage(units.select("kind", "norm").distinct().withColumn("attempt", F.lit(0)), "units")
-    now = stage(originals.withColumn("surrogate", _surrogate(key)), "surrogates")
+    now = stage(_with_surrogate(originals, key), "surrogates")
     taken = originals.select("kind", F.col("norm").alias("low"), F.lit(True).alias("original"))
     for attempt in range(1, attempts + 1):
         lowered = now.withColumn("low", F.lower("surrogate"))
@@ -167,7 +174,7 @@ def surrogate_map(units: DataFrame, key: str = KEY_TEXT, attempts: int = ATTEMPT
         marked = stage(marked.withColumn("bad", (F.col("place") > 1) | F.coalesce("original", F.lit(False))), "marked")
         if marked.where("bad").isEmpty():
             return now.select("kind", "norm", "surrogate")
-        again = marked.where("bad").select("kind", "norm", F.lit(attempt).alias("attempt")).withColumn("surrogate", _surrogate(key))
+        again = _with_surrogate(marked.where("bad").select("kind", "norm", F.lit(attempt).alias("attempt")), key)
         now = stage(marked.where("not bad").select("kind", "norm", "attempt", "surrogate").unionByName(again), "surrogates")
     # What still collides (a list too short for its corpus) gets its rank as a distinct ending.
     order = Window.partitionBy("kind", F.lower("surrogate")).orderBy("attempt", "norm")
