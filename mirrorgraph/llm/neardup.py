@@ -6,11 +6,13 @@ permutation sketch of `BINS` bins; an empty bin borrows from the filled bin that
 order, which is what probing bins at random until one is filled amounts to. Bands of `ROWS` bins make buckets. In
 each bucket one class is the centre and the others are compared with it, on their full sets. The centre is the class
 that meets most others in its buckets, which in a group of edited copies is their original. In buckets that still hold
-several components after that, the classes outside the main one are centres in turn, four times as many each round,
+several components after that, the classes outside the main one are centres in turn, 1023 of a bucket at first, 1024 times as many each round,
 compared only with classes of other components, until all have been; a pair is taken up in the first bucket it shares.
 What two sets have in common, no more than the shingles of either that any other class of such buckets has as well,
-must be 3/7 of their sizes' sum; so texts that merely share a passage, and edited copies too far from their original,
-are compared with no one, and pairs do not grow with the square of a group. That test is exact.
+must be 3/7 of their sizes' sum; nor have they more in common than either has but for what falls on bits that are not
+set in a bitmap of the other. So texts that merely share a passage, and edited copies too far from their original,
+are compared with no one, and pairs do not grow with the square of a group. These tests are exact: no pair that is
+similar enough fails them.
 
 At a similarity of 0.75 a pair shares no bucket with probability (1 - 0.75**4)**32, 5 in a million.
 
@@ -26,7 +28,7 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 import zstandard
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import WordHashes, batch_rows, batches_of, lean, mix, stage, unstage
@@ -34,6 +36,8 @@ from .common import WordHashes, batch_rows, batches_of, lean, mix, stage, unstag
 WIDTH = 5
 BINS, ROWS = 128, 4
 PERCENT = 75
+BITS, FOLD = 4096, 1024
+SETS = "digest binary, items array<long>, n int, bits array<long>, fold array<long>"
 ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], dtype=np.uint64)
 #: Row i: the order in which bin i looks for a filled bin.
 PROBES = np.argsort(np.argsort(np.random.default_rng(20240611).random((BINS, BINS)), axis=1), axis=1)
@@ -100,26 +104,44 @@ def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     hashes, unpack = WordHashes(), zstandard.ZstdDecompressor()
     for batch in lean(batches):
         for part in batches_of(batch, "packed", 2 << 20):
-            kept, sets = [], []
+            out: list[list] = [[], [], [], [], []]
             for digest, x in zip(part.column(0).to_pylist(), part.column(1), strict=True):
                 s = shingles(unpack.decompress(x.as_py()), hashes)
-                if xxhash.xxh3_128_digest(s.tobytes()) == digest:  # another text under the same doc_id
-                    kept.append(digest)
-                    sets.append(s.view(np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(kept, pa.binary()), pa.array(sets, pa.list_(pa.int64()))], names=["digest", "items"])
+                if xxhash.xxh3_128_digest(s.tobytes()) == digest:  # else another text under the same doc_id
+                    flags = np.zeros(BITS, np.uint8)
+                    flags[(s >> np.uint64(40)).astype(np.int64) % BITS] = 1
+                    fold = flags.reshape(-1, FOLD).max(axis=0)
+                    row = (digest, s.view(np.int64), len(s), np.packbits(flags).view(np.int64), np.packbits(fold).view(np.int64))
+                    for column, v in zip(out, row, strict=True):
+                        column.append(v)
+            long = pa.list_(pa.int64())
+            kinds = (pa.binary(), long, pa.int32(), long, long)
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=["digest", "items", "n", "bits", "fold"])
 
 
 def sketches(documents: DataFrame) -> DataFrame:
     return documents.select("doc_id", "text").mapInArrow(_sketch, SKETCH)
 
 
+def possible(bits_a: str, n_a: str, bits_b: str, n_b: str) -> Column:
+    """Whether two sets may be similar enough: what one has on bits that the other lacks, they have not in common."""
+
+    def most(x: str, y: str, n: str) -> Column:
+        alone = F.zip_with(x, y, lambda p, q: F.bit_count(p.bitwiseAND(F.bitwise_not(q))))
+        return F.col(n) - F.aggregate(alone, F.lit(0), lambda s, c: s + c)
+
+    return 7 * F.least(most(bits_a, bits_b, n_a), most(bits_b, bits_a, n_b)) >= 3 * (F.col(n_a) + F.col(n_b))
+
+
 def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """Pairs (a, b) of classes whose full sets are similar enough."""
+    """Pairs (a, b) of classes whose full sets are similar enough; bitmaps first, so that few sets travel."""
+    bits = lambda x: sets.select(F.col("digest").alias(x), F.col("bits").alias(f"bits_{x}"), F.col("n").alias(f"n_{x}"))
+    likely = pairs.select("a", "b").join(bits("b"), "b").join(bits("a"), "a").where(possible("bits_a", "n_a", "bits_b", "n_b")).select("a", "b")
     left = sets.select(F.col("digest").alias("a"), F.col("items").alias("items_a"))
     right = sets.select(F.col("digest").alias("b"), F.col("items").alias("items_b"))
     both = F.size(F.array_intersect("items_a", "items_b")).cast("long")
     union = F.size("items_a") + F.size("items_b") - both
-    return pairs.join(right, "b").join(left, "a").where(100 * both >= PERCENT * union).select("a", "b")
+    return likely.join(right, "b").join(left, "a").where(100 * both >= PERCENT * union).select("a", "b")
 
 
 def components(edges: DataFrame, tag: str = "components") -> DataFrame:
@@ -133,7 +155,7 @@ def components(edges: DataFrame, tag: str = "components") -> DataFrame:
     while True:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
         large = stage(large, tag)
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         met = large.join(least, "u")
@@ -174,22 +196,22 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
     )
     needed = classes.join(crossed.select("digest"), "digest", "left_semi").select("digest", F.col("first_id").alias("doc_id"))
     texts = documents.select("doc_id", "text").mapInArrow(_pack, "doc_id long, packed binary").join(needed, "doc_id").select("digest", "packed")
-    sets = stage(texts.mapInArrow(_sets, "digest binary, items array<long>").dropDuplicates(["digest"]), "sets")
+    sets = stage(texts.mapInArrow(_sets, SETS).dropDuplicates(["digest"]), "sets")
     tried = stage(pairs, "pairs")
     links = stage(verified(tried, sets), "links")
     labels, lo, ranked = stage(components(links), "labels"), 1, None
     while True:
         if ranked is None:
             ranked = stage(_torn(members, crossed, labels, sets), "ranked")
-        most, hi = ranked.agg(F.max("rank")).first()[0] or 0, 4 * lo - 1
+        most, hi = ranked.agg(F.max("rank")).first()[0] or 0, 1024 * lo - 1
         if most == 0:
             return labels
-        centres = ranked.where(F.col("rank").between(lo, hi)).select("bucket", *(F.col(c).alias(f"{c}_a") for c in ("digest", "n", "shared", "root", "rank", "earlier")))
+        centres = ranked.where(F.col("rank").between(lo, hi)).select("bucket", *(F.col(c).alias(f"{c}_a") for c in ("digest", "n", "shared", "root", "rank", "earlier", "fold")))
         once = (F.col("rank") == 0) | (F.col("rank") > F.col("rank_a"))
         enough = 7 * F.least("shared", "shared_a") >= 3 * (F.col("n") + F.col("n_a"))
         fresh = (
             ranked.join(centres, "bucket")
-            .where(once & (F.col("root") != F.col("root_a")) & enough & _compatible("n", "n_a") & ~F.arrays_overlap("earlier", "earlier_a"))
+            .where(once & (F.col("root") != F.col("root_a")) & enough & _compatible("n", "n_a") & possible("fold", "n", "fold_a", "n_a") & ~F.arrays_overlap("earlier", "earlier_a"))
             .select(F.greatest("digest_a", "digest").alias("a"), F.least("digest_a", "digest").alias("b"))
             .join(tried, ["a", "b"], "left_anti")
         )
@@ -197,42 +219,43 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
         found = stage(verified(fresh, sets), "links")
         tried = tried.unionByName(fresh)
         if not found.isEmpty():
-            links = links.unionByName(found)
-            labels, ranked = stage(components(links), "labels"), None
+            known = labels.select(F.col("node").alias("a"), F.col("root").alias("b"))
+            labels, ranked = stage(components(known.unionByName(found)), "labels"), None
         if most <= hi:
             return labels
         lo = hi + 1
 
 
 def _apart(members: DataFrame) -> DataFrame:
-    """Those in buckets that hold more than one root."""
-    torn = members.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo <> hi")
-    return members.join(torn.select("bucket"), "bucket", "left_semi")
+    """Those in buckets that hold more than one root, with the least size in the bucket."""
+    torn = members.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min("n").alias("low_n")).where("lo <> hi")
+    return members.join(torn.select("bucket", "low_n"), "bucket")
 
 
 def _torn(members: DataFrame, weights: DataFrame, labels: DataFrame, sets: DataFrame) -> DataFrame:
-    """bucket, earlier, digest, n, shared, root, rank: the classes in buckets that hold several components. rank: 0 in
+    """bucket, earlier, digest, n, shared, root, fold, rank: the classes in buckets that hold several components. rank: 0 in
     the bucket's main component, else the turn as a centre; shared: shingles that another such class has as well;
     earlier: the class's buckets of lower key, so that a pair is taken up once."""
     rooted = members.join(labels.withColumnRenamed("node", "digest"), "digest", "left").select(
         "bucket", "digest", "n", F.coalesce("root", "digest").alias("root")
     )
-    own = _apart(rooted).groupBy("digest", "n", "root").agg(F.sort_array(F.collect_list("bucket")).alias("own"))
+    own = _apart(rooted).groupBy("digest", "n", "root").agg(F.sort_array(F.collect_list("bucket")).alias("own"), F.min("low_n").alias("low_n"))
     own = stage(own.join(weights.select("digest", "weight"), "digest"), "torn")
     items = sets.join(own.select("digest"), "digest", "left_semi").select(F.xxhash64("digest").alias("h"), F.explode("items").alias("item"))
     alone = items.groupBy("item").agg(F.count(F.lit(1)).alias("c"), F.max("h").alias("h")).where("c = 1").groupBy("h").agg(F.count(F.lit(1)).alias("alone"))
-    known = own.withColumn("h", F.xxhash64("digest")).join(alone, "h", "left").drop("h")
+    known = own.withColumn("h", F.xxhash64("digest")).join(alone, "h", "left").drop("h").join(sets.select("digest", "fold"), "digest")
     known = known.withColumn("shared", F.col("n") - F.coalesce("alone", F.lit(0)))
-    known = known.where(100 * F.col("shared") >= PERCENT * F.col("n"))  # else no set can be similar enough
-    each = known.select("digest", "n", "shared", "root", "weight", "own", F.posexplode("own").alias("at", "bucket"))
-    pairs = _apart(stage(each.select("bucket", "digest", "n", "shared", "root", "weight", F.slice("own", F.lit(1), F.col("at")).alias("earlier")), "torn"))
+    # Else no set of its buckets can be similar enough: not the smallest there, nor one of 3/4 of its size.
+    known = known.where((7 * F.col("shared") >= 3 * (F.col("n") + F.col("low_n"))) & (100 * F.col("shared") >= PERCENT * F.col("n")))
+    each = known.select("digest", "n", "shared", "root", "weight", "own", "fold", F.posexplode("own").alias("at", "bucket"))
+    pairs = _apart(stage(each.select("bucket", "digest", "n", "shared", "root", "weight", "fold", F.slice("own", F.lit(1), F.col("at")).alias("earlier")), "torn")).drop("low_n")
     sizes = labels.groupBy("root").agg(F.count(F.lit(1)).alias("size"))
     sized = pairs.join(sizes, "root", "left").withColumn("size", F.coalesce("size", F.lit(1)))
     main = sized.groupBy("bucket").agg(F.max(F.struct("size", "root")).alias("m")).select("bucket", F.col("m.root").alias("main"))
     placed = sized.join(main, "bucket").withColumn("apart", F.col("root") != F.col("main"))
     by_rank = Window.partitionBy("bucket").orderBy(F.desc("apart"), F.desc("weight"), "digest")
     rank = F.when(F.col("apart"), F.row_number().over(by_rank)).otherwise(0)
-    return placed.withColumn("rank", rank).select("bucket", "earlier", "digest", "n", "shared", "root", "rank")
+    return placed.withColumn("rank", rank).select("bucket", "earlier", "digest", "n", "shared", "root", "fold", "rank")
 
 
 def near_duplicates(documents: DataFrame) -> DataFrame:
