@@ -390,6 +390,12 @@ def _(s, d):
     return frequent(s, d)[1].cost
 
 
+@query("synth_global_search_checks", none_of("edge between copies", "edge outside the mapping", "incomplete slot group", "vertex in several cells", "incomplete row"))
+def _(s, d):
+    _, p = frequent(s, d, 5, "cosupply", search="global", policy="rotate")
+    return verify.k_isomorphic(p.vm, igraph.materialise(p.template, p.vm), 3)
+
+
 @query("synth_frequency_mapping")
 def _(s, d):
     return frequent(s, d, name="cosupply")[1].vm
@@ -757,6 +763,59 @@ def _(s, d):
     return out.select(F.col("day").cast("timestamp_ntz").alias("day"), "event_type", "n")
 
 
+@query("stream_release_publish", O.STREAM_RELEASES)
+def _(s, d):
+    from .streaming import releases as st
+    from .model import shared_dir
+    import uuid
+
+    rows = []
+    st.publish_releases(
+        s, d, f"{shared_dir(s)}/releases-{uuid.uuid4().hex}", lambda r, g: rows.append((r, g.vertices.count(), g.edges.count())), names="events.parquet"
+    )
+    return s.createDataFrame(rows, "release int, n_v long, n_e long")
+
+
+@query("stream_late_rows_dropped", "select * from (values (timestamp '2024-01-10', 'a', 4::bigint)) t(day, event_type, n)")
+def _(s, d):
+    from .streaming import releases as st
+    from .model import shared_dir
+    import time
+    import uuid
+
+    path = f"{shared_dir(s)}/late-{uuid.uuid4().hex}"
+    for days in (("10", "10"), ("10",), ("01", "10"), ("20",)):  # a row comes nine days late, two files after the watermark moved
+        rows = [(1, 1, f"2024-01-{x} 01:00:00", "a", 0.0, "{}") for x in days]
+        made = s.createDataFrame(rows, "event_id long, user_id long, ts string, event_type string, value double, props string")
+        made.withColumn("ts", F.col("ts").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(path)
+        time.sleep(1.1)  # files are taken in order of their times
+    name = f"late_{uuid.uuid4().hex}"
+    out = st.run(st.daily_counts(st.events(s, path, files_per_trigger=1)), name, f"{shared_dir(s)}/{name}", "append")
+    return out.select(F.col("day").cast("timestamp_ntz").alias("day"), "event_type", "n")
+
+
+@query("stream_retained_ids", O.CHURN + " select vid, min(release) as first_release, count(*) as n_releases from ids group by vid")
+def _(s, d):
+    from .streaming import releases as st
+    from .model import shared_dir
+    import uuid
+
+    path = f"{shared_dir(s)}/ids-{uuid.uuid4().hex}"
+    release.churn(customers(s, d)).write.parquet(path)
+    stream = s.readStream.schema("release int, vid long").parquet(path)
+    seen = f"{shared_dir(s)}/seen-{uuid.uuid4().hex}"
+    query_ = (
+        st.retained_ids(stream)
+        .writeStream.foreachBatch(lambda b, i: b.write.mode("append").parquet(seen))
+        .outputMode("update")
+        .option("checkpointLocation", f"{seen}-state")
+        .trigger(availableNow=True)
+        .start()
+    )
+    query_.awaitTermination()
+    return s.read.schema("vid long, first_release int, n_releases long").parquet(seen)
+
+
 @query("exact_optimum_tiny", "select * from (values (2, 0::bigint, 0::bigint)) t(k, gap, edit_distance)")
 def _(s, d):
     gap, ed = exact.best(6, [(0, 1), (1, 2), (3, 4), (4, 5)], 2)

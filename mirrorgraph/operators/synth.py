@@ -8,7 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..model import VM, Graph, pad, stage
-from . import patterns
+from . import patterns, shapes
 from .complete import complete
 from .disjoint import greedy, rounds
 from .mapping import single_vertex
@@ -62,6 +62,7 @@ def frequency(
     cap_per_root: int | None = None,
     memo: bool = True,
     complete_rest: bool = True,
+    search: str = "within",
 ) -> tuple[DataFrame, dict]:
     """The frequency synthesis: the mapping, and counters of the work.
 
@@ -99,7 +100,7 @@ def frequency(
             occ = occ.unionByName(pieces.join(occ.select("occ_id"), "occ_id", "left_anti"))
         occ = stage(occ, "occ")
     if complete_rest and not occ.isEmpty():
-        cells, row = _complete(live, occ, g, k, row, memo, counters)
+        cells, row = _complete(live, occ, g, k, row, memo, counters, search)
         if cells is not None:
             parts.append(stage(cells, "vm"))
             live = patterns.residual(live, parts[-1].select("vid"))
@@ -156,7 +157,7 @@ def _larger(own: DataFrame, order: list[Column]) -> DataFrame:
     return a if a.count() >= b.count() else b
 
 
-def _complete(live: Graph, occ: DataFrame, g: Graph, k: int, row: int, memo: bool, counters: dict) -> tuple[DataFrame | None, int]:
+def _complete(live: Graph, occ: DataFrame, g: Graph, k: int, row: int, memo: bool, counters: dict, search: str = "within") -> tuple[DataFrame | None, int]:
     """Completion of the deficient classes; see complete.py for what comes to the driver."""
     known: dict[str, list[tuple[int, ...]]] = {}
     stats: dict[str, tuple[int, int]] = {}
@@ -167,16 +168,29 @@ def _complete(live: Graph, occ: DataFrame, g: Graph, k: int, row: int, memo: boo
         most = max(r["max_deg"] for r in few)
         stats[code] = (most, sum(r["max_deg"] == most for r in few))
     need = sum(k * len(o[0]) for o in known.values() if o) + k
-    held = sorted({v for os in known.values() for o in os for v in o})
+    found = _everywhere(live, known, k) if search == "global" else None
+    held = sorted({v for os in [*known.values(), *(found or {}).values()] for o in os for v in o})
     spark = g.spark
     degrees = g.degrees()
     inside = degrees.join(spark.createDataFrame([(v,) for v in held], "vid long"), "vid")
     outside = degrees.join(live.vertices, "vid", "left_semi").orderBy(F.col("degree").desc(), "vid").limit(need)
     degree = {r["vid"]: r["degree"] for r in inside.unionByName(outside).collect()}
     pool = sorted(set(degree))
-    rows, work = complete(known, stats, pool, degree, k, memo)
+    rows, work = complete(known, stats, pool, degree, k, memo, found)
     counters |= {"completed": work.completed, "fillers": work.fillers, "tests": work.tests, "memo_hits": work.memo_hits}
     if not rows:
         return None, row
     cells = [(row + r, c, v, False, origin) for r, line in enumerate(rows) for c, (v, origin) in enumerate(line)]
     return spark.createDataFrame(cells, VM), row + len(rows)
+
+
+def _everywhere(live: Graph, known: dict, k: int) -> dict[str, list[tuple[int, ...]]]:
+    """The naive search: of every subpattern of the deficient classes up to k disjoint occurrences in the live graph."""
+    wanted = {c for code in known for c, _ in shapes.shrink(code)} - {"1:"}
+    out: dict[str, list[tuple[int, ...]]] = {}
+    for size in sorted({len(shapes.template(c)[1]) for c in wanted}):
+        occ = stage(patterns.occurrences(live, size, covered=False), "search")
+        for code in sorted(c for c in wanted if len(shapes.template(c)[1]) == size):
+            own = rounds(occ.where(F.col("code") == code), [-F.col("max_deg"), -F.col("n_max_deg")])
+            out[code] = [tuple(r["vids"]) for r in own.orderBy("occ_id").limit(k).collect()]
+    return out

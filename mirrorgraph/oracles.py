@@ -36,6 +36,12 @@ COEVENT_RELEASES = f"""with ce as (select distinct a.release, a.user_id as src,
   on a.release = b.release and a.event_type = b.event_type and a.m = b.m and a.user_id < b.user_id)"""
 COEVENT_PAIRS = """with mi as (select distinct event_type, date_trunc('minute', ts) as m, user_id from events),
   cp as (select a.user_id as src, b.user_id as dst from mi a join mi b on a.event_type = b.event_type and a.m = b.m and a.user_id < b.user_id)"""
+STREAM_RELEASES = """with ev as (select datediff('day', date '2024-01-01', ts::date) // 3 as r, event_type, date_trunc('minute', ts) as m, user_id from events),
+  closed as (select distinct r from ev where date '2024-01-01' + ((r + 1) * 3)::int <= (select max(ts) from events)),
+  d as (select distinct * from ev where r in (from closed)),
+  p as (select distinct a.r, a.user_id as src, b.user_id as dst from d a join d b on a.r = b.r and a.event_type = b.event_type and a.m = b.m and a.user_id < b.user_id),
+  n_e as (select r, count(*) as n from p group by 1)
+  select r::int as release, count(distinct user_id) as n_v, coalesce(any_value(n), 0) as n_e from d left join n_e using (r) group by r"""
 KCORE2 = (
     graph("copurchase", True)
     + """, s0 as (select src as a, dst as b from e union select dst, src from e),

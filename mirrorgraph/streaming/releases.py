@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from datetime import date
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import Graph, canonical_edges
 
+FIRST_DAY = date(2024, 1, 1).toordinal()
 EVENTS = "event_id long, user_id long, ts timestamp_ntz, event_type string, value double, props string"
 
 
@@ -25,6 +27,24 @@ def daily_counts(stream: DataFrame, late: str = "1 day") -> DataFrame:
     return counted.select(F.col("window.start").alias("day"), "event_type", "n")
 
 
+def retained_ids(stream: DataFrame) -> DataFrame:
+    """(vid, first_release, n_releases) by a state of one record per id: the baseline that forgets no id, as a stream of
+    (release, vid). Compound ids need no such state."""
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+    def keep(key, parts, state: GroupState):
+        first, seen = state.get if state.exists else (None, 0)
+        for part in parts:
+            low = int(part["release"].min())
+            first, seen = (low if first is None else min(first, low)), seen + len(part)
+        state.update((first, seen))
+        yield pd.DataFrame({"vid": [key[0]], "first_release": [first], "n_releases": [seen]})
+
+    out = "vid long, first_release int, n_releases long"
+    return stream.groupBy("vid").applyInPandasWithState(keep, out, "first int, seen long", "update", GroupStateTimeout.NoTimeout)
+
+
 def run(df: DataFrame, name: str, checkpoint: str, mode: str = "complete") -> DataFrame:
     """Runs a stream over what there is, into a table in memory, and returns that."""
     query = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
@@ -38,7 +58,7 @@ def publish_releases(
     """Publishes the graph of each closed window of so many days: users with one kind of event in one minute. publish
     is called with the number of the release and its graph, once per window, as the watermark passes it."""
     stream = events(spark, path, names)
-    pairs = stream.withWatermark("at", "0 seconds").groupBy(F.window("at", f"{days} days"), "event_type", F.date_trunc("minute", "at").alias("minute"))
+    pairs = stream.withWatermark("at", "0 seconds").groupBy(F.window("at", f"{days} days", startTime=f"{(FIRST_DAY - date(1970, 1, 1).toordinal()) % days} days"), "event_type", F.date_trunc("minute", "at").alias("minute"))
     minutes = pairs.agg(F.collect_set("user_id").alias("users"))
 
     def each(batch: DataFrame, number: int) -> None:
@@ -48,7 +68,7 @@ def publish_releases(
             a = own.select(F.explode("users").alias("src"), "users")
             met = a.select("src", F.explode("users").alias("dst")).where("src < dst")
             vertices = own.select(F.explode("users").alias("vid")).distinct()
-            release = (r["start"].toordinal() - 738886) // days  # days since 2024-01-01
+            release = (r["start"].toordinal() - FIRST_DAY) // days
             publish(release, Graph(vertices, canonical_edges(met)))
 
     query = minutes.writeStream.foreachBatch(each).outputMode("append").option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
