@@ -393,7 +393,7 @@ def _(s, d):
 @query("synth_global_search_checks", none_of("edge between copies", "edge outside the mapping", "incomplete slot group", "vertex in several cells", "incomplete row"))
 def _(s, d):
     _, p = frequent(s, d, 5, "cosupply", search="global", policy="rotate")
-    return verify.k_isomorphic(p.vm, igraph.materialise(p.template, p.vm), 3)
+    return verify.k_isomorphic(p.vm, igraph.materialise(p.template, p.vm), 5)
 
 
 @query("synth_frequency_mapping")
@@ -480,7 +480,7 @@ for _p in PROBES:
     query(f"candidates_{_p}", O.graph("copurchase") + O.ADJ + O.DEG + f" {O.CANDIDATES[_p]}")(lambda s, d, p=_p: attack.candidates(build.copurchase(s, d).edges, PROBES[p]))
 
 
-@query("reidentify_before_after", O.cut("copurchase", K, more=O.ADJ + O.DEG + O.PUBADJ) + O.REIDENTIFY)
+@query("reidentify_before_after", O.cut("copurchase", K, more=O.ADJ + O.PUBADJ) + O.REIDENTIFY)
 def _(s, d):
     g, *_, pub, _ = published(s, d)
     some = {p: PROBES[p] for p in ("edge", "wedge", "star3")}
