@@ -14,6 +14,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 M1 = np.uint64(0xBF58476D1CE4E5B9)
 M2 = np.uint64(0x94D049BB133111EB)
@@ -60,6 +61,15 @@ def unstage(*dfs: DataFrame) -> None:
             jpath.getFileSystem(spark._jsc.hadoopConfiguration()).delete(jpath, True)
 
 
+BROADCAST_ROWS = 1_000_000
+
+
+def join_keys(df: DataFrame, keys: DataFrame, on, how: str) -> DataFrame:
+    """df joined with a staged table of keys, which is counted first: up to BROADCAST_ROWS short rows go to every
+    executor and df stays where it is; more are joined by a shuffle."""
+    return df.join(F.broadcast(keys) if keys.count() <= BROADCAST_ROWS else keys, on, how)
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

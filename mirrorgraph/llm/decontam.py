@@ -22,7 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import M1, M2, batch_rows, batches_of, lean, stage, windows
+from .common import M1, M2, batch_rows, batches_of, join_keys, lean, stage, windows
 
 Q = 12
 EDITS_PERCENT = 5
@@ -194,6 +194,6 @@ def matches(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
 def drop_contaminated(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The documents that hold no item, with all their columns."""
     tainted = stage(matches(documents, benchmark).select("doc_id").distinct(), "tainted")
-    return documents.join(tainted, "doc_id", "left_anti").select(*documents.columns)
+    return join_keys(documents, tainted, "doc_id", "left_anti").select(*documents.columns)
 
 

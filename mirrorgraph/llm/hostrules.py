@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import batch_rows, lean, stage
+from .common import batch_rows, join_keys, lean, stage
 
 SYMBOLS = "#*$%&|<>"
 MIN_WORDS = 50
@@ -127,13 +127,10 @@ def host_rules(documents: DataFrame) -> DataFrame:
 def filter_documents(documents: DataFrame) -> DataFrame:
     """The documents that the rules keep, with all their columns."""
     judged = with_base_verdict(document_stats(documents.select("text", "source"), ["source"]))
-    bad = host_verdicts(judged).where("host_failed").select(F.col("host").alias(HOST))
-    flagged = documents.mapInArrow(_flag(documents.columns.index("text")), T.StructType([*documents.schema.fields, T.StructField(FAILED, T.BooleanType())]))
-    return (
-        flagged.where(~F.col(FAILED))
-        .drop(FAILED)
-        .join(bad, F.col("source").eqNullSafe(F.col(HOST)), "left_anti")
-    )
+    bad = stage(host_verdicts(judged).where("host_failed").select(F.col("host").alias(HOST)), "bad-hosts")
+    schema = T.StructType([*documents.schema.fields, T.StructField(FAILED, T.BooleanType())])
+    flagged = documents.mapInArrow(_flag(documents.columns.index("text")), schema)
+    return join_keys(flagged.where(~F.col(FAILED)).drop(FAILED), bad, F.col("source").eqNullSafe(F.col(HOST)), "left_anti")
 
 
 def _flag(at: int):

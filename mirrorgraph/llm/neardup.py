@@ -31,7 +31,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WordHashes, batch_rows, batches_of, lean, mix, stage, unstage
+from .common import WordHashes, batch_rows, batches_of, join_keys, lean, mix, stage, unstage
 
 WIDTH = 5
 BINS, ROWS = 128, 4
@@ -285,7 +285,7 @@ def keep_one(documents: DataFrame) -> DataFrame:
     """One document of each group, with all its columns; of repeated rows that share the kept id, one stays."""
     groups = near_duplicates(documents)
     gone = stage(groups.where("not kept").select("doc_id").distinct(), "gone")
-    rest = documents.join(gone, "doc_id", "left_anti")
+    rest = join_keys(documents, gone, "doc_id", "left_anti")
     again = stage(groups.groupBy("doc_id").count().where("count > 1").select("doc_id"), "again")
     if again.isEmpty():
         return rest
