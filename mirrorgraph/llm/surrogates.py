@@ -1,6 +1,7 @@
 """Keyed surrogates for personal data, in DataFrame functions only.
 
-One pattern finds mail addresses, IPv4 addresses, titled names, telephone numbers and long numbers. A find is made of
+One pattern finds mail addresses, IPv4 addresses, titled names, bank accounts, cards, telephone and social security
+numbers, and long numbers. A find is made of
 units (a name's words, else the find itself); equal units, whatever their case or punctuation, get one surrogate in
 the whole corpus, made from HMAC-like digests of a key: digits for digits, letters for letters, a number that passes
 the Luhn test gives one that does, and a name's words come from lists for the title's gender and the name's script.
@@ -31,9 +32,13 @@ NEITHER = r"Dr|Prof"
 MAIL = r"[A-Za-z0-9][A-Za-z0-9._%+-]*@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+"
 ADDRESS = r"(?<![0-9.])(?:[0-9]{1,3}\.){3}[0-9]{1,3}(?![0-9]|\.[0-9])"
 NAME = rf"(?<!\p{{L}})(?:{FEMALE}|{MALE}|{NEITHER})\.?\x20\p{{Lu}}\p{{L}}+(?:\x20\p{{Lu}}\p{{L}}+)?"
+CARD = r"(?<![0-9])[0-9]{4}(?:[\x20-][0-9]{4}){3}(?![0-9])"
+ACCOUNT = r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[0-9]{4}){3,6}(?:\x20?[0-9]{1,3})?(?![0-9])"
+ABROAD = r"\+[0-9]{1,3}(?:[\x20.-]?[0-9]{2,4}){2,4}(?![0-9])"
 PHONE = r"(?:\+[0-9]{1,3}[\x20.-]?)?(?:\([0-9]{2,4}\)|(?<![0-9])[0-9]{2,4})[\x20.-][0-9]{3,4}[\x20.-][0-9]{3,4}(?![0-9])"
+SOCIAL = r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"
 NUMBER = r"(?<![0-9])[0-9]{9,19}(?![0-9])"
-FOUND = "|".join((MAIL, ADDRESS, NAME, PHONE, NUMBER))
+FOUND = "|".join((MAIL, ADDRESS, NAME, ACCOUNT, CARD, PHONE, ABROAD, SOCIAL, NUMBER))
 GIVEN = {
     ("f", "latin"): "Alma Berta Clara Dora Edith Frieda Greta Hanna Ines Jutta Karla Lena Marta Nora Olga Paula",
     ("m", "latin"): "Anton Bruno Carl David Emil Felix Georg Hugo Ivo Jonas Konrad Lukas Martin Nils Oskar Paul",
@@ -88,7 +93,7 @@ def _kind(find: Column) -> Column:
         F.when(find.contains("@"), "mail")
         .when(find.rlike(rf"^(?:{FEMALE}|{MALE}|{NEITHER})\b"), "name")
         .when(find.rlike(r"^[0-9]{1,3}(?:\.[0-9]{1,3}){3}$"), "address")
-        .when(find.rlike(r"^[0-9]{9,19}$"), "number")
+        .when(find.rlike(r"^(?:[0-9]{9,19}|[0-9]{4}(?:[\x20-][0-9]{4}){3})$"), "number")
         .otherwise("phone")
     )
 

@@ -101,6 +101,13 @@ def test_surrogates_keep_type_identity_and_format(spark):
     assert len(mails) == 2 and mails[0] == mails[1]
 
 
+def test_surrogates_of_grouped_numbers(spark):
+    text = "card 4111 1111 1111 1111 or 4111111111111111 or 4111-1111-1111-1111, 123-45-6789, +49 30 1234567, DE89 3704 0044 0532 0130 00."
+    new = surrogates.replace_in_documents(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()["text"]
+    assert re.fullmatch(r"card (\d{4}) (\d{4}) (\d{4}) (\d{4}) or \1\2\3\4 or \1-\2-\3-\4, \d{3}-\d\d-\d{4}, \+\d\d \d\d \d{7}, DE\d\d( \d{4}){4} \d\d\.", new)
+    assert not re.search("1111|6789|123-|1234567|3704|0532", new)
+
+
 def test_surrogates_of_distinct_people_stay_distinct(spark):
     names = [f"Mr. {a}{b}{c}" for a in "BCDFGHKLMN" for b in ("ab", "eb", "ib", "ob", "ub") for c in "abcdefghij"]
     docs = spark.createDataFrame([(i, f"met {n} today") for i, n in enumerate(names)], "doc_id long, text string")
