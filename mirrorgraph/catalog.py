@@ -28,6 +28,12 @@ def query(name: str, sql: str | None = None):
     return add
 
 
+def copurchase(spark, sf_dir) -> Graph:
+    """The graph, written once: what follows reads its edges several times."""
+    g = build.copurchase(spark, sf_dir)
+    return Graph(stage(g.vertices, "v"), stage(g.edges, "e"))
+
+
 def single(spark, sf_dir, k=K, name="copurchase"):
     g = build.GRAPHS[name](spark, sf_dir)
     g = Graph(stage(g.vertices, "v"), stage(g.edges, "e"))
@@ -71,53 +77,53 @@ def _(s, d):
 
 @query("vertices_isolated", O.graph("copurchase") + " select vid from v where vid not in (select src from e union select dst from e)")
 def _(s, d):
-    return build.copurchase(s, d).degrees().where("degree = 0").select("vid")
+    return copurchase(s, d).degrees().where("degree = 0").select("vid")
 
 
 @query("adjacency_sizes", O.graph("copurchase") + O.DEG + " select vid, degree from deg")
 def _(s, d):
-    return build.copurchase(s, d).degrees()
+    return copurchase(s, d).degrees()
 
 
 @query("average_degree", O.graph("copurchase") + " select (select count(*) from v) as n_v, count(*) as n_e, round(2 * count(*) / (select count(*) from v), 6) as avg_degree from e")
 def _(s, d):
-    return utility.size_report(build.copurchase(s, d)).withColumn("avg_degree", F.round("avg_degree", 6))
+    return utility.size_report(copurchase(s, d)).withColumn("avg_degree", F.round("avg_degree", 6))
 
 
 @query("induced_subgraph", O.graph("copurchase") + " select src, dst from e where src % 2 = 0 and dst % 2 = 0")
 def _(s, d):
-    g = build.copurchase(s, d)
+    g = copurchase(s, d)
     return build.induced(g, g.vertices.where("vid % 2 = 0")).edges
 
 
 @query("kcore_2", O.KCORE2)
 def _(s, d):
-    return graphs.kcore(build.copurchase(s, d), 2).vertices
+    return graphs.kcore(copurchase(s, d), 2).vertices
 
 
 @query("components", O.graph("copurchase", True) + O.REACH + " select vid, min(seen) as root from reach group by 1")
 def _(s, d):
-    return graphs.components(build.copurchase(s, d))
+    return graphs.components(copurchase(s, d))
 
 
 for _d in (1, 2):
-    query(f"neighbourhood_d{_d}", O.neighbourhood(_d))(lambda s, d, n=_d: graphs.neighbourhood(build.copurchase(s, d), 7, n).edges)
+    query(f"neighbourhood_d{_d}", O.neighbourhood(_d))(lambda s, d, n=_d: graphs.neighbourhood(copurchase(s, d), 7, n).edges)
 
 
 @query("sample_uniform", O.graph("copurchase") + ", c as (select vid from v order by md5('0:' || vid), vid limit 700) select src, dst from e where src in (from c) and dst in (from c)")
 def _(s, d):
-    return build.sample(build.copurchase(s, d), 700).edges
+    return build.sample(copurchase(s, d), 700).edges
 
 
 @query("sample_snowball")
 def _(s, d):
-    g = build.copurchase(s, d)
-    return build.sample(Graph(g.vertices, stage(g.edges)), 50, "snowball").edges
+    g = copurchase(s, d)
+    return build.sample(g, 50, "snowball").edges
 
 
 @query("default_max_edges", O.graph("copurchase") + " select greatest(1, floor(2 * count(*) / (select count(*) from v) + 0.5))::int as max_edges from e")
 def _(s, d):
-    return s.createDataFrame([(patterns.default_max_edges(build.copurchase(s, d)),)], "max_edges int")
+    return s.createDataFrame([(patterns.default_max_edges(copurchase(s, d)),)], "max_edges int")
 
 
 # --- mapping, cut, published edges ------------------------------------------------------------------------------------
@@ -204,8 +210,7 @@ def _(s, d):
 
 @query("cost_pick_best", O.pick_best())
 def _(s, d):
-    g = build.copurchase(s, d)
-    g = Graph(stage(g.vertices), stage(g.edges))
+    g = copurchase(s, d)
     rows = []
     for order in ("degree", "id"):
         _, c = igraph.complete_edges(g, mapping.single_vertex(g, K, order), K)
@@ -303,39 +308,38 @@ def _(s, d):
 
 @query("occurrences_size2", O.graph("copurchase") + O.ADJ + " select a.nbr as p, a.vid as m, b.nbr as q from adj a join adj b on a.vid = b.vid and a.nbr < b.nbr")
 def _(s, d):
-    occ = patterns.occurrences(build.copurchase(s, d), 2, covered=False)
+    occ = patterns.occurrences(copurchase(s, d), 2, covered=False)
     return occ.select(F.least(F.col("vids")[1], F.col("vids")[2]).alias("p"), F.col("vids")[0].alias("m"), F.greatest(F.col("vids")[1], F.col("vids")[2]).alias("q"))
 
 
 @query("pattern_classes_size3", O.CLASSES3 + " select code, count(*) as freq from c group by 1")
 def _(s, d):
-    return patterns.edge_sets(build.copurchase(s, d).edges, 3).groupBy(patterns.degree_code().alias("code")).agg(F.count(F.lit(1)).alias("freq"))
+    return patterns.edge_sets(copurchase(s, d).edges, 3).groupBy(patterns.degree_code().alias("code")).agg(F.count(F.lit(1)).alias("freq"))
 
 
 @query("occurrences_size3", O.CLASSES3 + " select code, a, b, c from c")
 def _(s, d):
-    sets = patterns.edge_sets(build.copurchase(s, d).edges, 3)
+    sets = patterns.edge_sets(copurchase(s, d).edges, 3)
     text = lambda i: F.concat_ws("-", F.col("elist")[i]["src"], F.col("elist")[i]["dst"])
     return sets.select(patterns.degree_code().alias("code"), text(0).alias("a"), text(1).alias("b"), text(2).alias("c"))
 
 
 @query("pattern_frequency", O.FREQ)
 def _(s, d):
-    g = build.copurchase(s, d)
+    g = copurchase(s, d)
     parts = [patterns.edge_sets(g.edges, z).agg(F.lit(z).alias("size"), F.count(F.lit(1)).alias("n")) for z in (1, 2, 3)]
     return parts[0].unionByName(parts[1]).unionByName(parts[2])
 
 
 @query("pattern_degree_stats", O.graph("copurchase") + O.DEG + O.ADJ + ", o as (select greatest(x.degree, y.degree, z.degree) as m from adj a join adj b on a.vid = b.vid and a.nbr < b.nbr join deg x on x.vid = a.vid join deg y on y.vid = a.nbr join deg z on z.vid = b.nbr) select count(*) as freq, max(m) as max_deg, count(*) filter (m = (select max(m) from o)) as max_deg_count from o")
 def _(s, d):
-    occ = stage(patterns.occurrences(build.copurchase(s, d), 2, covered=False))
+    occ = stage(patterns.occurrences(copurchase(s, d), 2, covered=False))
     return patterns.statistics(occ).select("freq", "max_deg", "max_deg_count")
 
 
 @query("occurrences_cover", O.COVER)
 def _(s, d):
-    g = build.copurchase(s, d)
-    g = Graph(g.vertices, stage(g.edges))
+    g = copurchase(s, d)
     return patterns.cover(g, 4).select(F.size("elist").alias("n_e"), F.array_min(F.transform("elist", lambda e: e["src"])).alias("least"))
 
 
@@ -477,7 +481,7 @@ def _(s, d):
 # --- attacks ----------------------------------------------------------------------------------------------------------
 
 for _p in PROBES:
-    query(f"candidates_{_p}", O.graph("copurchase") + O.ADJ + O.DEG + f" {O.CANDIDATES[_p]}")(lambda s, d, p=_p: attack.candidates(build.copurchase(s, d).edges, PROBES[p]))
+    query(f"candidates_{_p}", O.graph("copurchase") + O.ADJ + O.DEG + f" {O.CANDIDATES[_p]}")(lambda s, d, p=_p: attack.candidates(copurchase(s, d).edges, PROBES[p]))
 
 
 @query("reidentify_before_after", O.cut("copurchase", K, more=O.ADJ + O.PUBADJ) + O.REIDENTIFY)
@@ -491,7 +495,7 @@ def _(s, d):
 
 @query("degree_classes", O.graph("copurchase") + O.DEG + " select degree, count(*) as n, round(1 / count(*), 6) as probability from deg group by 1")
 def _(s, d):
-    return attack.degree_classes(build.copurchase(s, d)).withColumn("probability", F.round("probability", 6))
+    return attack.degree_classes(copurchase(s, d)).withColumn("probability", F.round("probability", 6))
 
 
 for _l in (1, 2):
@@ -575,13 +579,12 @@ def rounded_shares(df: DataFrame) -> DataFrame:
 
 
 def random_of(s, d) -> Graph:
-    g = build.copurchase(s, d)
-    g = Graph(stage(g.vertices), stage(g.edges))
+    g = copurchase(s, d)
     r = baselines.random_graph(g, g.edges.count())
     return Graph(r.vertices, stage(r.edges))
 
 
-VERSIONS = {"original": lambda s, d: build.copurchase(s, d), "published": lambda s, d: published(s, d)[4], "random": random_of}
+VERSIONS = {"original": lambda s, d: copurchase(s, d), "published": lambda s, d: published(s, d)[4], "random": random_of}
 for _v in VERSIONS:
     query(f"degree_distribution_{_v}", O.version(_v, K) + O.DEGREE_DIST)(lambda s, d, v=_v: rounded_shares(utility.degree_distribution(VERSIONS[v](s, d))))
     query(f"clustering_{_v}", O.version(_v, K) + O.CLUSTERING)(lambda s, d, v=_v: rounded_shares(utility.clustering(VERSIONS[v](s, d))))
@@ -611,7 +614,7 @@ def _(s, d):
 
 @query("utility_by_k")
 def _(s, d):
-    a, out = utility.degree_distribution(build.copurchase(s, d)), None
+    a, out = utility.degree_distribution(copurchase(s, d)), None
     for k in (5, 10, 15, 20):
         part = utility.compare(a, utility.degree_distribution(published(s, d, k)[4])).withColumn("k", F.lit(k))
         out = part if out is None else out.unionByName(part)
@@ -659,12 +662,12 @@ def _(s, d):
 
 @query("topk_degree", O.graph("copurchase") + O.DEG + " select vid, degree from deg order by degree desc, vid limit 10")
 def _(s, d):
-    return build.copurchase(s, d).degrees().orderBy(F.desc("degree"), "vid").limit(10)
+    return copurchase(s, d).degrees().orderBy(F.desc("degree"), "vid").limit(10)
 
 
 @query("topk_per_segment", O.graph("copurchase") + O.DEG + " select c_mktsegment, vid, degree from deg join customer on c_custkey = vid qualify row_number() over (partition by c_mktsegment order by degree desc, vid) <= 3")
 def _(s, d):
-    own = build.copurchase(s, d).degrees().join(table(s, d, "customer"), F.col("vid") == F.col("c_custkey"))
+    own = copurchase(s, d).degrees().join(table(s, d, "customer"), F.col("vid") == F.col("c_custkey"))
     by = Window.partitionBy("c_mktsegment").orderBy(F.desc("degree"), "vid")
     return own.withColumn("r", F.row_number().over(by)).where("r <= 3").select("c_mktsegment", "vid", "degree")
 
@@ -673,7 +676,7 @@ def _(s, d):
 def _(s, d):
     part = Window.partitionBy(F.col("vid") % 10)
     by = part.orderBy("vid")
-    return build.copurchase(s, d).degrees().select(
+    return copurchase(s, d).degrees().select(
         "vid",
         F.sum("degree").over(by.rowsBetween(Window.unboundedPreceding, Window.currentRow)).alias("running"),
         F.ntile(4).over(part.orderBy(F.desc("degree"), "vid")).cast("long").alias("quarter"),
