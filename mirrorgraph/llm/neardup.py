@@ -7,7 +7,8 @@ order, which is what probing bins at random until one is filled amounts to. Band
 each bucket one class is the centre and the others are compared with it, on their full sets. The centre is the class
 that meets most others in its buckets, which in a group of edited copies is their original. In buckets that still hold
 several components after that, the classes outside the main one are centres in turn, 1023 of a bucket at first, 1024 times as many each round,
-compared only with classes of other components, until all have been; a pair is taken up in the first bucket it shares.
+compared only with classes of other components, until all have been; their turns are given once, so links found on the way
+make no class miss its own. A pair is taken up in the first bucket it shares.
 What two sets have in common, no more than the shingles of either that any other class of such buckets has as well,
 must be 3/7 of their sizes' sum; nor have they more in common than either has but for what falls on bits that are not
 set in a bitmap of the other. So texts that merely share a passage, and edited copies too far from their original,
@@ -37,6 +38,7 @@ WIDTH = 5
 BINS, ROWS = 128, 4
 PERCENT = 75
 BITS, FOLD = 4096, 1024
+CENTRES = 1024  # times as many centres of a bucket in each round
 SETS = "digest binary, items array<long>, n int, bits array<long>, fold array<long>"
 ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD], dtype=np.uint64)
 #: Row i: the order in which bin i looks for a filled bin.
@@ -199,11 +201,10 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
     sets = stage(texts.mapInArrow(_sets, SETS).dropDuplicates(["digest"]), "sets")
     tried = stage(pairs, "pairs")
     links = stage(verified(tried, sets), "links")
-    labels, lo, ranked = stage(components(links), "labels"), 1, None
+    labels, lo = stage(components(links), "labels"), 1
+    ranked = stage(_torn(members, crossed, labels, sets), "ranked")
     while True:
-        if ranked is None:
-            ranked = stage(_torn(members, crossed, labels, sets), "ranked")
-        most, hi = ranked.agg(F.max("rank")).first()[0] or 0, 1024 * lo - 1
+        most, hi = ranked.agg(F.max("rank")).first()[0] or 0, CENTRES * lo - 1
         if most == 0:
             return labels
         centres = ranked.where(F.col("rank").between(lo, hi)).select("bucket", *(F.col(c).alias(f"{c}_a") for c in ("digest", "n", "shared", "root", "rank", "earlier", "fold")))
@@ -220,9 +221,11 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
         tried = tried.unionByName(fresh)
         if not found.isEmpty():
             known = labels.select(F.col("node").alias("a"), F.col("root").alias("b"))
-            labels, ranked = stage(components(known.unionByName(found)), "labels"), None
+            labels = stage(components(known.unionByName(found)), "labels")
         if most <= hi:
             return labels
+        if not found.isEmpty():
+            ranked = stage(_still_torn(ranked, labels), "ranked")
         lo = hi + 1
 
 
@@ -258,6 +261,12 @@ def _torn(members: DataFrame, weights: DataFrame, labels: DataFrame, sets: DataF
     return placed.withColumn("rank", rank).select("bucket", "earlier", "digest", "n", "shared", "root", "fold", "rank")
 
 
+def _still_torn(ranked: DataFrame, labels: DataFrame) -> DataFrame:
+    """`ranked` with the roots of today, in the buckets that still hold several; ranks stay, so each class keeps its turn."""
+    rooted = ranked.withColumnRenamed("root", "was").join(labels.withColumnRenamed("node", "digest"), "digest", "left")
+    return _apart(rooted.withColumn("root", F.coalesce("root", "was"))).select(ranked.columns)
+
+
 def near_duplicates(documents: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id, kept; one row per row of documents."""
     batch_rows(documents.sparkSession, 1000)

@@ -193,6 +193,30 @@ def test_near_duplicates_of_repeated_rows(spark):
     assert neardup.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_every_class_of_a_torn_bucket_has_its_turn(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    monkeypatch.setattr(neardup, "CENTRES", 2)
+    rng = random.Random(5)
+    docs = []
+    for size in (2, 5, 3, 4, 2, 6):  # chains: a document is near the next one, and less so those behind
+        t = [f"w{rng.randrange(10**6)}" for _ in range(150)]
+        for _ in range(size):
+            docs.append(" ".join(t))
+            t = t[9:] + [f"w{rng.randrange(10**6)}" for _ in range(9)]
+    docs = list(enumerate(docs))
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    one = neardup.stage(neardup.sketches(df).select("digest", "n", F.col("doc_id").alias("first_id"), F.array(F.lit(1).cast("long")).alias("bands")), "one")
+    ids = {bytes(r["digest"]): r["first_id"] for r in one.collect()}
+    groups = {}
+    for r in neardup.class_links(one, df).collect():
+        groups.setdefault(bytes(r["root"]), set()).add(ids[bytes(r["node"])])
+    want = {}
+    for i, (_, c) in exact_components(docs).items():
+        want.setdefault(c, set()).add(i)
+    assert sorted(map(sorted, groups.values())) == sorted(sorted(g) for g in want.values() if len(g) > 1)
+
+
 def test_far_edits_are_compared_where_words_are_shared():
     rng = np.random.default_rng(0)
     a = np.unique(rng.integers(0, 1 << 62, 500).astype(np.uint64))
