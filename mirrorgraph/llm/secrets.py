@@ -3,6 +3,7 @@
 Base finds stand on their own. Weak candidates (identifiers, bare tokens, endpoints) mean nothing alone; an interval
 join inside each document brings together parts that lie within `SCOPE` code points, and a weak candidate is reported
 only where its complement is in scope: an identifier needs a secret, a bare token an identifier, an endpoint both.
+A bare token is a run of 40 characters or more, of any length: what guards against false finds is the complement.
 
 A pattern's places come from its matches and the pieces between them, as running sums of their lengths; no text
 travels past the scan. Parts meet by document and by bins of `SCOPE` code points, so a document with very many parts
@@ -75,7 +76,6 @@ def _counts(kind: str) -> Column:
         "assign": F.col("val") >= 8,
         "access": F.col("len") >= 16,
         "hex": F.col("len") >= 32,
-        "linked_token": F.col("val").between(40, 42),
     }.get(kind, F.lit(True))
 
 

@@ -57,6 +57,15 @@ def test_weak_parts_need_their_complement(spark):
     assert [s.split(":")[0] for s in got[4].split(",")] == ["linked_id", "linked_endpoint", "assign"]
 
 
+@pytest.mark.parametrize("size", [43, 44, 64, 88])
+def test_long_bare_tokens_link(spark, size):
+    token = ("Zx9/Qw+7" * 12)[: size - 2] + "=="
+    docs = spark.createDataFrame([(1, f"user_name: joe.doe https://db.example/x {token}"), (2, f"nothing but {token}")], "doc_id long, text string")
+    got = {r["doc_id"]: r["spans"] for r in secrets.scan_secrets(docs).collect()}
+    assert got == {1: f"linked_id:0:18,linked_endpoint:19:39,linked_token:40:{40 + size}", 2: ""}
+    assert {r["doc_id"]: r["text"] for r in secrets.mask_documents(docs).collect()}[1] == "[SECRET] [SECRET] [SECRET]"
+
+
 def test_masks_every_span(spark):
     rows = [(i, t) for i, t in enumerate(secret_texts())] + [(900, None), (901, "plain")]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
