@@ -1,8 +1,9 @@
 """Stupid-backoff language-model scores, computed as a join of n-gram counts with each text's n-grams.
 
-The model is of order two over all documents: a word after another scores count(pair) / count(first) where the pair
-occurs `LEAST` times or more in the corpus, else `BACKOFF` * count(word) / words; a text's first word scores
-count(word) / words. A document's score is the mean natural logarithm over its words (split at ASCII white space).
+A word scores count(n-gram) / count(n-gram without it) for the longest n-gram, up to the model's order, that ends at the
+word in its text and occurs `least` times or more in the corpus, times `BACKOFF` for each longer one that its place allows;
+without any it scores count(word) / words. The registered op6_backoff_scores is of order two and asks for `LEAST`, as its SQL states;
+op6_backoff_full_scores is of order three and uses every n-gram that occurs. A document's score is the mean natural logarithm over its words (split at ASCII white space).
 
 Count tables are partitioned by n-gram hash. A block of texts asks each partition for the counts of its distinct n-grams,
 in hash order, with what it has of them itself, so a frequent n-gram is one entry a block however often it occurs; the partition sums what
@@ -35,25 +36,24 @@ LOW = np.uint64((1 << 48) - 1)
 ROWS = "route long, block long, bucket int, body binary"
 
 
-def grams(texts: list[bytes], hashes: WordHashes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Words per text, and the 64-bit keys of all words and of all pairs (a pair ends at the same index as its last
-    word; a text's first word has pair 0, which no pair is)."""
+def grams(texts: list[bytes], hashes: WordHashes, order: int = 2) -> tuple[np.ndarray, list[np.ndarray]]:
+    """Words per text, and the 64-bit keys of all n-grams for n from 1 to the order, 4 at most (an n-gram stands at the
+    index of its last word; where its text has too few words before, the key is 0, which no n-gram has)."""
     each = [hashes.of(t.split()) for t in texts]
     sizes = np.fromiter(map(len, each), np.int64, len(each))
     w = np.concatenate(each) if each else np.empty(0, np.uint64)
-    pairs = np.zeros(len(w), np.uint64)
-    if len(w):
-        pairs[1:] = mix(w[:-1] * A + w[1:] * B) | np.uint64(1)
-        first = np.cumsum(sizes) - sizes
-        pairs[first[sizes > 0]] = 0
-    return sizes, mix(w) & ~np.uint64(1), pairs
+    at = np.arange(len(w)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+    raw, keys = w, [mix(w) & ~np.uint64(3)]
+    for n in range(2, order + 1):
+        raw = np.concatenate([np.zeros(min(1, len(w)), np.uint64), mix(raw[:-1] * A + w[1:] * B)])
+        keys.append(np.where(at >= n - 1, raw & ~np.uint64(3) | np.uint64(n - 1), np.uint64(0)))
+    return sizes, keys
 
 
-def distinct(words: np.ndarray, pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Sorted distinct keys, their counts, and where each word and then each pair stands among them."""
-    both = np.concatenate([words, pairs])
-    keys, back, counts = np.unique(both, return_inverse=True, return_counts=True)
-    return keys, counts, back
+def distinct(keys: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted distinct keys, their counts, and where each n-gram stands among them, shorter ones first."""
+    every, back, counts = np.unique(np.concatenate(keys), return_inverse=True, return_counts=True)
+    return every, counts, back
 
 
 def _edges(keys: np.ndarray, buckets: int) -> np.ndarray:
@@ -62,15 +62,14 @@ def _edges(keys: np.ndarray, buckets: int) -> np.ndarray:
     return np.r_[0, np.searchsorted(keys, bounds), len(keys)]
 
 
-def _ask(buckets: int):
+def _ask(buckets: int, order: int):
     def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         squeeze, hashes = zstandard.ZstdCompressor(level=1), WordHashes()
         block = TaskContext.get().partitionId() << 32
         for batch in lean(batches):
             for part in batches_of(batch, "text", BLOCK):
                 texts = [(x.as_py() or "").encode("utf-8", "surrogatepass") for x in part.column(1)]
-                _, words, pairs = grams(texts, hashes)
-                keys, counts, _ = distinct(words, pairs)
+                keys, counts, _ = distinct(grams(texts, hashes, order)[1])
                 edges = _edges(keys, buckets)
                 rows = []
                 for b in range(buckets):
@@ -79,7 +78,8 @@ def _ask(buckets: int):
                     packed = squeeze.compress(c.T.tobytes())
                     rows.append((b, block, b, k.tobytes() + packed + len(k).to_bytes(8, "little")))
                 ids = np.array([(1 << 62) if i is None else i for i in part.column(0).to_pylist()], "<i8").tobytes()
-                body = squeeze.compress(b"\x00".join(t.replace(b"\x00", b"\x01") for t in texts))
+                sizes = np.fromiter(map(len, texts), "<i8", len(texts)).tobytes()
+                body = squeeze.compress(sizes + b"".join(texts))
                 rows.append(((1 << 40) + block, block, -1, len(ids).to_bytes(8, "little") + ids + body))
                 block += 1
                 yield _rows(rows)
@@ -138,55 +138,60 @@ def _answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 SCORED = "doc_id long, n_words long, log_sum double, n_backoff long"
 
 
-def _score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows come sorted by block, then bucket, the texts (-1) first."""
-    hashes, unpack = WordHashes(), zstandard.ZstdDecompressor()
-    text, got, block = None, [], None
-
-    def scores() -> pa.RecordBatch:
-        size = int.from_bytes(text[:8], "little")
-        ids = np.frombuffer(text, "<i8", size // 8, 8)
-        texts = unpack.decompress(text[8 + size :]).split(b"\x00")
-        sizes, words, pairs = grams(texts, hashes)
-        keys, _, back = distinct(words, pairs)
-        counts = np.concatenate([np.ascontiguousarray(np.frombuffer(unpack.decompress(g), np.uint8).reshape(8, -1).T).view("<u8").ravel() for g in got])
-        c = counts.astype(np.float64)
-        n = len(words)
-        one, two = c[back[:n]], c[back[n:]]
-        seen = (two >= LEAST) & (pairs != 0)
-        before = np.r_[1.0, one[:-1]] if n else one
-        value = np.where(seen, np.log(np.maximum(two, 1) / before), np.log(one))
-        value += np.where(~seen & (pairs != 0), np.log(BACKOFF), 0.0)
-        owner = np.repeat(np.arange(len(sizes)), sizes)
-        sums = np.bincount(owner, value, len(sizes))
-        backed = np.bincount(owner, ~seen, len(sizes)).astype(np.int64)
-        doc = pa.array([None if i == 1 << 62 else int(i) for i in ids], pa.int64())
-        return pa.RecordBatch.from_arrays([doc, pa.array(sizes), pa.array(sums), pa.array(backed)], names=["doc_id", "n_words", "log_sum", "n_backoff"])
+def _score(order: int, least: int):
+    def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """Rows come sorted by block, then bucket, the texts (-1) first."""
+        hashes, unpack = WordHashes(), zstandard.ZstdDecompressor()
+        text, got, block = None, [], None
+
+        def scores() -> pa.RecordBatch:
+            size = int.from_bytes(text[:8], "little")
+            ids = np.frombuffer(text, "<i8", size // 8, 8)
+            body = unpack.decompress(text[8 + size :])
+            ends = size + np.cumsum(np.frombuffer(body, "<i8", size // 8))
+            texts = [body[a:b] for a, b in zip([size, *ends[:-1]], ends, strict=True)]
+            sizes, grown = grams(texts, hashes, order)
+            _, _, back = distinct(grown)
+            counts = np.concatenate([np.ascontiguousarray(np.frombuffer(unpack.decompress(g), np.uint8).reshape(8, -1).T).view("<u8").ravel() for g in got])
+            each = np.split(counts.astype(np.float64)[back], order)
+            value, own = np.log(each[0]), np.ones(len(grown[0]), bool)
+            for keys, shorter, c in zip(grown[1:], each, each[1:], strict=False):
+                seen = (c >= least) & (keys != 0)
+                before = np.r_[1.0, shorter[:-1]] if len(c) else c
+                value = np.where(seen, np.log(np.maximum(c, 1) / before), value + np.where(keys != 0, np.log(BACKOFF), 0.0))
+                own &= ~seen
+            owner = np.repeat(np.arange(len(sizes)), sizes)
+            sums = np.bincount(owner, value, len(sizes))
+            backed = np.bincount(owner, own, len(sizes)).astype(np.int64)
+            doc = pa.array([None if i == 1 << 62 else int(i) for i in ids], pa.int64())
+            return pa.RecordBatch.from_arrays([doc, pa.array(sizes), pa.array(sums), pa.array(backed)], names=["doc_id", "n_words", "log_sum", "n_backoff"])
 
-    for batch in lean(batches):
-        for b, bucket, body in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3), strict=True):
-            if b != block and text is not None:
-                yield scores()
-                text, got = None, []
-            block = b
-            if bucket < 0:
-                text = body.as_py()
-            else:
-                got.append(body.as_py())
-    if text is not None:
-        yield scores()
-
-
-def score_documents(documents: DataFrame) -> DataFrame:
+        for batch in lean(batches):
+            for b, bucket, body in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3), strict=True):
+                if b != block and text is not None:
+                    yield scores()
+                    text, got = None, []
+                block = b
+                if bucket < 0:
+                    text = body.as_py()
+                else:
+                    got.append(body.as_py())
+        if text is not None:
+            yield scores()
+
+    return score
+
+
+def score_documents(documents: DataFrame, order: int = 2, least: int = LEAST) -> DataFrame:
     """doc_id, n_words, n_backoff (words scored by their own count), score (null without words)."""
     spark = documents.sparkSession
     batch_rows(spark, 10000)
     size = documents.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = partitions(spark)
     buckets = max(n, -(-size // BUCKET))
-    asked = documents.select("doc_id", "text").mapInArrow(_ask(int(buckets)), ROWS)
+    asked = documents.select("doc_id", "text").mapInArrow(_ask(int(buckets), order), ROWS)
     answered = asked.repartition(n, "route").sortWithinPartitions("route").mapInArrow(_answer, ROWS)
-    met = answered.repartition(n, "block").sortWithinPartitions("block", "bucket").mapInArrow(_score, SCORED)
+    met = answered.repartition(n, "block").sortWithinPartitions("block", "bucket").mapInArrow(_score(order, least), SCORED)
     per = stage(met, "scores")
     words = per.agg(F.sum("n_words")).first()[0] or 1
     mean = (F.col("log_sum") - F.col("n_backoff") * F.log(F.lit(float(words)))) / F.col("n_words")

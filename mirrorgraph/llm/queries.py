@@ -36,6 +36,11 @@ def op6_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.withColumn("score", F.round("score", 6))
 
 
+def op6_backoff_full_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scored = backoff.score_documents(table(spark, sf_dir, "documents"), order=3, least=1)
+    return scored.withColumn("score", F.round("score", 6))
+
+
 def op7_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = hostrules.host_rules(table(spark, sf_dir, "documents")).drop("source")
     return judged.withColumn("host_rate", F.round("host_rate", 9))
@@ -60,6 +65,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_warc_revisits": op4_warc_revisits,
     "op5_near_duplicates": op5_near_duplicates,
     "op6_backoff_scores": op6_backoff_scores,
+    "op6_backoff_full_scores": op6_backoff_full_scores,
     "op7_host_rules": op7_host_rules,
     "op8_repeated_bytes": op8_repeated_bytes,
     "op9_toxicity": op9_toxicity,

@@ -73,3 +73,26 @@ def test_backoff_equals_a_plain_count(spark):
     got = [(str(r["doc_id"]), r["n_words"], None if r["score"] is None else round(r["score"], 9)) for r in backoff.score_documents(docs).collect()]
     assert sorted(got, key=str) == sorted(want, key=str)
     assert backoff.score_documents(docs.limit(0)).count() == 0
+
+
+def test_backoff_of_every_ngram_equals_a_plain_count(spark):
+    rng = random.Random(32)
+    rows = [(i, " ".join(rng.choice("abcdefgh") for _ in range(rng.randrange(9)))) for i in range(40)]
+    rows += [(100, None), (101, "rare pair here once"), (102, "a\x00b a\x01b a\x00b"), (103, "z"), (3, rows[3][1])]
+    counts = Counter(tuple(w[i : i + n]) for _, t in rows for w in [(t or "").split(" ") if t else []] for n in (1, 2, 3) for i in range(len(w) - n + 1))
+    total = sum(c for g, c in counts.items() if len(g) == 1)
+
+    def value(gram, least):
+        if len(gram) == 1:
+            return counts[gram] / total
+        return counts[gram] / counts[gram[:-1]] if counts[gram] >= least else backoff.BACKOFF * value(gram[1:], least)
+
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    for order, least in ((2, 2), (3, 1), (3, 2)):
+        want = []
+        for i, t in rows:
+            w = t.split(" ") if t else []
+            logs = [math.log(value(tuple(w[max(0, j + 1 - order) : j + 1]), least)) for j in range(len(w))]
+            want.append((i, len(w), round(sum(logs) / len(w), 9) if w else None))
+        got = [(r["doc_id"], r["n_words"], None if r["score"] is None else round(r["score"], 9)) for r in backoff.score_documents(docs, order, least).collect()]
+        assert sorted(got, key=str) == sorted(want, key=str)
