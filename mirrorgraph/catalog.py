@@ -591,6 +591,9 @@ for _v in VERSIONS:
     query(f"path_lengths_{_v}", O.version(_v, K, True) + O.PATHS)(lambda s, d, v=_v: rounded_shares(utility.path_lengths(VERSIONS[v](s, d), 100, max_depth=4)))
 
 
+    query(f"path_lengths_full_{_v}")(lambda s, d, v=_v: rounded_shares(utility.path_lengths(VERSIONS[v](s, d))))
+
+
 @query("random_graph_edges", O.version("random", K) + " select src, dst from ge")
 def _(s, d):
     return random_of(s, d).edges

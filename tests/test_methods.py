@@ -214,3 +214,25 @@ def test_components_and_core(spark):
     assert [roots[v] for v in range(12)] == [0, 0, 0, 0, 4, 5, 5, 5, 5, 5, 10, 11]
     assert pairs(graphs.kcore(g, 2).vertices, "vid") == [(0,), (1,), (2,)]
     assert {r["size"] for r in verify.largest_components(g, 1).collect()} == {5}
+
+
+def test_full_path_lengths_equal_plain_searches(spark):
+    import hashlib
+    from collections import Counter
+
+    from mirrorgraph import catalog
+
+    g = catalog.copurchase(spark, "/root/testdata/sf0.001")
+    near = {v: set() for (v,) in pairs(g.vertices, "vid")}
+    for a, b in pairs(g.edges, "src", "dst"):
+        near[a].add(b)
+        near[b].add(a)
+    order = sorted(near, key=lambda v: (hashlib.md5(f"0:{v}".encode()).hexdigest(), v))[:1000]
+    want = Counter()
+    for a, b in zip(order[::2], order[1::2], strict=False):
+        far, level = {a: 0}, [a]
+        while level:
+            level = [w for v in level for w in near[v] if w not in far and far.setdefault(w, far[v] + 1)]
+        want[float(far.get(b, -1))] += 1
+    assert pairs(catalog.QUERIES["path_lengths_full_original"](spark, "/root/testdata/sf0.001"), "value", "n") == sorted(want.items())
+    assert max(want) > 4
