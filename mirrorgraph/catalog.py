@@ -376,7 +376,12 @@ def _(s, d):
 # --- synthesis --------------------------------------------------------------------------------------------------------
 
 
-def frequent(s, d, k=K, name="copurchase", max_edges=2, **options):
+#: Pattern sizes below the method's default, by graph; others use the default. See the README.
+SMALLER = {"cosupply": 2}
+
+
+def frequent(s, d, k=K, name="copurchase", max_edges=None, **options):
+    max_edges = max_edges or SMALLER.get(name)
     g = build.GRAPHS[name](s, d)
     g = Graph(stage(g.vertices), stage(g.edges))
     return g, publish(g, k, "frequency", max_edges=max_edges, **options)

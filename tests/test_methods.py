@@ -236,3 +236,10 @@ def test_full_path_lengths_equal_plain_searches(spark):
         want[float(far.get(b, -1))] += 1
     assert pairs(catalog.QUERIES["path_lengths_full_original"](spark, "/root/testdata/sf0.001"), "value", "n") == sorted(want.items())
     assert max(want) > 4
+
+
+def test_registered_synthesis_places_patterns_of_the_default_size(spark):
+    from mirrorgraph import catalog
+
+    g, p = catalog.frequent(spark, "/root/testdata/sf0.001")
+    assert p.counters["max_edges"] == patterns.default_max_edges(g) > 2
