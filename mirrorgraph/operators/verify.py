@@ -77,10 +77,11 @@ def soundness(published: Graph, vm: DataFrame, probes: dict[str, attack.Probe],
     return _rows(vm.sparkSession, parts)
 
 
-def largest_components(published: Graph, k: int, most: int = 64) -> DataFrame:
+def largest_components(published: Graph, k: int, most: int = 12) -> DataFrame:
     """(size, n_components, n_isomorphic, bound): the largest components, how many of them are isomorphic to the first,
     and the chance that an attacker who knows one whole finds its owner. Isomorphism is settled on components of up to
-    `most` edges; larger ones are compared by their degree counts, which can only overstate."""
+    `most` edges; where several are larger, n_isomorphic and bound are null: equal degree counts would overstate the one
+    and understate the other."""
     roots = components(published)
     sizes = roots.groupBy("root").count()
     largest = sizes.agg(F.max("count").alias("count"))
@@ -92,11 +93,12 @@ def largest_components(published: Graph, k: int, most: int = 64) -> DataFrame:
     n_e = counts.agg(F.max("n_e")).first()[0] or 0
     if 0 < n_e <= most:
         lists = edges.groupBy("root").agg(F.collect_list(F.struct("src", "dst")).alias("elist"))
-        name = F.udf(lambda es: shapes.code_of([(e["src"], e["dst"]) for e in es])[0] if len(es) <= 12 else "", "string")
+        name = F.udf(lambda es: shapes.code_of([(e["src"], e["dst"]) for e in es])[0], "string")
         signature = signature.join(lists.select("root", name("elist").alias("exact")), "root", "left").select("root", F.concat_ws("|", "code", "exact").alias("code"))
     classes = signature.groupBy("code").count()
     total = top.groupBy("count").agg(F.count(F.lit(1)).alias("n_components"))
-    n_iso = classes.agg(F.max("count").alias("n_isomorphic"))
+    settled = (F.sum("count") == 1) | F.lit(n_e <= most)
+    n_iso = classes.agg(F.when(settled, F.max("count")).alias("n_isomorphic"))
     return total.crossJoin(F.broadcast(n_iso)).select(
         F.col("count").alias("size"), "n_components", "n_isomorphic", (1 / F.col("n_isomorphic")).alias("bound")
     )

@@ -243,3 +243,13 @@ def test_registered_synthesis_places_patterns_of_the_default_size(spark):
 
     g, p = catalog.frequent(spark, "/root/testdata/sf0.001")
     assert p.counters["max_edges"] == patterns.default_max_edges(g) > 2
+
+
+def test_large_components_of_equal_degrees_get_no_bound(spark):
+    ring = lambda at, n: [(at + i, at + (i + 1) % n) for i in range(n)]
+    a = ring(0, 14) + [(0, 7)]
+    b = ring(20, 14) + [(20, 25)]
+    one = verify.largest_components(graph_of(spark, [*range(14), *range(20, 34)], a + b), 2).first()
+    assert (one["n_components"], one["n_isomorphic"], one["bound"]) == (2, None, None)
+    small = verify.largest_components(graph_of(spark, [*range(5), *range(20, 25)], ring(0, 5) + ring(20, 5)), 2).first()
+    assert (small["n_components"], small["n_isomorphic"], small["bound"]) == (2, 2, 0.5)
