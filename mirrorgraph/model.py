@@ -82,11 +82,13 @@ def pad(vertices: DataFrame, k: int) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, or a folder of our own where it is unset (tests, one machine)."""
+    """spark.checkpoint.dir; where it is unset, a folder of our own on one machine, and an error on a cluster."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         current = spark.sparkContext._jsc.sc().getCheckpointDir()
         if current.isEmpty():
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
             spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="mirrorgraph-"))
             current = spark.sparkContext._jsc.sc().getCheckpointDir()
         found = current.get()
