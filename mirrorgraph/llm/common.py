@@ -13,7 +13,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 M1 = np.uint64(0xBF58476D1CE4E5B9)
@@ -27,11 +27,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: spark.checkpoint.dir, or one of our own where that is unset."""
+    """The folder that all executors share: spark.checkpoint.dir; where it is unset, one of our own on a single machine,
+    and an error on a cluster."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         current = spark.sparkContext._jsc.sc().getCheckpointDir()
         if current.isEmpty():
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
             spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="mirrorgraph-"))
             current = spark.sparkContext._jsc.sc().getCheckpointDir()
         found = current.get()
@@ -70,6 +73,16 @@ def join_keys(df: DataFrame, keys: DataFrame, on, how: str) -> DataFrame:
     return df.join(F.broadcast(keys) if keys.count() <= BROADCAST_ROWS else keys, on, how)
 
 
+def row_key(prefix: str = "__key") -> list[Column]:
+    """Tells rows apart by doc_id, text hash and length; null-safe, for joins back to rows. Columns <prefix>_id, _text, _length."""
+    text = F.coalesce(F.col("text"), F.lit(""))
+    return [
+        F.coalesce(F.col("doc_id"), F.lit(-(1 << 63))).alias(f"{prefix}_id"),
+        F.xxhash64(text, F.col("text").isNull()).alias(f"{prefix}_text"),
+        F.length(text).alias(f"{prefix}_length"),
+    ]
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
@@ -83,11 +96,16 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+OWN_ROWS = "mirrorgraph.batchRows"
+
+
 def batch_rows(spark: SparkSession, rows: int) -> None:
-    """Rows in a batch that goes to Python, unless the session has a number of its own: whole texts can be long, and
-    batches are held on both sides. A run-time setting; results don't depend on it."""
+    """Rows in a batch that goes to Python, unless the user set a number: whole texts can be long, and batches are held
+    on both sides. A run-time setting; results don't depend on it."""
     name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if spark.conf.get(name) in ("10000", "1000"):
+    given = spark.conf.getAll
+    if name not in given or OWN_ROWS in given:
+        spark.conf.set(OWN_ROWS, str(rows))
         spark.conf.set(name, str(rows))
 
 

@@ -22,7 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import M1, M2, batch_rows, batches_of, join_keys, lean, stage, windows
+from .common import M1, M2, batch_rows, batches_of, lean, stage, windows
 
 Q = 12
 EDITS_PERCENT = 5
@@ -184,16 +184,42 @@ def _scan(block: list[tuple[int, bytes]]):
 
 
 def matches(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """doc_id, item_id, start, end (bytes of the lower-cased text), edits: the best place of each item in each document."""
+    """doc_id, item_id, start, end (bytes of the lower-cased text), edits: the best place of each item in each document.
+
+    A block's matches are written before the next block is read, so the driver holds two blocks at most."""
     batch_rows(documents.sparkSession, 1000)
     texts = documents.select("doc_id", "text").where("text is not null")
-    found = [texts.mapInArrow(_scan(block), MATCHES) for block in blocks(benchmark)]
-    return reduce(DataFrame.unionByName, found) if found else texts.sparkSession.createDataFrame([], MATCHES)
+    done, now = [], None
+    for block in blocks(benchmark):
+        if now is not None:
+            done.append(stage(now, "matches"))
+        now = texts.mapInArrow(_scan(block), MATCHES)
+    if now is None:
+        return texts.sparkSession.createDataFrame([], MATCHES)
+    return reduce(DataFrame.unionByName, [*done, now])
 
 
-def drop_contaminated(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """The documents that hold no item, with all their columns."""
-    tainted = stage(matches(documents, benchmark).select("doc_id").distinct(), "tainted")
-    return join_keys(documents, tainted, "doc_id", "left_anti").select(*documents.columns)
+def _clean(block: list[tuple[int, bytes]], at: int):
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        index = Index(block)
+        for batch in lean(batches):
+            for part in batches_of(batch, batch.schema.names[at], 2 << 20):
+                docs = [(r, normal(x.as_py())) for r, x in enumerate(part.column(at))]
+                keep = np.ones(len(docs), bool)
+                keep[[m[0] for m in _matches(index, docs)]] = False
+                yield part.filter(pa.array(keep))
+
+    return scan
 
 
+def drop_contaminated(documents: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """The documents that hold no item, with all their columns. Each row is judged where it is scanned, so ids may
+    repeat or be missing; between blocks what is left is written."""
+    batch_rows(documents.sparkSession, 1000)
+    out, at, blocks_done = documents, documents.columns.index("text"), 0
+    for block in blocks(benchmark):
+        if blocks_done:
+            out = stage(out, "clean")
+        out = out.mapInArrow(_clean(block, at), documents.schema)
+        blocks_done += 1
+    return out

@@ -32,7 +32,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WordHashes, batch_rows, batches_of, join_keys, lean, mix, stage, unstage
+from .common import WordHashes, batch_rows, batches_of, join_keys, lean, mix, row_key, stage, unstage
 
 WIDTH = 5
 BINS, ROWS = 128, 4
@@ -76,21 +76,23 @@ def bands(sorted_set: np.ndarray) -> np.ndarray:
     return key
 
 
-SKETCH = "doc_id long, n int, digest binary, bands array<long>"
+KEY = ["__key_id", "__key_text", "__key_length"]
+KEYS = "__key_id long, __key_text long, __key_length int"
+SKETCH = f"doc_id long, {KEYS}, n int, digest binary, bands array<long>"
 
 
 def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     hashes = WordHashes()
     for batch in lean(batches):
         n, digest, keys = [], [], []
-        for x in batch.column(1):
+        for x in batch.column(4):
             s = shingles((x.as_py() or "").encode("utf-8", "surrogatepass"), hashes)
             n.append(len(s))
             digest.append(xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None)
             keys.append(bands(s).view(np.int64) if len(s) else None)
         yield pa.RecordBatch.from_arrays(
-            [batch.column(0), pa.array(n, pa.int32()), pa.array(digest, pa.binary()), pa.array(keys, pa.list_(pa.int64()))],
-            names=["doc_id", "n", "digest", "bands"],
+            [*batch.columns[:4], pa.array(n, pa.int32()), pa.array(digest, pa.binary()), pa.array(keys, pa.list_(pa.int64()))],
+            names=["doc_id", *KEY, "n", "digest", "bands"],
         )
 
 
@@ -98,8 +100,8 @@ def _pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Texts in compressed form, for the shuffle."""
     squeeze = zstandard.ZstdCompressor(level=1)
     for batch in lean(batches):
-        packed = [squeeze.compress((x.as_py() or "").encode("utf-8", "surrogatepass")) for x in batch.column(1)]
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(packed, pa.binary())], names=["doc_id", "packed"])
+        packed = [squeeze.compress((x.as_py() or "").encode("utf-8", "surrogatepass")) for x in batch.column(3)]
+        yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(packed, pa.binary())], names=[*KEY, "packed"])
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -122,7 +124,7 @@ def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def sketches(documents: DataFrame) -> DataFrame:
-    return documents.select("doc_id", "text").mapInArrow(_sketch, SKETCH)
+    return documents.select("doc_id", *row_key(), "text").mapInArrow(_sketch, SKETCH)
 
 
 def possible(bits_a: str, n_a: str, bits_b: str, n_b: str) -> Column:
@@ -178,7 +180,8 @@ def _compatible(n: str, m: str):
 
 
 def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
-    """(node, root) of the linked classes. classes: digest, n, first_id, bands."""
+    """(node, root) of the linked classes. classes: digest, n, first_id, bands; and first_text, first_length, which
+    with first_id tell the row whose text stands for the class, where rows may share an id."""
     # Short-lived buckets: singletons go before anything else is carried along.
     exploded = classes.select("digest", "n", F.explode("bands").alias("bucket"))
     shared = exploded.groupBy("bucket").count().where("count > 1")
@@ -196,8 +199,12 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
         .select(F.greatest("a", "digest").alias("a"), F.least("a", "digest").alias("b"))
         .distinct()
     )
-    needed = classes.join(crossed.select("digest"), "digest", "left_semi").select("digest", F.col("first_id").alias("doc_id"))
-    texts = documents.select("doc_id", "text").mapInArrow(_pack, "doc_id long, packed binary").join(needed, "doc_id").select("digest", "packed")
+    first = [F.coalesce("first_id", F.lit(-(1 << 63))).alias(KEY[0])]
+    if "first_text" in classes.columns:
+        first += [F.col("first_text").alias(KEY[1]), F.col("first_length").alias(KEY[2])]
+    needed = classes.join(crossed.select("digest"), "digest", "left_semi").select("digest", *first)
+    packed = documents.select(*row_key(), "text").mapInArrow(_pack, f"{KEYS}, packed binary")
+    texts = packed.join(needed, KEY[: len(first)]).select("digest", "packed")
     sets = stage(texts.mapInArrow(_sets, SETS).dropDuplicates(["digest"]), "sets")
     tried = stage(pairs, "pairs")
     links = stage(verified(tried, sets), "links")
@@ -267,36 +274,50 @@ def _still_torn(ranked: DataFrame, labels: DataFrame) -> DataFrame:
     return _apart(rooted.withColumn("root", F.coalesce("root", "was"))).select(ranked.columns)
 
 
-def near_duplicates(documents: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept; one row per row of documents."""
+def _grouped(documents: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """The sketched rows, and for each class: digest, least_id, and the row that stays of its group: the one of least
+    doc_id, a missing one last, then of least text hash and length."""
     batch_rows(documents.sparkSession, 1000)
     sketched = stage(sketches(documents), "sketches")
+    order = F.struct(F.col("doc_id").isNull().alias("missing"), *KEY)
     classes = stage(
         sketched.where("digest is not null")
         .groupBy("digest")
-        .agg(F.min("doc_id").alias("first_id"), F.first("n").alias("n"), F.first("bands").alias("bands")),
+        .agg(F.min("doc_id").alias("first_id"), F.min(order).alias("first"), F.first("n").alias("n"), F.first("bands").alias("bands"))
+        .withColumns({"first_text": F.col(f"first.{KEY[1]}"), "first_length": F.col(f"first.{KEY[2]}")}),
         "classes",
     )
     labels = class_links(classes, documents)
-    rooted = classes.select("digest", "first_id").join(labels.withColumnRenamed("node", "digest"), "digest", "left")
-    rooted = rooted.select("digest", "first_id", F.coalesce("root", "digest").alias("root"))
-    least = rooted.groupBy("root").agg(F.min("first_id").alias("least_id"))
-    ids = rooted.join(least, "root").select("digest", "least_id")
+    rooted = classes.select("digest", "first_id", "first").join(labels.withColumnRenamed("node", "digest"), "digest", "left")
+    rooted = rooted.select("digest", "first_id", "first", F.coalesce("root", "digest").alias("root"))
+    least = rooted.groupBy("root").agg(F.min("first_id").alias("least_id"), F.min("first").alias("stays"))
+    return sketched, rooted.join(least, "root").select("digest", "least_id", "stays")
+
+
+def near_duplicates(documents: DataFrame) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept; one row per row of documents."""
+    sketched, groups = _grouped(documents)
     return (
         sketched.select("doc_id", "n", "digest")
-        .join(ids, "digest", "left")
+        .join(groups.select("digest", "least_id"), "digest", "left")
         .select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.coalesce("least_id", "doc_id").alias("component_id"))
         .withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
     )
 
 
 def keep_one(documents: DataFrame) -> DataFrame:
-    """One document of each group, with all its columns; of repeated rows that share the kept id, one stays."""
-    groups = near_duplicates(documents)
-    gone = stage(groups.where("not kept").select("doc_id").distinct(), "gone")
-    rest = join_keys(documents, gone, "doc_id", "left_anti")
-    again = stage(groups.groupBy("doc_id").count().where("count > 1").select("doc_id"), "again")
+    """One row of each group, with all its columns. Rows are told apart by doc_id, text hash and length, so ids may
+    repeat or be missing; of rows that are equal in all three, one stays. Texts without words all stay."""
+    sketched, groups = _grouped(documents)
+    judged = sketched.where("digest is not null").select("digest", *KEY).join(groups.select("digest", "stays"), "digest")
+    stays = F.lit(True)
+    for k in KEY:
+        stays = stays & (F.col(k) == F.col(f"stays.{k}"))
+    counted = stage(judged.groupBy(*KEY).agg(F.first(stays).alias("stays"), F.count(F.lit(1)).alias("n")).where("not stays or n > 1"), "judged")
+    gone, again = counted.where("not stays").select(*KEY), counted.where("stays").select(*KEY)
+    keyed = documents.select(*(F.col(f"`{c}`") for c in documents.columns), *row_key())
+    rest = join_keys(keyed, gone, KEY, "left_anti")
     if again.isEmpty():
-        return rest
-    once = rest.join(again, "doc_id", "left_anti")
-    return once.unionByName(rest.join(again, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]))
+        return rest.select(documents.columns)
+    once = join_keys(rest, again, KEY, "left_anti")
+    return once.unionByName(join_keys(rest, again, KEY, "left_semi").dropDuplicates(KEY)).select(documents.columns)

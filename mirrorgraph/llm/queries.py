@@ -24,7 +24,7 @@ def op3_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_warc_revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return warc.archive_and_read(table(spark, sf_dir, "pages")).drop("intact")
+    return warc.archive_and_read(table(spark, sf_dir, "pages"))
 
 
 def op5_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -81,7 +81,7 @@ d as (select page_id, octet_length(payload) as payload_bytes, sha256(payload) as
 o as (select payload_digest, min(page_id) as original from d where payload_bytes >= 100 group by 1)
 select page_id, payload_bytes, payload_digest,
   case when original is null or original = page_id then 'response' else 'revisit' end as record_type,
-  case when original <> page_id then original end as refers_to
+  case when original <> page_id then original end as refers_to, true as intact
 from d left join o using (payload_digest)
 """
 
@@ -161,7 +161,7 @@ s as (select doc_id, kind, role, rank, f, i, sum(length(gaps[i]) + length(f)) ov
 parts as (
   select doc_id, kind, role, rank, (e - length(f))::bigint as b, e::bigint as e from s
   where case kind when 'assign' then length(regexp_replace(f, {_sql("^" + secrets.ASSIGN)}, '')) >= 8
-    when 'access' then length(f) >= 16 when 'hex' then length(f) >= 32 when 'linked_token' then length(f) between 40 and 42 else true end),
+    when 'access' then length(f) >= 16 when 'hex' then length(f) >= 32 else true end),
 near as (
   select w.doc_id, w.kind, w.role, w.rank, w.b, w.e, bool_or(o.role = 'id') as i, bool_or(o.role = 'secret') as s,
     bool_or(o.rank <= 2 and o.b < w.e and o.e > w.b) as known

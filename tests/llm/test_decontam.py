@@ -63,3 +63,17 @@ def test_degenerate_tables(spark):
     assert sorted(map(tuple, D.matches(docs, bench).select("doc_id", "item_id", "edits").collect()), key=str) == [(3, 3, 0), (None, 3, 0)]
     assert D.matches(docs.limit(0), bench).count() == 0 and D.matches(docs, bench.limit(0)).count() == 0
     assert D.drop_contaminated(docs, bench).where("doc_id = 3").count() == 0
+
+
+def test_rows_are_dropped_one_by_one(spark, monkeypatch):
+    item, other = "the quick brown fox jumps over the lazy dog", "sphinx of black quartz judge my vow at once"
+    rows = [(None, f"x {item} y", 1), (None, "clean words without an id", 2), (5, f"see {other}", 3), (5, "clean words that share an id", 4), (6, "long " * 60_000 + item, 5), (7, None, 6), (7, "", 7)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, edits int")
+    bench = spark.createDataFrame([(1, item), (2, other)], "item_id long, text string")
+    whole = D.drop_contaminated(docs, bench).collect()
+    assert sorted(r["edits"] for r in whole) == [2, 4, 6, 7]
+    found = {(r["doc_id"], r["item_id"]) for r in D.matches(docs, bench).collect()}
+    small = D.blocks
+    monkeypatch.setattr(D, "blocks", lambda b: small(b, 10))  # one item a block
+    assert sorted(r["edits"] for r in D.drop_contaminated(docs, bench).collect()) == [2, 4, 6, 7]
+    assert {(r["doc_id"], r["item_id"]) for r in D.matches(docs, bench).collect()} == found == {(None, 1), (5, 2), (6, 1)}

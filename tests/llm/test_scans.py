@@ -202,6 +202,22 @@ def test_near_duplicates_of_repeated_rows(spark):
     assert neardup.near_duplicates(df.limit(0)).count() == 0
 
 
+def test_one_row_of_a_group_stays_whatever_its_id(spark):
+    a, b = "one two three four five six", "quite other words that nobody else has here"
+    rows = [(3, a, 1), (7, a, 2), (7, b, 3), (None, a, 4), (None, "all alone without any id at all", 5), (None, "all alone without any id at all", 6), (9, "", 7), (9, "", 8), (9, None, 9)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, digest int")
+    left = neardup.keep_one(df)
+    got = sorted(r["digest"] for r in left.collect())
+    assert got in ([1, 3, 5, 7, 8, 9], [1, 3, 6, 7, 8, 9]) and left.columns == df.columns
+
+
+def test_links_of_rows_without_ids(spark):
+    words = [f"w{i}" for i in range(60)]
+    rows = [(None, " ".join(words)), (None, " ".join(words[:-1])), (4, "something else altogether is here")]
+    left = neardup.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert len(left) == 2
+
+
 def test_every_class_of_a_torn_bucket_has_its_turn(spark, monkeypatch):
     from pyspark.sql import functions as F
 

@@ -20,6 +20,34 @@ def test_archives_round_trip(spark):
     assert all(r["intact"] for r in got.values())
 
 
+def test_archives_of_members_and_cut_ones():
+    import gzip
+
+    import pytest
+
+    def record(n):
+        return b"WARC/1.1\r\nX: %d\r\nContent-Length: %d\r\n\r\n" % (n, n) + b"y" * n + b"\r\n\r\n"
+
+    whole = b"".join(gzip.compress(record(n)) for n in (0, 5, 700_000))
+    assert [len(b) for _, b in warc.parse(warc.unzipped(whole, 100))] == [0, 5, 700_000]
+    assert [len(b) for _, b in warc.parse(record(3) + record(4))] == [3, 4]
+    for bad in (record(9)[:-1], record(9)[:-5], b"junk\r\n\r\n"):
+        with pytest.raises(ValueError):
+            list(warc.parse(bad))
+    with pytest.raises(ValueError):
+        list(warc.parse(warc.unzipped(whole[:-9])))
+
+
+def test_revisits_of_missing_pages_and_long_payloads(spark):
+    big = "z" * 3_000_000
+    rows = [(None, "u", "q" * 150), (4, "u", "q" * 150), (None, "u", "r" * 150), (8, "u", big), (9, "u", big)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = warc.archive_and_read(pages).collect()
+    assert sorted((str(r["page_id"]), r["payload_bytes"], r["record_type"], r["refers_to"]) for r in got) == sorted(
+        [("None", 150, "revisit", 4), ("4", 150, "response", None), ("None", 150, "response", None), ("8", 3_000_000, "response", None), ("9", 3_000_000, "revisit", 8)]
+    )
+
+
 def test_repeated_rows_and_no_pages(spark):
     rows = [(1, "u", "y" * 200), (1, "u", "y" * 200), (2, "u", "y" * 200)]
     pages = spark.createDataFrame(rows, "page_id long, url string, html string")
