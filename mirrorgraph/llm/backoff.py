@@ -1,17 +1,20 @@
-"""Stupid-backoff language-model scores, computed as a join of n-gram counts with each text's n-grams.
+"""Stupid-backoff language-model scores: n-gram count tables, partitioned by hash and joined to the texts' n-grams.
 
 A word scores count(n-gram) / count(n-gram without it) for the longest n-gram, up to the model's order, that ends at the
 word in its text and occurs `least` times or more in the corpus, times `BACKOFF` for each longer one that its place allows;
-without any it scores count(word) / words. The registered op6_backoff_scores is of order two and asks for `LEAST`, as its SQL states;
-op6_backoff_full_scores is of order three and uses every n-gram that occurs. A document's score is the mean natural logarithm over its words (split at ASCII white space).
+without any it scores count(word) / words. The registered query is of order three and uses every n-gram that occurs. A
+document's score is the mean natural logarithm over its words (split at ASCII white space).
 
-Count tables are partitioned by n-gram hash. A block of texts asks each partition for the counts of its distinct n-grams,
-in hash order, with what it has of them itself, so a frequent n-gram is one entry a block however often it occurs; the partition sums what
-all blocks have and answers each in the same order. Blocks then meet the answers and sum per document. Entries are the low 48 bits
-of a 64-bit hash, next to the partition's share of the high ones.
+Three relations, each row of which packs many n-grams, as one row per n-gram would take several times the space:
+exploded n-grams (bucket, block of texts, sorted keys, counts within the block), so a frequent n-gram is one entry a block
+however often it occurs; the count table (bucket, keys, counts), a bucket being a range of hashes; and their join by bucket (block,
+bucket, counts in the corpus), which is summed per document. A bucket's table is made of the rows that are joined to
+it, so both are done where the rows meet, and n-grams are shuffled once. A block sends nothing to a bucket that it has no n-gram for, so
+there are never more rows than distinct n-grams of blocks. Keys are 54 bits of a hash and the n-gram's length, packed
+as differences of neighbours.
 
 Defined results: null, empty and blank texts have no words and a null score; repeated rows all count and get equal
-scores; no documents give no rows.
+scores; other columns are not read; no documents give no rows.
 """
 
 from __future__ import annotations
@@ -28,55 +31,72 @@ from pyspark.sql import functions as F
 from .common import WordHashes, batch_rows, batches_of, lean, mix, partitions, stage
 
 BACKOFF = 0.4
-LEAST = 2
-BLOCK = 8 << 20  # bytes of text in a block
-BUCKET = 16 << 20  # bytes of text for each partition of the count tables
+ORDER, LEAST = 3, 1
+BLOCK = 6 << 20  # bytes of text in a block
+BUCKET = 10 << 20  # bytes of text for each bucket of the count table
+BITS = 56  # of a key
 A, B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
-LOW = np.uint64((1 << 48) - 1)
 ROWS = "route long, block long, bucket int, body binary"
 
 
-def grams(texts: list[bytes], hashes: WordHashes, order: int = 2) -> tuple[np.ndarray, list[np.ndarray]]:
-    """Words per text, and the 64-bit keys of all n-grams for n from 1 to the order, 4 at most (an n-gram stands at the
+def grams(texts: list[bytes], hashes: WordHashes, order: int = ORDER) -> tuple[np.ndarray, list[np.ndarray]]:
+    """Words per text, and the keys of all n-grams for n from 1 to the order, 4 at most (an n-gram stands at the
     index of its last word; where its text has too few words before, the key is 0, which no n-gram has)."""
     each = [hashes.of(t.split()) for t in texts]
     sizes = np.fromiter(map(len, each), np.int64, len(each))
     w = np.concatenate(each) if each else np.empty(0, np.uint64)
     at = np.arange(len(w)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
-    raw, keys = w, [mix(w) & ~np.uint64(3)]
+    raw, keys = w, [_key(mix(w), 1)]
     for n in range(2, order + 1):
         raw = np.concatenate([np.zeros(min(1, len(w)), np.uint64), mix(raw[:-1] * A + w[1:] * B)])
-        keys.append(np.where(at >= n - 1, raw & ~np.uint64(3) | np.uint64(n - 1), np.uint64(0)))
+        keys.append(np.where(at >= n - 1, _key(raw, n), np.uint64(0)))
     return sizes, keys
 
 
+def _key(hashed: np.ndarray, n: int) -> np.ndarray:
+    return hashed >> np.uint64(66 - BITS) << np.uint64(2) | np.uint64(n - 1)
+
+
 def distinct(keys: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Sorted distinct keys, their counts, and where each n-gram stands among them, shorter ones first."""
     every, back, counts = np.unique(np.concatenate(keys), return_inverse=True, return_counts=True)
     return every, counts, back
 
 
-def _edges(keys: np.ndarray, buckets: int) -> np.ndarray:
-    """Cuts of sorted keys at the buckets' bounds."""
-    bounds = np.array([(i << 64) // buckets for i in range(1, buckets)], np.uint64)
-    return np.r_[0, np.searchsorted(keys, bounds), len(keys)]
+def _bounds(buckets: int) -> np.ndarray:
+    return np.array([(i << BITS) // buckets for i in range(buckets)], np.uint64)
+
+
+def packed(squeeze, keys: np.ndarray, low: np.uint64, counts: np.ndarray) -> bytes:
+    """Sorted keys from `low` as differences, and counts, each by byte places."""
+    steps = np.diff(keys, prepend=low).astype("<u8").view(np.uint8).reshape(-1, 8)[:, : BITS // 8]
+    c = counts.astype("<u4").view(np.uint8).reshape(-1, 4)
+    return squeeze.compress(np.concatenate([steps.T.ravel(), c.T.ravel()]).tobytes())
+
+
+def unpacked(unpack, body: bytes, low: np.uint64) -> tuple[np.ndarray, np.ndarray]:
+    places = np.frombuffer(unpack.decompress(body), np.uint8).reshape(BITS // 8 + 4, -1)
+    steps = np.zeros((places.shape[1], 8), np.uint8)
+    steps[:, : BITS // 8] = places[: BITS // 8].T
+    keys = np.cumsum(steps.view("<u8").ravel(), dtype=np.uint64) + low
+    return keys, np.ascontiguousarray(places[BITS // 8 :].T).view("<u4").ravel()
+
 
+def _explode(buckets: int, order: int):
+    """Texts to rows of exploded n-grams; the texts travel along, past the buckets."""
 
-def _ask(buckets: int, order: int):
-    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        squeeze, hashes = zstandard.ZstdCompressor(level=1), WordHashes()
+    def explode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        squeeze, hashes, bounds = zstandard.ZstdCompressor(level=1), WordHashes(), _bounds(buckets)
         block = TaskContext.get().partitionId() << 32
         for batch in lean(batches):
             for part in batches_of(batch, "text", BLOCK):
                 texts = [(x.as_py() or "").encode("utf-8", "surrogatepass") for x in part.column(1)]
                 keys, counts, _ = distinct(grams(texts, hashes, order)[1])
-                edges = _edges(keys, buckets)
+                edges = np.r_[np.searchsorted(keys, bounds), len(keys)]
                 rows = []
-                for b in range(buckets):
-                    k = (keys[edges[b] : edges[b + 1]] & LOW).view(np.uint8).reshape(-1, 8)[:, :6]
-                    c = counts[edges[b] : edges[b + 1]].astype("<u4").view(np.uint8).reshape(-1, 4)
-                    packed = squeeze.compress(c.T.tobytes())
-                    rows.append((b, block, b, k.tobytes() + packed + len(k).to_bytes(8, "little")))
+                for b in np.flatnonzero(np.diff(edges)).tolist():
+                    here = slice(edges[b], edges[b + 1])
+                    rows.append((b, block, b, packed(squeeze, keys[here], bounds[b], counts[here])))
                 ids = np.array([(1 << 62) if i is None else i for i in part.column(0).to_pylist()], "<i8").tobytes()
                 sizes = np.fromiter(map(len, texts), "<i8", len(texts)).tobytes()
                 body = squeeze.compress(sizes + b"".join(texts))
@@ -84,7 +104,7 @@ def _ask(buckets: int, order: int):
                 block += 1
                 yield _rows(rows)
 
-    return ask
+    return explode
 
 
 def _rows(rows: list[tuple]) -> pa.RecordBatch:
@@ -93,49 +113,42 @@ def _rows(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["route", "block", "bucket", "body"])
 
 
-def _entries(body: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """Keys (48 bits) and counts of a request: keys, packed counts, number of entries."""
-    at = 6 * (int.from_bytes(body[-8:], "little"))
-    keys = np.zeros((at // 6, 8), np.uint8)
-    keys[:, :6] = np.frombuffer(body, np.uint8, at).reshape(-1, 6)
-    counts = np.frombuffer(zstandard.ZstdDecompressor().decompress(body[at:-8]), np.uint8).reshape(4, -1)
-    return keys.view("<u8").ravel(), np.ascontiguousarray(counts.T).view("<u4").ravel()
-
-
-def _answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows come sorted by route. Sums the requests of a bucket and answers each; texts pass."""
-    squeeze = zstandard.ZstdCompressor(level=1)
-    held: list[tuple[int, bytes]] = []
-    bucket = None
-
-    def answers() -> pa.RecordBatch:
-        asked = [_entries(body) for _, body in held]
-        keys, back = np.unique(np.concatenate([k for k, _ in asked]), return_inverse=True)
-        total = np.bincount(back, np.concatenate([c for _, c in asked]), len(keys)).astype("<u8")
-        rows, at = [], 0
-        for (block, _), (k, _) in zip(held, asked, strict=True):
-            mine = total[back[at : at + len(k)]]
-            at += len(k)
-            rows.append((block, block, bucket, squeeze.compress(mine.view(np.uint8).reshape(-1, 8).T.tobytes())))
-        return _rows(rows)
-
-    for batch in lean(batches):
-        for route, block, b, body in zip(*(batch.column(i) for i in range(4)), strict=True):
-            b = b.as_py()
-            if b < 0:
-                yield _rows([(block.as_py(), block.as_py(), -1, body.as_py())])
-                continue
-            if b != bucket and held:
-                yield answers()
-                held = []
-            bucket = b
-            held.append((block.as_py(), body.as_py()))
-            del route
-    if held:
-        yield answers()
-
-
-SCORED = "doc_id long, n_words long, log_sum double, n_backoff long"
+def _count_and_join(buckets: int):
+    """Rows come sorted by route. Each bucket's count table, joined to the rows it is made of; texts pass."""
+
+    def met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        squeeze, unpack, bounds = zstandard.ZstdCompressor(level=1), zstandard.ZstdDecompressor(), _bounds(buckets)
+        held: list[tuple[int, bytes]] = []
+        bucket = None
+
+        def joined() -> pa.RecordBatch:
+            rows = [unpacked(unpack, body, bounds[bucket]) for _, body in held]
+            table, back = np.unique(np.concatenate([k for k, _ in rows]), return_inverse=True)
+            counts = np.bincount(back, np.concatenate([c for _, c in rows]), len(table)).astype("<u8")
+            out, at = [], 0
+            for (block, _), (k, _) in zip(held, rows, strict=True):
+                mine = counts[back[at : at + len(k)]]
+                at += len(k)
+                out.append((block, block, bucket, squeeze.compress(mine.view(np.uint8).reshape(-1, 8).T.tobytes())))
+            return _rows(out)
+
+        for batch in lean(batches):
+            for block, b, body in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3), strict=True):
+                if b < 0:
+                    yield _rows([(block, block, -1, body.as_py())])
+                    continue
+                if b != bucket and held:
+                    yield joined()
+                    held = []
+                bucket = b
+                held.append((block, body.as_py()))
+        if held:
+            yield joined()
+
+    return met
+
+
+SCORED = "doc_id long, n_words long, log_sum double, n_backoff long, n_single long"
 
 
 def _score(order: int, least: int):
@@ -152,19 +165,22 @@ def _score(order: int, least: int):
             texts = [body[a:b] for a, b in zip([size, *ends[:-1]], ends, strict=True)]
             sizes, grown = grams(texts, hashes, order)
             _, _, back = distinct(grown)
-            counts = np.concatenate([np.ascontiguousarray(np.frombuffer(unpack.decompress(g), np.uint8).reshape(8, -1).T).view("<u8").ravel() for g in got])
+            answers = [np.ascontiguousarray(np.frombuffer(unpack.decompress(g), np.uint8).reshape(8, -1).T).view("<u8").ravel() for g in got]
+            counts = np.concatenate([*answers, np.empty(0, "<u8")])
             each = np.split(counts.astype(np.float64)[back], order)
-            value, own = np.log(each[0]), np.ones(len(grown[0]), bool)
+            value, own, rarest = np.log(each[0]), np.ones(len(grown[0]), bool), each[0]
             for keys, shorter, c in zip(grown[1:], each, each[1:], strict=False):
                 seen = (c >= least) & (keys != 0)
                 before = np.r_[1.0, shorter[:-1]] if len(c) else c
                 value = np.where(seen, np.log(np.maximum(c, 1) / before), value + np.where(keys != 0, np.log(BACKOFF), 0.0))
                 own &= ~seen
+                rarest = np.where(keys != 0, c, rarest)
             owner = np.repeat(np.arange(len(sizes)), sizes)
             sums = np.bincount(owner, value, len(sizes))
             backed = np.bincount(owner, own, len(sizes)).astype(np.int64)
+            single = np.bincount(owner, rarest == 1, len(sizes)).astype(np.int64)
             doc = pa.array([None if i == 1 << 62 else int(i) for i in ids], pa.int64())
-            return pa.RecordBatch.from_arrays([doc, pa.array(sizes), pa.array(sums), pa.array(backed)], names=["doc_id", "n_words", "log_sum", "n_backoff"])
+            return pa.RecordBatch.from_arrays([doc, pa.array(sizes), pa.array(sums), pa.array(backed), pa.array(single)], names=["doc_id", "n_words", "log_sum", "n_backoff", "n_single"])
 
         for batch in lean(batches):
             for b, bucket, body in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), batch.column(3), strict=True):
@@ -182,17 +198,18 @@ def _score(order: int, least: int):
     return score
 
 
-def score_documents(documents: DataFrame, order: int = 2, least: int = LEAST) -> DataFrame:
-    """doc_id, n_words, n_backoff (words scored by their own count), score (null without words)."""
+def score_documents(documents: DataFrame, order: int = ORDER, least: int = LEAST) -> DataFrame:
+    """doc_id, n_words, n_backoff (words scored by their own count), n_single (words whose longest n-gram occurs once in
+    the corpus), score (null without words)."""
     spark = documents.sparkSession
     batch_rows(spark, 10000)
     size = documents.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n = partitions(spark)
-    buckets = max(n, -(-size // BUCKET))
-    asked = documents.select("doc_id", "text").mapInArrow(_ask(int(buckets), order), ROWS)
-    answered = asked.repartition(n, "route").sortWithinPartitions("route").mapInArrow(_answer, ROWS)
-    met = answered.repartition(n, "block").sortWithinPartitions("block", "bucket").mapInArrow(_score(order, least), SCORED)
+    buckets = int(max(n, -(-size // BUCKET)))
+    exploded = documents.select("doc_id", "text").mapInArrow(_explode(buckets, order), ROWS)
+    joined = exploded.repartition(n, "route").sortWithinPartitions("route").mapInArrow(_count_and_join(buckets), ROWS)
+    met = joined.repartition(n, "block").sortWithinPartitions("block", "bucket").mapInArrow(_score(order, least), SCORED)
     per = stage(met, "scores")
     words = per.agg(F.sum("n_words")).first()[0] or 1
     mean = (F.col("log_sum") - F.col("n_backoff") * F.log(F.lit(float(words)))) / F.col("n_words")
-    return per.select("doc_id", "n_words", "n_backoff", F.when(F.col("n_words") > 0, mean).alias("score"))
+    return per.select("doc_id", "n_words", "n_backoff", "n_single", F.when(F.col("n_words") > 0, mean).alias("score"))

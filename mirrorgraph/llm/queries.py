@@ -36,11 +36,6 @@ def op6_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.withColumn("score", F.round("score", 6))
 
 
-def op6_backoff_full_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    scored = backoff.score_documents(table(spark, sf_dir, "documents"), order=3, least=1)
-    return scored.withColumn("score", F.round("score", 6))
-
-
 def op7_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     judged = hostrules.host_rules(table(spark, sf_dir, "documents")).drop("source")
     return judged.withColumn("host_rate", F.round("host_rate", 9))
@@ -65,7 +60,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_warc_revisits": op4_warc_revisits,
     "op5_near_duplicates": op5_near_duplicates,
     "op6_backoff_scores": op6_backoff_scores,
-    "op6_backoff_full_scores": op6_backoff_full_scores,
     "op7_host_rules": op7_host_rules,
     "op8_repeated_bytes": op8_repeated_bytes,
     "op9_toxicity": op9_toxicity,
@@ -108,16 +102,22 @@ from documents d join c using (doc_id) left join n using (doc_id)
 OP6 = f"""
 with w as (select row_number() over () as r, doc_id, {WORDS.format("coalesce(text, '')")} as words from documents),
 u as (select r, unnest(words) as word, generate_subscripts(words, 1) as i from w),
-g as (select r, i, word, lag(word) over (partition by r order by i) as before from u),
+g as (select r, i, word, lag(word) over p as before, lag(word, 2) over p as first from u window p as (partition by r order by i)),
 one as (select word, count(*) as c from u group by 1),
-two as (select before, word, count(*) as c from g where before is not null group by 1, 2 having count(*) >= 2),
+two as (select before, word, count(*) as c from g where before is not null group by 1, 2),
+three as (select first, before, word, count(*) as c from g where first is not null group by 1, 2, 3),
 n as (select count(*) as n from u),
 s as (
-  select g.r, case when two.c is not null then ln(two.c / b.c) when g.before is null then ln(o.c / n) else ln(0.4::double * o.c / n) end as v,
-    (two.c is null)::bigint as backed
-  from g join one o on o.word = g.word left join one b on b.word = g.before left join two on two.before = g.before and two.word = g.word, n),
-p as (select r, count(*) as n_words, sum(backed)::bigint as n_backoff, sum(v) / count(*) as score from s group by 1)
-select doc_id, coalesce(n_words, 0) as n_words, coalesce(n_backoff, 0) as n_backoff, round(score, 6) as score from w left join p using (r)
+  select g.r, coalesce(t.c, b.c, o.c) as c, g.before is null as alone,
+    case when t.c is not null then ln(t.c / h.c) when b.c is not null then ln(b.c / f.c) else ln(o.c / n) end as v
+  from g join one o on o.word = g.word
+    left join one f on f.word = g.before
+    left join two b on b.before = g.before and b.word = g.word
+    left join two h on h.before = g.first and h.word = g.before
+    left join three t on t.first = g.first and t.before = g.before and t.word = g.word, n),
+p as (select r, count(*) as n_words, count(*) filter (alone) as n_backoff, count(*) filter (c = 1) as n_single, sum(v) / count(*) as score from s group by 1)
+select doc_id, coalesce(n_words, 0) as n_words, coalesce(n_backoff, 0) as n_backoff, coalesce(n_single, 0) as n_single, round(score, 6) as score
+from w left join p using (r)
 """
 
 OP7 = f"""

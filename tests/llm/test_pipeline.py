@@ -70,12 +70,12 @@ def test_backoff_equals_a_plain_count(spark):
             else:
                 total += math.log((backoff.BACKOFF if a else 1) * one[b] / n)
         want.append((str(i), len(w), round(total / len(w), 9) if w else None))
-    got = [(str(r["doc_id"]), r["n_words"], None if r["score"] is None else round(r["score"], 9)) for r in backoff.score_documents(docs).collect()]
+    got = [(str(r["doc_id"]), r["n_words"], None if r["score"] is None else round(r["score"], 9)) for r in backoff.score_documents(docs, 2, 2).collect()]
     assert sorted(got, key=str) == sorted(want, key=str)
     assert backoff.score_documents(docs.limit(0)).count() == 0
 
 
-def test_backoff_of_every_ngram_equals_a_plain_count(spark):
+def test_backoff_of_every_ngram_equals_a_plain_count(spark, monkeypatch):
     rng = random.Random(32)
     rows = [(i, " ".join(rng.choice("abcdefgh") for _ in range(rng.randrange(9)))) for i in range(40)]
     rows += [(100, None), (101, "rare pair here once"), (102, "a\x00b a\x01b a\x00b"), (103, "z"), (3, rows[3][1])]
@@ -87,7 +87,9 @@ def test_backoff_of_every_ngram_equals_a_plain_count(spark):
             return counts[gram] / total
         return counts[gram] / counts[gram[:-1]] if counts[gram] >= least else backoff.BACKOFF * value(gram[1:], least)
 
-    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    monkeypatch.setattr(backoff, "BLOCK", 64)  # several blocks and buckets
+    monkeypatch.setattr(backoff, "BUCKET", 40)
+    docs = spark.createDataFrame([(*r, 1, 2) for r in rows], "doc_id long, text string, block long, bucket int").repartition(3)
     for order, least in ((2, 2), (3, 1), (3, 2)):
         want = []
         for i, t in rows:
@@ -96,3 +98,16 @@ def test_backoff_of_every_ngram_equals_a_plain_count(spark):
             want.append((i, len(w), round(sum(logs) / len(w), 9) if w else None))
         got = [(r["doc_id"], r["n_words"], None if r["score"] is None else round(r["score"], 9)) for r in backoff.score_documents(docs, order, least).collect()]
         assert sorted(got, key=str) == sorted(want, key=str)
+
+
+def test_packed_keys_come_back():
+    import numpy as np
+    import zstandard
+
+    rng = np.random.default_rng(4)
+    for size in (1, 2, 500):
+        keys = np.unique(rng.integers(1 << 50, 1 << 56, size).astype(np.uint64))
+        counts = rng.integers(1, 1 << 31, len(keys))
+        body = backoff.packed(zstandard.ZstdCompressor(), keys, np.uint64(1 << 50), counts)
+        got = backoff.unpacked(zstandard.ZstdDecompressor(), body, np.uint64(1 << 50))
+        assert (got[0] == keys).all() and (got[1] == counts).all()
