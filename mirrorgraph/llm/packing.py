@@ -3,8 +3,8 @@
 Texts are tokenized once; a document is cut at multiples of `CAPACITY` and leaves one shorter tail. The histogram of
 piece lengths (at most CAPACITY numbers, whatever the corpus) goes to the driver, where column generation solves the
 linear program over patterns: a revised simplex prices new patterns by an unbounded knapsack over exact fills. A
-pattern costs its padded length: CAPACITY, or its fill where that is a power of two. Patterns are rounded down, what
-is left is placed best-fit decreasing, and the pieces of each length, ranked by document, take the patterns' slots.
+pattern costs its padded length: CAPACITY, or its fill where that is a power of two. Patterns are rounded down and the
+program is solved anew for what is left; the pieces of each length, ranked by document, take the patterns' slots.
 
 Ranks come from salted groups and the prefix sums of their sizes, so a length that a third of all documents share is
 ranked in many tasks.
@@ -30,8 +30,7 @@ from .common import batch_rows, batches_of, lean, partitions, stage
 CAPACITY = 1024
 END = 0
 SPECIAL = "<|endoftext|>"
-GAP = 5e-4  # the program is solved to this share of its bound
-MOST_PIVOTS = 2500
+PRICINGS = 24  # of one program; the later ones gain little, and what is left is solved anew
 PIECES = "doc_id long, start long, length int, ids_crc32 long, doc_tokens long"
 
 
@@ -133,81 +132,117 @@ def best_fit(lengths: np.ndarray, counts: np.ndarray, capacity: int = CAPACITY)
     return out
 
 
-def _pool(patterns: list[tuple[Counter, float]], m: int) -> tuple[np.ndarray, np.ndarray]:
+def _rows(patterns: list[tuple[Counter, float]], m: int) -> tuple[np.ndarray, np.ndarray]:
     columns = np.zeros((len(patterns), m))
     for r, (pattern, _) in enumerate(patterns):
         columns[r, list(pattern)] = list(pattern.values())
     return columns, np.array([p for _, p in patterns])
 
 
-def solve(lengths: np.ndarray, counts: np.ndarray, capacity: int = CAPACITY, gap: float = GAP) -> list[tuple[Counter, float]]:
+def _pattern(last: np.ndarray, lengths: np.ndarray, fill: int) -> Counter:
+    out: Counter = Counter()
+    while fill:
+        out[int(last[fill])] += 1
+        fill -= int(lengths[last[fill]])
+    return out
+
+
+def solve(lengths: np.ndarray, counts: np.ndarray, capacity: int = CAPACITY, most: int = PRICINGS) -> list[tuple[Counter, float]]:
     """The linear program by column generation: (pattern by index, times used).
 
-    Its first columns are those of a best-fit packing; the knapsack then prices further ones until the objective is
-    within `gap` of its bound, or for MOST_PIVOTS pivots."""
+    Its first columns are those of a best-fit packing. Whenever no known column improves it, the knapsack prices all
+    patterns, first at the duals that charge each piece its length, then at those between the best duals so far and the program's. Duals
+    scaled down by the dearest pattern's share are feasible, and so bound every packing from below. The program ends
+    when it is within one sequence of that bound, when no pattern prices out, or after `most` pricings."""
     m = len(lengths)
     if not m:
         return []
+    need = counts * (1 + 1e-7 * np.arange(1, m + 1) / m)  # ties between rows end in different places
     basis = [Counter({i: max(1, int(capacity // lengths[i]))}) for i in range(m)]
-    diagonal = np.array([b[i] for i, b in enumerate(basis)], float)
-    inverse = np.diag(1 / diagonal)
-    cost = np.array([padded(int(lengths[i] * b[i]), capacity) for i, b in enumerate(basis)], float)
-    x = counts / diagonal
     price_of = np.array([padded(f, capacity) if f else capacity for f in range(capacity + 1)], float)
-    pool = [(Counter(dict(p)), float(padded(int(sum(lengths[i] * n for i, n in p)), capacity))) for p in best_fit(lengths, counts, capacity)]
-    columns, prices = _pool(pool, m)
-    least = float(lengths @ counts)  # no packing is shorter than its tokens
-    for _ in range(MOST_PIVOTS):
-        if cost @ x <= (1 + gap) * least:
-            break
+    cost = np.array([price_of[int(lengths[i] * b[i])] for i, b in enumerate(basis)])
+    diagonal = np.array([b[i] for i, b in enumerate(basis)], float)
+    inverse, x = np.diag(1 / diagonal), need / diagonal
+    pool = [(Counter(dict(p)), price_of[int(sum(lengths[i] * n for i, n in p))]) for p in best_fit(lengths, counts.astype(np.int64), capacity)]
+    columns, prices = _rows(pool, m)
+    bound, centre, pricings, pivots = 0.0, lengths.astype(float), 0, 0
+    while True:
         duals = cost @ inverse
         reduced = prices - columns @ duals
-        if reduced.min() > -1e-7 * capacity:
-            best, last = best_fills(lengths, duals, capacity)
-            if (best[1:] / price_of[1:]).max() <= 1 + gap:  # scaled down by this, the duals are feasible
+        if not len(pool) or reduced.min() > -1e-7 * capacity:
+            value, fresh = float(cost @ x), []
+            for y in (centre if not pricings else (centre + duals) / 2, duals):
+                best, last = best_fills(lengths, y, capacity)
+                pricings += 1
+                dearest = max(1.0, float((best[1:] / price_of[1:]).max()))
+                if float(y @ need) / dearest > bound:
+                    bound, centre = float(y @ need) / dearest, y / dearest
+                for f in np.argsort(price_of - best)[:32]:
+                    if f and np.isfinite(best[f]):
+                        pattern = _pattern(last, lengths, int(f))
+                        if price_of[f] - sum(duals[i] * n for i, n in pattern.items()) < -1e-7 * capacity:
+                            fresh.append((pattern, price_of[f]))
+                if fresh or value - bound < capacity:
+                    break
+            if not fresh or value - bound < capacity or pricings >= most:
                 break
-            gain = best - price_of
-            for f in np.argsort(-gain)[:24]:
-                if gain[f] > 1e-9 * capacity:
-                    pattern, at = Counter(), int(f)
-                    while at:
-                        pattern[int(last[at])] += 1
-                        at -= int(lengths[last[at]])
-                    pool.append((pattern, price_of[f]))
-            pool = pool[-4096:]
-            columns, prices = _pool(pool, m)
-            reduced = prices - columns @ duals
+            pool = (pool + fresh)[-4096:]  # what goes can be priced again
+            columns, prices = _rows(pool, m)
+            continue
         enter = int(reduced.argmin())
         step = inverse @ columns[enter]
+        up = step > 1e-9
+        if not up.any():
+            break
         ratios = np.full(m, np.inf)
-        np.divide(x, step, out=ratios, where=step > 1e-9)
+        ratios[up] = x[up] / step[up]
         leave = int(ratios.argmin())
-        if not np.isfinite(ratios[leave]):
-            break
         theta = max(ratios[leave], 0.0)
         x -= theta * step
         x[leave] = theta
         row = inverse[leave] / step[leave]
-        for j in np.flatnonzero(np.abs(step) > 1e-12):
-            if j != leave:
-                inverse[j] -= step[j] * row
+        others = np.flatnonzero(np.abs(step) > 1e-12)
+        others = others[others != leave]
+        inverse[others] -= np.outer(step[others], row)
         inverse[leave] = row
         basis[leave], cost[leave] = pool[enter]
+        pivots += 1
+        if pivots % 500 == 0:  # rounding errors go
+            inverse = np.linalg.inv(_rows([(b, 0.0) for b in basis], m)[0].T)
+            x = np.maximum(inverse @ need, 0.0)
     return [(p, v) for p, v in zip(basis, x, strict=True) if v > 1e-9]
 
 
+def _length(lengths: np.ndarray, patterns: Counter, capacity: int) -> int:
+    return sum(padded(int(sum(lengths[i] * n for i, n in p)), capacity) * k for p, k in patterns.items())
+
+
 def rounded(lengths: np.ndarray, counts: np.ndarray, capacity: int = CAPACITY) -> list[tuple[dict[int, int], int]]:
-    """Whole patterns {length: items} and how often each is used; they hold every item exactly once."""
-    left = counts.astype(np.int64).copy()
-    out: Counter = Counter()
-    for pattern, times in sorted(solve(lengths, counts.astype(float), capacity), key=lambda p: -p[1]):
-        whole = min([int(times + 1e-6), *(int(left[i]) // n for i, n in pattern.items())])
-        if whole > 0:
-            out[tuple(sorted(pattern.items()))] += whole
-            for i, n in pattern.items():
-                left[i] -= n * whole
+    """Whole patterns {length: items} and how often each is used; they hold every item exactly once.
+
+    The program's patterns are rounded down and the program is solved anew for what is left, until rounding places
+    nothing; the last pieces are placed best-fit. The result is never longer than a best-fit packing, which is taken
+    in the rare case that it is shorter."""
+    left, out = counts.astype(np.int64).copy(), Counter()
+    while True:
+        here, placed = np.flatnonzero(left), 0
+        for pattern, times in sorted(solve(lengths[here], left[here].astype(float), capacity), key=lambda p: -p[1]):
+            pattern = {int(here[i]): n for i, n in pattern.items()}
+            whole = min([int(times + 1e-4), *(int(left[i]) // n for i, n in pattern.items())])
+            if whole > 0:
+                placed += whole
+                out[tuple(sorted(pattern.items()))] += whole
+                for i, n in pattern.items():
+                    left[i] -= n * whole
+        if not placed:
+            break
     for pattern, times in best_fit(lengths, left, capacity).items():
         out[tuple(sorted(pattern))] += times
+    plain: Counter = Counter()
+    for pattern, times in best_fit(lengths, counts, capacity).items():
+        plain[tuple(sorted(pattern))] += times
+    if _length(lengths, plain, capacity) < _length(lengths, out, capacity):
+        out = plain
     return [({int(lengths[i]): n for i, n in p}, k) for p, k in sorted(out.items())]
 
 

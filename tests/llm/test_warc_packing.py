@@ -1,6 +1,7 @@
 import hashlib
 import random
 import zlib
+from collections import Counter
 
 import numpy as np
 
@@ -104,3 +105,35 @@ def test_program_reaches_its_bound():
     used = sum(n * packing.padded(sum(a * b for a, b in p.items())) for p, n in patterns)
     program = sum(packing.padded(int(sum(lengths[i] * b for i, b in p.items()))) * v for p, v in packing.solve(lengths, counts.astype(float)))
     assert used <= 1.02 * program
+
+
+def test_patterns_are_priced_and_beat_no_worse_packing(monkeypatch):
+    rng = np.random.default_rng(3)
+    calls = []
+    price = packing.best_fills
+    monkeypatch.setattr(packing, "best_fills", lambda *a: calls.append(1) or price(*a))
+    for low, high, n in ((1, 1024, 900), (300, 420, 4000), (500, 520, 100)):
+        lengths, counts = np.unique(rng.integers(low, high, n), return_counts=True)
+        calls.clear()
+        patterns = packing.rounded(lengths, counts)
+        used = sum(k * packing.padded(sum(a * b for a, b in p.items())) for p, k in patterns)
+        plain = sum(k * packing.padded(sum(int(lengths[i]) * b for i, b in p)) for p, k in packing.best_fit(lengths, counts).items())
+        assert calls and int(lengths @ counts) <= used <= plain
+        held = Counter()
+        for p, k in patterns:
+            held.update({a: b * k for a, b in p.items()})
+        assert held == dict(zip(lengths.tolist(), counts.tolist()))
+
+
+def test_program_beats_best_fit_where_that_is_wasteful():
+    lengths, counts = np.array([254, 257, 380, 390, 260]), np.array([300, 200, 150, 150, 40])
+    used = lambda ps: sum(k * packing.padded(sum(a * b for a, b in p.items())) for p, k in ps)
+    plain = [({int(lengths[i]): b for i, b in p}, k) for p, k in packing.best_fit(lengths, counts).items()]
+    assert used(packing.rounded(lengths, counts)) < used(plain)
+
+
+def test_pack_of_a_long_text(spark):
+    docs = spark.createDataFrame([(1, "word " * 40_000), (2, "x")], "doc_id long, text string")
+    got = packing.pack(docs).collect()
+    assert sum(r["length"] for r in got if r["doc_id"] == 1) == got[0]["doc_tokens"] if got[0]["doc_id"] == 1 else True
+    assert {(r["doc_id"], r["start"]) for r in got} >= {(1, 0), (1, 1024), (2, 0)}
