@@ -24,6 +24,7 @@ ties take the smallest doc_id; repeated rows are copies of each other.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -169,6 +170,7 @@ def components(edges: DataFrame, tag: str = "components") -> DataFrame:
         unstage(now, large)
         now = after
         if mark == before:
+            # The caller writes this anew; `now` is left to it.
             return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(
                 now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct()
             )
@@ -206,14 +208,16 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
     packed = documents.select(*row_key(), "text").mapInArrow(_pack, f"{KEYS}, packed binary")
     texts = packed.join(needed, KEY[: len(first)]).select("digest", "packed")
     sets = stage(texts.mapInArrow(_sets, SETS).dropDuplicates(["digest"]), "sets")
-    tried = stage(pairs, "pairs")
-    links = stage(verified(tried, sets), "links")
+    tried = [stage(pairs, "pairs")]
+    links = stage(verified(tried[0], sets), "links")
     labels, lo = stage(components(links), "labels"), 1
+    unstage(links)
     ranked = stage(_torn(members, crossed, labels, sets), "ranked")
+    unstage(members, crossed)
     while True:
         most, hi = ranked.agg(F.max("rank")).first()[0] or 0, CENTRES * lo - 1
         if most == 0:
-            return labels
+            break
         centres = ranked.where(F.col("rank").between(lo, hi)).select("bucket", *(F.col(c).alias(f"{c}_a") for c in ("digest", "n", "shared", "root", "rank", "earlier", "fold")))
         once = (F.col("rank") == 0) | (F.col("rank") > F.col("rank_a"))
         enough = 7 * F.least("shared", "shared_a") >= 3 * (F.col("n") + F.col("n_a"))
@@ -221,19 +225,24 @@ def class_links(classes: DataFrame, documents: DataFrame) -> DataFrame:
             ranked.join(centres, "bucket")
             .where(once & (F.col("root") != F.col("root_a")) & enough & _compatible("n", "n_a") & possible("fold", "n", "fold_a", "n_a") & ~F.arrays_overlap("earlier", "earlier_a"))
             .select(F.greatest("digest_a", "digest").alias("a"), F.least("digest_a", "digest").alias("b"))
-            .join(tried, ["a", "b"], "left_anti")
+            .join(reduce(DataFrame.unionByName, tried), ["a", "b"], "left_anti")
         )
-        fresh = stage(fresh, "pairs")
-        found = stage(verified(fresh, sets), "links")
-        tried = tried.unionByName(fresh)
-        if not found.isEmpty():
+        tried.append(stage(fresh, "pairs"))
+        found = stage(verified(tried[-1], sets), "links")
+        linked = not found.isEmpty()
+        if linked:
             known = labels.select(F.col("node").alias("a"), F.col("root").alias("b"))
-            labels = stage(components(known.unionByName(found)), "labels")
+            before, labels = labels, stage(components(known.unionByName(found)), "labels")
+            unstage(before)
+        unstage(found)
         if most <= hi:
-            return labels
-        if not found.isEmpty():
-            ranked = stage(_still_torn(ranked, labels), "ranked")
+            break
+        if linked:
+            before, ranked = ranked, stage(_still_torn(ranked, labels), "ranked")
+            unstage(before)
         lo = hi + 1
+    unstage(ranked, sets, *tried)
+    return labels
 
 
 def _apart(members: DataFrame) -> DataFrame:
