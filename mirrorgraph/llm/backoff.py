@@ -10,8 +10,8 @@ exploded n-grams (bucket, block of texts, sorted keys, counts within the block),
 however often it occurs; the count table (bucket, keys, counts), a bucket being a range of hashes; and their join by bucket (block,
 bucket, counts in the corpus), which is summed per document. A bucket's table is made of the rows that are joined to
 it, so both are done where the rows meet, and n-grams are shuffled once. A block sends nothing to a bucket that it has no n-gram for, so
-there are never more rows than distinct n-grams of blocks. Keys are 54 bits of a hash and the n-gram's length, packed
-as differences of neighbours.
+there are never more rows than distinct n-grams of blocks. Keys are `BITS` bits of a hash, packed as differences of
+neighbours.
 
 Defined results: null, empty and blank texts have no words and a null score; repeated rows all count and get equal
 scores; other columns are not read; no documents give no rows.
@@ -34,7 +34,8 @@ BACKOFF = 0.4
 ORDER, LEAST = 3, 1
 BLOCK = 6 << 20  # bytes of text in a block
 BUCKET = 10 << 20  # bytes of text for each bucket of the count table
-BITS = 56  # of a key
+BITS = 52  # of a key; a share of (distinct n-grams) / 2**BITS meets another's, so larger corpora want more, up to 60
+PLACES = -(-BITS // 8)
 A, B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 ROWS = "route long, block long, bucket int, body binary"
 
@@ -46,7 +47,7 @@ def grams(texts: list[bytes], hashes: WordHashes, order: int = ORDER) -> tuple[n
     sizes = np.fromiter(map(len, each), np.int64, len(each))
     w = np.concatenate(each) if each else np.empty(0, np.uint64)
     at = np.arange(len(w)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
-    raw, keys = w, [_key(mix(w), 1)]
+    raw, keys = w, [_key(w, 1)]
     for n in range(2, order + 1):
         raw = np.concatenate([np.zeros(min(1, len(w)), np.uint64), mix(raw[:-1] * A + w[1:] * B)])
         keys.append(np.where(at >= n - 1, _key(raw, n), np.uint64(0)))
@@ -54,7 +55,7 @@ def grams(texts: list[bytes], hashes: WordHashes, order: int = ORDER) -> tuple[n
 
 
 def _key(hashed: np.ndarray, n: int) -> np.ndarray:
-    return hashed >> np.uint64(66 - BITS) << np.uint64(2) | np.uint64(n - 1)
+    return np.maximum(mix(hashed + A * np.uint64(n)) >> np.uint64(64 - BITS), np.uint64(1))
 
 
 def distinct(keys: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -69,17 +70,17 @@ def _bounds(buckets: int) -> np.ndarray:
 
 def packed(squeeze, keys: np.ndarray, low: np.uint64, counts: np.ndarray) -> bytes:
     """Sorted keys from `low` as differences, and counts, each by byte places."""
-    steps = np.diff(keys, prepend=low).astype("<u8").view(np.uint8).reshape(-1, 8)[:, : BITS // 8]
+    steps = np.diff(keys, prepend=low).astype("<u8").view(np.uint8).reshape(-1, 8)[:, : PLACES]
     c = counts.astype("<u4").view(np.uint8).reshape(-1, 4)
     return squeeze.compress(np.concatenate([steps.T.ravel(), c.T.ravel()]).tobytes())
 
 
 def unpacked(unpack, body: bytes, low: np.uint64) -> tuple[np.ndarray, np.ndarray]:
-    places = np.frombuffer(unpack.decompress(body), np.uint8).reshape(BITS // 8 + 4, -1)
+    places = np.frombuffer(unpack.decompress(body), np.uint8).reshape(PLACES + 4, -1)
     steps = np.zeros((places.shape[1], 8), np.uint8)
-    steps[:, : BITS // 8] = places[: BITS // 8].T
+    steps[:, : PLACES] = places[: PLACES].T
     keys = np.cumsum(steps.view("<u8").ravel(), dtype=np.uint64) + low
-    return keys, np.ascontiguousarray(places[BITS // 8 :].T).view("<u4").ravel()
+    return keys, np.ascontiguousarray(places[PLACES :].T).view("<u4").ravel()
 
 
 def _explode(buckets: int, order: int):
@@ -87,6 +88,7 @@ def _explode(buckets: int, order: int):
 
     def explode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         squeeze, hashes, bounds = zstandard.ZstdCompressor(level=1), WordHashes(), _bounds(buckets)
+        whole = zstandard.ZstdCompressor(level=9)
         block = TaskContext.get().partitionId() << 32
         for batch in lean(batches):
             for part in batches_of(batch, "text", BLOCK):
@@ -99,7 +101,7 @@ def _explode(buckets: int, order: int):
                     rows.append((b, block, b, packed(squeeze, keys[here], bounds[b], counts[here])))
                 ids = np.array([(1 << 62) if i is None else i for i in part.column(0).to_pylist()], "<i8").tobytes()
                 sizes = np.fromiter(map(len, texts), "<i8", len(texts)).tobytes()
-                body = squeeze.compress(sizes + b"".join(texts))
+                body = whole.compress(sizes + b"".join(texts))
                 rows.append(((1 << 40) + block, block, -1, len(ids).to_bytes(8, "little") + ids + body))
                 block += 1
                 yield _rows(rows)

@@ -106,7 +106,7 @@ def test_packed_keys_come_back():
 
     rng = np.random.default_rng(4)
     for size in (1, 2, 500):
-        keys = np.unique(rng.integers(1 << 50, 1 << 56, size).astype(np.uint64))
+        keys = np.unique(rng.integers(1 << 50, 1 << 52, size).astype(np.uint64))
         counts = rng.integers(1, 1 << 31, len(keys))
         body = backoff.packed(zstandard.ZstdCompressor(), keys, np.uint64(1 << 50), counts)
         got = backoff.unpacked(zstandard.ZstdDecompressor(), body, np.uint64(1 << 50))
