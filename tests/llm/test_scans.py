@@ -124,6 +124,94 @@ def test_surrogates_of_distinct_people_stay_distinct(spark):
     assert len(new) == len(names)
 
 
+def test_people_are_followed_through_a_text(spark):
+    rows = [
+        (1, "Mr. John Smith met Mrs. Anna Müller-Schmidt and Mr. O'Neil. Later Smith said, John Smith left. SMITH came, Schmidt did not, nor O'Neil. A smithy stands."),
+        (2, "Dr. John Smith, (017) 555-7713 and 0175557713"),
+        (3, "Smith without a title is no find here"),
+    ]
+    got = {r["doc_id"]: r["text"] for r in surrogates.replace_in_documents(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    m = re.fullmatch(r"Mr\. (\w+) (\w+) met Mrs\. (\w+) (\w+)-(\w+) and Mr\. (\w+)\. Later (\w+) said, (\w+) (\w+) left\. (\w+) came, (\w+) did not, nor (\w+)\. A smithy stands\.", got[1])
+    given, family, _, _, second, third, *later = m.groups()
+    assert later == [family, given, family, family.upper(), second, third]
+    n = re.fullmatch(r"Dr\. (\w+) (\w+), \((\d{3})\) (\d{3})-(\d{4}) and (\d{10})", got[2])
+    assert (n[1], n[2]) == (given, family) and n[3] + n[4] + n[5] == n[6]
+    assert got[3] == rows[2][1] and not re.search("John|Anna|Neil|Müller", got[1])
+    male = surrogates.GIVEN["m", "latin"].split()
+    assert any(given.startswith(x) for x in male)  # Mr. tells, Dr. does not
+
+
+def account_rest(account):
+    return int("".join(str(int(c, 36)) for c in account[4:] + account[:4])) % 97
+
+
+def test_surrogates_of_a_corpus_equal_a_plain_reading(spark):
+    """Distinct, coreferent, of one format, and never an original, over whole tables and many made-up finds."""
+    import regex
+
+    rng = random.Random(9)
+    digits = lambda n: "".join(rng.choice("0123456789") for _ in range(n))
+    rows = [(r["doc_id"], r["text"]) for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").collect()]
+    for i in range(400):
+        body = digits(18)
+        account = "DE" + f"{98 - account_rest('DE00' + body):02d}" + body
+        made = [f"Herr {rng.choice('ABCDEFG')}{rng.choice(['ort', 'elk', 'umm'])}{rng.choice('abcdefgh')}a", f"{digits(3)} {digits(3)} {digits(4)}", account, f"u{digits(3)}@mail.example", digits(rng.choice([9, 12, 16]))]
+        rows.append((10**6 + i, " and ".join(rng.sample(made, 4)) + "."))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    new = {(r["doc_id"]): r["text"] for r in surrogates.replace_in_documents(docs).collect()}
+    assert len(new) == len(rows)
+    found, seen = regex.compile(surrogates.FOUND), {}
+    for i, text in rows:
+        if not found.search(text or ""):
+            assert new[i] == text
+            continue
+        names = {w for n in found.findall(text) if regex.match(surrogates.TITLE, n) for x in regex.sub(surrogates.TITLE, "", n).split(" ") for w in [x, *x.split("-")]}
+        forms = sorted({f for w in names for f in (w, w.title(), w.upper()) if len(w) > 1}, key=lambda w: (-len(w), w))
+        pattern = regex.compile(surrogates.FOUND + (r"|(?<![\p{L}'’-])(?:" + "|".join(map(regex.escape, forms)) + r")(?!\p{L})" if forms else ""))
+        at, place = 0, 0
+        for m in pattern.finditer(text):
+            gap, find = text[at : m.start()], m[0]
+            assert new[i][place : place + len(gap)] == gap
+            place += len(gap)
+            at = m.end()
+            if regex.match(r"[\p{L}'’. -]+$", find):  # a name: as long as its letters go
+                size = regex.match(r"(?:(?:Mrs|Ms|Miss|Frau|Mme|Mlle|Sra|Señora|Г-жа|Κα|Mr|Herr|Sr|Señor|Г-н|Κος|Dr|Prof)\.?\x20)?[\p{L}'’-]+(?: [\p{L}'’-]+)?" if " " in regex.sub(surrogates.TITLE, "", find) else r"(?:(?:Mrs|Ms|Miss|Frau|Mme|Mlle|Sra|Señora|Г-жа|Κα|Mr|Herr|Sr|Señor|Г-н|Κος|Dr|Prof)\.?\x20)?[\p{L}'’-]+", new[i][place:]).end()
+                a, b = regex.sub(surrogates.TITLE, "", find), regex.sub(surrogates.TITLE, "", new[i][place : place + size])
+                pairs = [("surname", x, y) for x, y in zip(a.split(" ")[-1].split("-"), b.split(" ")[-1].split("-"), strict=True)] if regex.match(surrogates.TITLE, find) else []
+            elif "@" in find:
+                size = regex.match(r"[a-z0-9._%+-]+@m\w{6}\.example", new[i][place:], regex.I).end()
+                pairs = [("mail", find, new[i][place : place + size])]
+            elif regex.fullmatch(r"[0-9]{1,3}(?:\.[0-9]{1,3}){3}", find):
+                size = regex.match(r"[0-9]+(?:\.[0-9]+){3}", new[i][place:]).end()
+                pairs = [("address", find, new[i][place : place + size])]
+            else:
+                size = len(find)
+                b = new[i][place : place + size]
+                assert regex.sub("[0-9]", "0", find) == regex.sub("[0-9]", "0", b)
+                kind = "account" if find[0].isalpha() else "number"
+                pairs = [(kind, regex.sub("[^A-Z0-9]", "", find) if kind == "account" else regex.sub("[^0-9]", "", find), regex.sub("[^A-Z0-9]", "", b) if kind == "account" else regex.sub("[^0-9]", "", b))]
+                if kind == "account" and account_rest(pairs[0][1]) == 1:
+                    assert account_rest(pairs[0][2]) == 1
+            place += size
+            for kind, a, b in pairs:
+                assert seen.setdefault((kind, a.lower()), b.lower()) == b.lower()
+        assert new[i][place:] == text[at:]
+    for kind in {k for k, _ in seen}:
+        mine = {a: b for (k, a), b in seen.items() if k == kind}
+        assert len(set(mine.values())) == len(mine) and not set(mine) & set(mine.values())
+    assert len(seen) > 1000
+
+
+def test_surrogates_of_degenerate_tables(spark):
+    rows = [(1, "x" * 200_000 + " a@b.example " + "y" * 200_000, 5, 6), (None, "call 0175557713", 5, 6), (None, "call 0175557713", 5, 6), (2, None, 5, 6)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, n_replaced long, kind int")
+    out = surrogates.replace_in_documents(docs)
+    got = out.collect()
+    assert out.columns == [*docs.columns, "n_replaced_1"] and sorted(r["n_replaced_1"] for r in got) == [0, 1, 1, 1] and {r["n_replaced"] for r in got} == {5}
+    assert len({r["text"] for r in got if r["doc_id"] is None and r["text"]}) == 1
+    assert surrogates.replace_in_documents(docs.limit(0)).count() == 0
+
+
 def test_text_statistics_equal_a_plain_count():
     rng = random.Random(7)
     for _ in range(200):
