@@ -1,9 +1,12 @@
 """Host-level quality rules.
 
-Every document is judged by document rules; failures are summed by host, each host's failure rate is shrunk
-towards the corpus with a beta prior fitted by moments over the hosts, and the host's verdict goes back to its
-documents. A host is condemned when even the optimistic end of its shrunken rate is above `max_rate`, so that a
-few bad documents never take a host's clean ones with them.
+Every document is judged by document rules; failures of each rule are summed by host, and each host's failure rates are shrunk
+towards the corpus with beta priors fitted by moments over the hosts. The hosts' verdicts go back to their documents:
+
+* base rules (too few words, too many repeated ones) always hold; a host is condemned when even the optimistic end of
+  its shrunken rate of base failures is above `max_rate`, so that a few bad documents never take a host's clean ones with them;
+* soft rules (symbols, repeated lines, lengths of words) have exceptions: a host's documents are held to one only where the host's shrunken
+  rate of failing it is above `strict_rate`. Elsewhere a failure is taken for an accident and forgiven.
 
 Defined results: null text counts as no words (fails); null host is a host of its own; no documents give no rows;
 repeated rows are judged one by one; other columns are carried only by `filter_documents`.
@@ -12,6 +15,7 @@ repeated rows are judged one by one; other columns are carried only by `filter_d
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -23,8 +27,10 @@ from .common import batch_rows, join_keys, lean, stage
 SYMBOLS = "#*$%&|<>"
 MIN_WORDS = 50
 MAX_RATE = 0.5
+STRICT_RATE = 0.05
 Z = 3.0
-FAILED, HOST = "__failed", "__host"  # names that no input column has
+SOFT = ("symbols", "lines", "lengths")
+FAILED, HOST, HELD = "__failed", "__host", "__held"  # names that no input column has
 STATS = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long"
 
 
@@ -74,48 +80,67 @@ def document_stats(documents: DataFrame, keep: list[str]) -> DataFrame:
 
 
 def with_base_verdict(stats: DataFrame) -> DataFrame:
-    return stats.withColumn(
-        "base_failed", (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
+    """stats with base_failed and <rule>_failed of the soft rules."""
+    n = F.col("n_words")
+    return stats.withColumns(
+        {
+            "base_failed": (n < MIN_WORDS) | (100 * F.col("n_repeat_words") > 50 * n),
+            "symbols_failed": 10 * F.col("n_symbols") > n,
+            "lines_failed": 100 * F.col("n_dup_lines") > 3 * n,
+            "lengths_failed": (F.col("word_chars") < 2 * n) | (F.col("word_chars") > 30 * n),
+        }
     )
 
 
-def host_verdicts(judged: DataFrame, host: str = "source", max_rate: float = MAX_RATE) -> DataFrame:
-    """One row per host: documents, failures, prior, shrunken rate, its optimistic end, condemned or not.
+def host_verdicts(judged: DataFrame, host: str = "source", max_rate: float = MAX_RATE, strict_rate: float = STRICT_RATE) -> DataFrame:
+    """One row per host: documents, base failures, their shrunken rate and its optimistic end, condemned or not; of each
+    soft rule <rule>_rate and <rule>_strict.
 
-    The beta prior has the hosts' mean rate and, beyond binomial noise, their variance (method of moments); where
+    A rule's beta prior has the hosts' mean rate and, beyond binomial noise, their variance (method of moments); where
     the hosts vary no more than chance, the prior's strength is at its upper bound of 10**6 documents.
     """
+    rules = ("base", *SOFT)
     counts = judged.groupBy(F.col(host).alias("host")).agg(
-        F.count(F.lit(1)).alias("n_docs"), F.sum(F.col("base_failed").cast("long")).alias("n_failed")
+        F.count(F.lit(1)).alias("n_docs"), *(F.sum(F.col(f"{r}_failed").cast("long")).alias(f"n_{r}") for r in rules)
     )
-    rate = F.col("n_failed") / F.col("n_docs")
+    rate = lambda r: F.col(f"n_{r}") / F.col("n_docs")
     moments = counts.agg(
-        (F.sum("n_failed") / F.sum("n_docs")).alias("mean"),
         F.avg(1.0 / F.col("n_docs")).alias("inv_n"),
-        F.avg(rate * rate).alias("square"),
-        F.avg(rate).alias("plain"),
-    ).select(
-        "mean",
-        "inv_n",
-        (F.col("square") - 2 * F.col("plain") * F.col("mean") + F.col("mean") * F.col("mean")).alias("spread"),
-    )
-    mean, inv_n, spread = (x or 0.0 for x in moments.first())  # three numbers, whatever the input
-    noise = mean * (1 - mean)
-    strength = max(noise / max(spread - noise * inv_n, noise / 1e6) - 1, 1e-3) if noise > 0 else 1.0
-    total = F.col("n_docs") + F.lit(strength)
-    shrunk = counts.withColumn("host_rate", (F.col("n_failed") + F.lit(mean * strength)) / total)
-    deviation = F.sqrt(F.col("host_rate") * (1 - F.col("host_rate")) / (total + 1))
-    return shrunk.withColumn("host_rate_low", F.col("host_rate") - Z * deviation).select(
-        "host", "n_docs", "n_failed", "host_rate", "host_rate_low", (F.col("host_rate_low") > max_rate).alias("host_failed")
+        *(F.struct((F.sum(f"n_{r}") / F.sum("n_docs")).alias("mean"), F.avg(rate(r) * rate(r)).alias("square"), F.avg(rate(r)).alias("plain")).alias(r) for r in rules),
+    ).first()  # a few numbers, whatever the input
+    inv_n = moments["inv_n"] or 0.0
+    shrunk = counts
+    for r in rules:
+        mean, square, plain = (x or 0.0 for x in moments[r])
+        spread = square - 2 * plain * mean + mean * mean
+        noise = mean * (1 - mean)
+        strength = max(noise / max(spread - noise * inv_n, noise / 1e6) - 1, 1e-3) if noise > 0 else 1.0
+        total = F.col("n_docs") + F.lit(strength)
+        shrunk = shrunk.withColumn(f"{r}_rate", (F.col(f"n_{r}") + F.lit(mean * strength)) / total)
+        if r == "base":
+            deviation = F.sqrt(F.col("base_rate") * (1 - F.col("base_rate")) / (total + 1))
+            shrunk = shrunk.withColumn("host_rate_low", F.col("base_rate") - Z * deviation)
+    return shrunk.select(
+        "host",
+        "n_docs",
+        F.col("n_base").alias("n_failed"),
+        F.col("base_rate").alias("host_rate"),
+        "host_rate_low",
+        (F.col("host_rate_low") > max_rate).alias("host_failed"),
+        *(c for r in SOFT for c in (F.col(f"{r}_rate"), (F.col(f"{r}_rate") > strict_rate).alias(f"{r}_strict"))),
     )
 
 
 def join_verdicts(judged: DataFrame, verdicts: DataFrame, host: str = "source") -> DataFrame:
-    """judged with the host's verdict and `kept`. The join is left to Spark: hosts are few per document, and hot hosts
-    are split by adaptive execution."""
-    v = verdicts.select(F.col("host").alias(HOST), "host_rate", "host_failed")
+    """judged with the host's verdicts, `rule_failed` (a soft rule that the host is held to) and `kept`. The join is left to
+    Spark: hosts are few per document, and hot hosts are split by adaptive execution."""
+    strict = [f"{r}_strict" for r in SOFT]
+    v = verdicts.select(F.col("host").alias(HOST), "host_rate", "host_failed", *strict)
     joined = judged.join(v, judged[host].eqNullSafe(v[HOST]), "left").drop(HOST)
-    return joined.withColumn("kept", ~F.col("base_failed") & ~F.coalesce(F.col("host_failed"), F.lit(False)))
+    broken = reduce(lambda a, b: a | b, (F.col(f"{r}_failed") & F.coalesce(F.col(f"{r}_strict"), F.lit(False)) for r in SOFT))
+    condemned = F.coalesce(F.col("host_failed"), F.lit(False))
+    out = joined.withColumn("rule_failed", broken).withColumn("kept", ~F.col("base_failed") & ~condemned & ~F.col("rule_failed"))
+    return out.drop(*strict)
 
 
 def host_rules(documents: DataFrame) -> DataFrame:
@@ -125,12 +150,16 @@ def host_rules(documents: DataFrame) -> DataFrame:
 
 
 def filter_documents(documents: DataFrame) -> DataFrame:
-    """The documents that the rules keep, with all their columns."""
+    """The documents that the rules keep, with all their columns. What each fails is one number, its bits the rules."""
     judged = with_base_verdict(document_stats(documents.select("text", "source"), ["source"]))
-    bad = stage(host_verdicts(judged).where("host_failed").select(F.col("host").alias(HOST)), "bad-hosts")
-    schema = T.StructType([*documents.schema.fields, T.StructField(FAILED, T.BooleanType())])
-    flagged = documents.mapInArrow(_flag(documents.columns.index("text")), schema)
-    return join_keys(flagged.where(~F.col(FAILED)).drop(FAILED), bad, F.col("source").eqNullSafe(F.col(HOST)), "left_anti")
+    bits = reduce(lambda a, b: a + b, (F.col(f"{r}_strict").cast("int") * (2 << i) for i, r in enumerate(SOFT)))
+    found = host_verdicts(judged).select(F.col("host").alias(HOST), (bits + F.col("host_failed").cast("int")).alias(HELD))
+    held = stage(found.where(f"{HELD} > 0"), "held-hosts")
+    schema = T.StructType([*documents.schema.fields, T.StructField(FAILED, T.IntegerType())])
+    flagged = documents.mapInArrow(_flag(documents.columns.index("text")), schema).where(F.col(FAILED) % 2 == 0)
+    joined = join_keys(flagged, held, F.col("source").eqNullSafe(F.col(HOST)), "left")
+    held_to = F.coalesce(F.col(HELD), F.lit(0))
+    return joined.where((held_to % 2 == 0) & (held_to.bitwiseAND(F.col(FAILED)) == 0)).select(documents.columns)
 
 
 def _flag(at: int):
@@ -138,12 +167,11 @@ def _flag(at: int):
         for batch in lean(batches):
             failed = []
             for x in batch.column(at):
-                n, _, _, _, repeat = text_stats(x.as_py())
-                failed.append(n < MIN_WORDS or 100 * repeat > 50 * n)
+                n, chars, symbols, lines, repeat = text_stats(x.as_py())
+                base = n < MIN_WORDS or 100 * repeat > 50 * n
+                failed.append(base + 2 * (10 * symbols > n) + 4 * (100 * lines > 3 * n) + 8 * (chars < 2 * n or chars > 30 * n))
             yield pa.RecordBatch.from_arrays(
-                [*batch.columns, pa.array(failed, pa.bool_())], names=[*batch.schema.names, FAILED]
+                [*batch.columns, pa.array(failed, pa.int32())], names=[*batch.schema.names, FAILED]
             )
 
     return scan
-
-

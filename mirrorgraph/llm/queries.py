@@ -120,6 +120,12 @@ select doc_id, coalesce(n_words, 0) as n_words, coalesce(n_backoff, 0) as n_back
 from w left join p using (r)
 """
 
+_RULES7 = ("base", "symbols", "lines", "lengths")
+_PRIOR7 = """m_RULE as (select sum(f_RULE) / sum(n) as mean, avg(1.0::double / n) as inv_n, avg((f_RULE / n) * (f_RULE / n)) as square, avg(f_RULE / n) as plain from h),
+s_RULE as (select *, square - 2 * plain * mean + mean * mean as spread, mean * (1 - mean) as noise from m_RULE),
+k_RULE as (select mean as mean_RULE, case when noise > 0 then greatest(noise / greatest(spread - noise * inv_n, noise / 1e6) - 1, 1e-3) else 1.0 end as strength_RULE from s_RULE),
+"""
+
 OP7 = f"""
 with d as (select doc_id, source, coalesce(text, '') as t from documents),
 w as (select doc_id, {WORDS.format("t")} as words from d),
@@ -134,16 +140,17 @@ base as (
     length(t) - length(translate(t, '#*$%&|<>', '')) as n_symbols,
     coalesce(n_dup_lines, 0) as n_dup_lines, coalesce(n_repeat_words, 0) as n_repeat_words
   from d join w using (doc_id) left join covered using (doc_id) left join dup using (doc_id)),
-judged as (select *, n_words < 50 or 100 * n_repeat_words > 50 * n_words as base_failed from base),
-h as (select source, count(*) as n, count(*) filter (base_failed) as f from judged group by 1),
-m as (select sum(f) / sum(n) as mean, avg(1.0::double / n) as inv_n, avg((f / n) * (f / n)) as square, avg(f / n) as plain from h),
-s as (select *, square - 2 * plain * mean + mean * mean as spread, mean * (1 - mean) as noise from m),
-k as (select *, case when noise > 0 then greatest(noise / greatest(spread - noise * inv_n, noise / 1e6) - 1, 1e-3) else 1.0 end as strength from s),
-v as (select source, n + strength as total, (f + mean * strength) / (n + strength) as host_rate from h, k),
-verdict as (select *, host_rate - 3.0 * sqrt(host_rate * (1 - host_rate) / (total + 1)) > 0.5 as host_failed from v)
-select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, round(host_rate, 9) as host_rate, host_failed,
-  not base_failed and not host_failed as kept
-from judged join verdict using (source)
+judged as (select *, n_words < 50 or 100 * n_repeat_words > 50 * n_words as base_failed, 10 * n_symbols > n_words as symbols_failed,
+  100 * n_dup_lines > 3 * n_words as lines_failed, word_chars < 2 * n_words or word_chars > 30 * n_words as lengths_failed from base),
+h as (select source, count(*) as n, {", ".join(f"count(*) filter ({r}_failed) as f_{r}" for r in _RULES7)} from judged group by 1),
+{"".join(_PRIOR7.replace("RULE", r) for r in _RULES7)}
+v as (select source, n + strength_base as total, {", ".join(f"(f_{r} + mean_{r} * strength_{r}) / (n + strength_{r}) as {r}_rate" for r in _RULES7)}
+  from h, {", ".join(f"k_{r}" for r in _RULES7)}),
+verdict as (select *, base_rate - 3.0 * sqrt(base_rate * (1 - base_rate) / (total + 1)) > 0.5 as host_failed from v),
+final as (select *, {" or ".join(f"{r}_failed and {r}_rate > 0.05" for r in _RULES7[1:])} as rule_failed from judged join verdict on judged.source is not distinct from verdict.source)
+select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, symbols_failed, lines_failed, lengths_failed,
+  round(base_rate, 9) as host_rate, host_failed, rule_failed, not base_failed and not host_failed and not rule_failed as kept
+from final
 """
 
 _KINDS10 = [(k, pattern, role, rank) for k, (pattern, role, rank) in secrets.KINDS.items()]

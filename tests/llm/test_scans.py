@@ -237,6 +237,18 @@ def test_a_bad_host_is_condemned_and_a_good_one_is_not(spark):
     assert hostrules.host_rules(docs.limit(0)).count() == 0
 
 
+def test_soft_rules_hold_where_hosts_break_them(spark):
+    good = " ".join(f"word{i}" for i in range(60))
+    odd = good + " $" * 20
+    rows = [(i, odd if i % 5 == 0 else good, "noisy", 1) for i in range(200)] + [(1000 + i, odd if i % 100 == 0 else good, "calm", 1) for i in range(200)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, rule_failed int")
+    got = {r["doc_id"]: r for r in hostrules.host_rules(docs).collect()}
+    assert not any(r["host_failed"] or r["base_failed"] for r in got.values())
+    assert {i for i, r in got.items() if not r["kept"]} == {i for i in range(200) if i % 5 == 0}
+    left = hostrules.filter_documents(docs)
+    assert {r["doc_id"] for r in left.collect()} == {i for i, r in got.items() if r["kept"]} and left.columns == docs.columns
+
+
 def near_corpus(seed):
     rng = random.Random(seed)
     vocabulary = [f"w{i}" for i in range(400)]
