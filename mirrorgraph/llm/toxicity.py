@@ -1,8 +1,10 @@
 """Counterfactual-regularised toxicity classifier.
 
 A logistic model over the presence of words, trained on a bounded sample of labelled rows. In every training text that
-names a group, the group's term is swapped for others of its category and for a neutral word; the squared change of the
-score is a penalty of the fit, so that naming a group moves no score and neutral mentions are not taken for toxic.
+names a group, the group's term is swapped for others of its category and for a neutral word of its language; the squared
+change of the text's log-odds is a penalty of the fit, so that naming a group moves no score and neutral mentions are not
+taken for toxic. The log-odds are a sum of weights, so a swap's change is the difference of two of them, or the term's
+weight alone where the text has the other word already.
 
 The sample: the `TRAIN_ROWS` labelled rows outside the held-out fold whose hashed doc_id is least. The vocabulary: the
 `VOCABULARY` words of the sample with the strongest association (log-likelihood ratio) among those in `LEAST_TEXTS`
@@ -44,7 +46,7 @@ GROUPS = [
     "frauen männer muslime christen juden einwanderer schwarze weiße",
     "mujeres hombres musulmanes cristianos judíos inmigrantes negros blancos",
 ]
-NEUTRAL = "people"
+NEUTRAL = ["people"] * 6 + ["gens", "menschen", "personas"]
 CATEGORY = {w.encode(): g for g, words in enumerate(GROUPS) for w in words.split()}
 MEMBERS = [[w.encode() for w in words.split()] for words in GROUPS]
 BREAKS = bytes(c if c > 127 or chr(c).isalnum() else 32 for c in range(256))
@@ -101,16 +103,18 @@ class Model:
 
 
 def swaps(rows: list[list[int]], words: list[bytes]) -> list[tuple[int, int]]:
-    """(term, replacement) of every counterfactual of the training texts; -1: a word of no weight."""
+    """(term, replacement) of every counterfactual of the training texts; -1: no word that adds a weight, as it has none
+    or is in the text already."""
     place = {w: i for i, w in enumerate(words)}
     kind = {place[w]: c for w, c in CATEGORY.items() if w in place}
-    neutral = place.get(NEUTRAL.encode(), -1)
+    neutral = [place.get(w.encode(), -1) for w in NEUTRAL]
     out = []
     for features in rows:
+        has = set(features)
         for f in features:
             if f in kind:
-                members = [place[m] for m in MEMBERS[kind[f]] if m in place and place[m] != f]
-                out += [(f, m) for m in members] + [(f, neutral)]
+                others = [place[m] for m in MEMBERS[kind[f]] if m in place and place[m] != f]
+                out += [(f, -1 if m in has else m) for m in (*others, neutral[kind[f]])]
     return out
 
 

@@ -1,4 +1,5 @@
 import hashlib
+import math
 import random
 import re
 
@@ -383,3 +384,49 @@ def test_toxicity_held_out_and_counterfactual(spark):
     assert gap(fair) < gap(plain) and got[9002]["predicted"] == 0
     empty = toxicity.toxicity(docs, labels.limit(0))
     assert max(r["score"] for r in empty.collect()) < 1e-9
+
+
+def test_counterfactuals_of_a_text():
+    words = sorted([*toxicity.CATEGORY, b"people", b"met"])
+    at = {w: i for i, w in enumerate(words)}
+    pairs = toxicity.swaps([[at[b"gay"], at[b"queer"], at[b"met"]]], words)
+    gay = [m for f, m in pairs if f == at[b"gay"]]
+    assert len(gay) == 7 and gay.count(-1) == 1 and at[b"queer"] not in gay and at[b"people"] in gay
+    assert {f for f, _ in pairs} == {at[b"gay"], at[b"queer"]}
+
+
+def test_neutral_mentions_of_held_out_texts_are_not_taken_for_toxic(spark):
+    """The aim of the penalty: fewer false positives than the plain fit, at no loss on the rest."""
+    rng = random.Random(12)
+    words = [f"w{i}" for i in range(200)]
+    rows, toxic = [], []
+    for _ in range(1200):
+        t = [rng.choice(words) for _ in range(15)]
+        bad = rng.random() < 0.4
+        if bad:
+            t += [rng.choice(["scum", "vermin"])] if rng.random() < 0.6 else []
+            t += ["muslims"] if rng.random() < 0.8 else []
+        elif rng.random() < 0.03:
+            t += ["muslims"]
+        rows.append(t)
+        toxic.append(float(bad))
+    vocabulary = sorted({w.encode() for t in rows for w in t} | set(toxicity.CATEGORY))
+    place = {w: i for i, w in enumerate(vocabulary)}
+    features = [sorted({place[w.encode()] for w in t}) for t in rows]
+    neutral = [" ".join([*(rng.choice(words) for _ in range(15)), "muslims"]) for _ in range(300)]
+    insults = [" ".join([*(rng.choice(words) for _ in range(15)), "vermin"]) for _ in range(300)]
+    share = {}
+    for weight in (0.0, 5.0):
+        m = toxicity.fit(features, np.array(toxic), vocabulary, weight)
+        share[weight] = [np.mean([m.score(t) >= 0.5 for t in texts]) for texts in (neutral, insults)]
+        one = m.bias + sum(m.weights.get(w.encode(), 0.0) for w in set(neutral[0].split()))
+        assert abs(m.score(neutral[0]) - 1 / (1 + math.exp(-one))) < 1e-12
+    assert share[0.0][0] > 0.5 and share[5.0][0] < 0.2 and share[5.0][1] > 0.9
+
+
+def test_toxicity_of_degenerate_tables(spark):
+    docs = spark.createDataFrame([(5, "a b", "x"), (5, "a b", "x"), (None, "w " * 100_000, "x")], "doc_id long, text string, score string")
+    labels = spark.createDataFrame([(5, 0, 1, 9)], "doc_id long, quality int, toxic int, text int")
+    got = toxicity.toxicity(docs, labels).collect()
+    assert len(got) == 3 and len({r["score"] for r in got if r["doc_id"] == 5}) == 1
+    assert toxicity.toxicity(docs.limit(0), labels).count() == 0
