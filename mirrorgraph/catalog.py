@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
+from dataclasses import replace
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import oracles as O
 from .model import Graph, stage
-from .operators import attack, baselines, cost, disjoint, exact, graphs, igraph, mapping, patterns, payload, quotient, release, shapes, utility, verify
+from .operators import attack, baselines, cost, disjoint, exact, graphs, igraph, mapping, patterns, payload, quotient, release, shapes, synth, utility, verify
 from .plans.publish import publish
 from .sources import build
 from .sources.build import table
@@ -47,8 +51,13 @@ def made(spark, sf_dir, k=K, name="copurchase", objective="balanced"):
     return g, vm, template, c
 
 
-def published(spark, sf_dir, k=K, name="copurchase"):
-    g, vm, template, c = made(spark, sf_dir, k, name)
+def published(spark, sf_dir, k=K, name="copurchase", method="single_vertex"):
+    """Graph, mapping, template, account, the published graph and its edges, by either method."""
+    if method == "frequency":
+        g, p = frequent(spark, sf_dir, k, name)
+        vm, template, c = p.vm, p.template, p.cost
+    else:
+        g, vm, template, c = made(spark, sf_dir, k, name)
     edges = stage(igraph.materialise(template, vm, g.edges), "published")
     vertices = vm.select("vid")
     return g, vm, template, c, Graph(vertices, edges.select("src", "dst")), edges
@@ -70,7 +79,7 @@ def _(s, d):
     return build.threshold_pairs(s, d)
 
 
-@query("edges_knn")
+@query("edges_knn", O.KNN)
 def _(s, d):
     return build.knn(s, d).edges
 
@@ -298,9 +307,41 @@ def _(s, d):
     return verify.compound(release.nodes(single(s, d)[1]), K)
 
 
-@query("check_largest_components")
+@query("check_largest_components", O.LARGEST)
+def _(s, d):
+    _, vm, _, _, pub, _ = published(s, d)
+    return verify.largest_components(pub, K, vm=vm).withColumn("bound", F.col("bound").cast("double"))
+
+
+METHODS = ("single_vertex", "frequency")
+
+
+@query("check_effort", " union all ".join(f"select '{m}' as method, * from ({none_of('more steps than rows', 'more edits than the worst case')})" for m in METHODS))
+def _(s, d):
+    rows = []
+    for method in METHODS:
+        g, vm, _, c, _, _ = published(s, d, 10, "coline", method)
+        if method == "frequency":
+            steps, account_ = frequent(s, d, 10, "coline")[1].counters["steps"], c.first().asDict()
+        else:
+            steps, account_ = vm.agg(F.count_distinct("row")).first()[0], dict(zip((f.split()[0] for f in cost.SCHEMA.split(", ")), cost.row(c, g.vertices.count()), strict=True))
+        rows += [(method, *r) for r in verify.effort(vm.count(), 10, steps, account_)]
+    return s.createDataFrame(rows, 'method string, `check` string, violations long')
+
+
+RELEASE_CHECKS = ("edge between copies", "edge outside the mapping", "incomplete slot group", "vertex in several cells", "incomplete row", "vertex missing", "vertex invented", "compound id on other than k nodes")
+
+
+@query("check_release_series", " union all ".join(f"select {r}::int as release, * from ({none_of(*RELEASE_CHECKS)})" for r in range(2)))
 def _(s, d):
-    return verify.largest_components(published(s, d)[4], K)
+    """Two releases of the events, each published by the frequency method, each checked by itself."""
+    made_ = []
+    for r in range(2):
+        g = build.coevent(s, d, r)
+        g = Graph(stage(g.vertices), stage(g.edges))
+        p = release.publish(g, K, max_edges=1)
+        made_.append((g, p.vm, igraph.materialise(p.template, p.vm)))
+    return verify.series(made_, K)
 
 
 # --- patterns ---------------------------------------------------------------------------------------------------------
@@ -376,15 +417,24 @@ def _(s, d):
 # --- synthesis --------------------------------------------------------------------------------------------------------
 
 
-#: Pattern sizes below the method's default, by graph; others use the default. See the README.
-SMALLER = {"cosupply": 2}
+#: Bounds of enumeration, by graph: occurrences that each vertex may be the least of, in every step. All occurrences of
+#: the default size (8 edges) of the co-supply graph are some 10**10. See the README.
+CAPS = {"cosupply": 60}
+_MADE: dict[tuple, tuple] = {}
 
 
 def frequent(s, d, k=K, name="copurchase", max_edges=None, **options):
-    max_edges = max_edges or SMALLER.get(name)
-    g = build.GRAPHS[name](s, d)
-    g = Graph(stage(g.vertices), stage(g.edges))
-    return g, publish(g, k, "frequency", max_edges=max_edges, **options)
+    """The graph and its publication by the frequency method, with patterns of its average degree. Made once a session for all
+    queries that measure it; the tables are written ones."""
+    key = (s.sparkContext.applicationId, d, k, name, max_edges, *sorted(options.items()))
+    if key not in _MADE:
+        g = build.GRAPHS[name](s, d)
+        g = Graph(stage(g.vertices), stage(g.edges))
+        if max_edges is None:
+            options = {"cap_per_root": CAPS.get(name)} | options
+        p = publish(g, k, "frequency", max_edges=max_edges, **options)
+        _MADE[key] = g, replace(p, template=stage(p.template, "template"))
+    return _MADE[key]
 
 
 @query("synth_frequency_checks", none_of("edge between copies", "edge outside the mapping", "incomplete slot group", "vertex in several cells", "incomplete row", "vertex missing", "vertex invented"))
@@ -401,13 +451,42 @@ def _(s, d):
 
 @query("synth_global_search_checks", none_of("edge between copies", "edge outside the mapping", "incomplete slot group", "vertex in several cells", "incomplete row"))
 def _(s, d):
-    _, p = frequent(s, d, 5, "cosupply", search="global", policy="rotate")
+    _, p = frequent(s, d, 5, "coline", search="global", policy="rotate")
     return verify.k_isomorphic(p.vm, igraph.materialise(p.template, p.vm), 5)
 
 
 @query("synth_frequency_mapping")
 def _(s, d):
-    return frequent(s, d, name="cosupply")[1].vm
+    return frequent(s, d, 10, "coline")[1].vm
+
+
+@query("synth_frequency_mapping_cosupply_checks", none_of("edge between copies", "edge outside the mapping", "incomplete slot group", "vertex in several cells", "incomplete row", "vertex missing", "vertex invented"))
+def _(s, d):
+    g, p = frequent(s, d, 10, "cosupply")
+    return verify.k_isomorphic(p.vm, igraph.materialise(p.template, p.vm), 10).unionByName(verify.partition(g, p.vm))
+
+
+@query("chooser_checks", none_of("edge between copies", "edge outside the mapping", "incomplete slot group", "vertex in several cells", "incomplete row", "vertex missing", "vertex invented"))
+def _(s, d):
+    """The baseline synthesis with a chooser of its own: stars of three edges."""
+    g = build.coline(s, d)
+    g = Graph(stage(g.vertices), stage(g.edges))
+    vm = synth.baseline(g, K, synth.largest_star(3))
+    template, _c = igraph.complete_edges(g, vm, K)
+    return verify.k_isomorphic(vm, igraph.materialise(template, vm), K).unionByName(verify.partition(g, vm))
+
+
+@query("column_policies")
+def _(s, d):
+    """What the choice of columns changes: policy and account, on the co-line graph with patterns of two edges."""
+    parts = [frequent(s, d, K, "coline", 2, policy=p)[1].cost.withColumn("policy", F.lit(p)) for p in ("rank", "rotate", "locality")]
+    return reduce(DataFrame.unionByName, parts)
+
+
+@query("work_counters")
+def _(s, d):
+    counters = frequent(s, d, 10, "coline")[1].counters
+    return s.createDataFrame([(k, int(v)) for k, v in sorted(counters.items())], "metric string, value long")
 
 
 EIGHT = {
@@ -528,15 +607,35 @@ def _(s, d):
     return a.unionByName(attack.reidentify(after, {"clique": clique}).withColumn("stage", F.lit("after")))
 
 
-@query("release_intersection", "select * from (values ('simple', 1::bigint), ('compound', 2::bigint)) t(ids, n)")
+@query("release_intersection", O.INTERSECTION)
 def _(s, d):
-    r1, r2 = s.createDataFrame([(1,), (2,)], "vid long"), s.createDataFrame([(1,), (3,)], "vid long")
-    simple = attack.intersect([r1, r2]).agg(F.lit("simple").alias("ids"), F.count(F.lit(1)).alias("n"))
-    vm = s.createDataFrame([(0, 0, 1, False, ""), (0, 1, 3, False, ""), (1, 0, 2, False, ""), (1, 1, 4, False, "")], "row long, col int, vid long, is_dummy boolean, origin string")
-    own = release.nodes(vm).where(F.array_contains("cid", F.lit(1).cast("long"))).agg(F.lit("compound").alias("ids"), F.count(F.lit(1)).alias("n"))
+    """Users who fit an edge probe in each of three releases of the events; and, of the compound ids that hold one of
+    them, how many nodes carry each."""
+    found = []
+    for r in range(3):
+        edges = stage(build.coevent(s, d, r).edges)
+        found.append(attack.candidates(edges, attack.EDGE))
+    left = stage(attack.intersect(found), "left")
+    simple = left.agg(F.lit("simple").alias("ids"), F.count(F.lit(1)).alias("n"))
+    g = build.coevent(s, d, 0)
+    vm = stage(mapping.single_vertex(Graph(stage(g.vertices), stage(g.edges)), K), "vm")
+    own = release.nodes(vm).select(F.explode("cid").alias("vid")).join(left, "vid").agg(F.lit("compound").alias("ids"), F.count(F.lit(1)).alias("n"))
     return simple.unionByName(own)
 
 
+@query("neighbourhood_attack")
+def _(s, d):
+    """Sampled vertices whose neighbourhood the attacker knows: how many fit before and after publishing (k = 5), which
+    is at least k after; and the chance that such a one is linked to an end of any edge, which re-identification alone
+    does not tell."""
+    g, _, _, _, pub, _ = published(s, d, K, "coline")
+    some = [r["vid"] for r in g.degrees().where("degree between 2 and 4").orderBy(F.md5(F.col("vid").cast("string")), "vid").limit(3).collect()]
+    probes = {f"{v}, d = 1": attack.neighbourhood_probe(g, v, 1) for v in some}
+    probes[f"{some[0]}, d = 2, part"] = attack.neighbourhood_probe(g, some[0], 2, partial=4)
+    before = attack.reidentify(g.edges, probes).withColumn("stage", F.lit("before"))
+    return before.unionByName(attack.reidentify(pub.edges, probes).withColumn("stage", F.lit("after")))
+
+
 # --- releases ---------------------------------------------------------------------------------------------------------
 
 
@@ -566,12 +665,12 @@ def _(s, d):
     return sizes.select("release", F.lit(10).alias("compound"), F.round(F.lit(19) + F.lit(first) / F.col("n"), 6).alias("generalised_bound"))
 
 
-@query("release_cost_series")
+@query("release_cost_series", O.RELEASE_COSTS)
 def _(s, d):
     out = None
     for r in range(10):
         g = build.coevent(s, d, r)
-        part = release.publish(Graph(stage(g.vertices), stage(g.edges)), K).cost.withColumn("release", F.lit(r))
+        part = release.publish(Graph(stage(g.vertices), stage(g.edges)), K, "single_vertex").cost.withColumn("release", F.lit(r))
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -589,14 +688,69 @@ def random_of(s, d) -> Graph:
     return Graph(r.vertices, stage(r.edges))
 
 
-VERSIONS = {"original": lambda s, d: copurchase(s, d), "published": lambda s, d: published(s, d)[4], "random": random_of}
+VERSIONS = {
+    "original": lambda s, d: copurchase(s, d),
+    "published": lambda s, d: published(s, d)[4],
+    "random": random_of,
+    "frequency": lambda s, d: published(s, d, 10, method="frequency")[4],
+}
 for _v in VERSIONS:
-    query(f"degree_distribution_{_v}", O.version(_v, K) + O.DEGREE_DIST)(lambda s, d, v=_v: rounded_shares(utility.degree_distribution(VERSIONS[v](s, d))))
-    query(f"clustering_{_v}", O.version(_v, K) + O.CLUSTERING)(lambda s, d, v=_v: rounded_shares(utility.clustering(VERSIONS[v](s, d))))
-    query(f"path_lengths_{_v}", O.version(_v, K, True) + O.PATHS)(lambda s, d, v=_v: rounded_shares(utility.path_lengths(VERSIONS[v](s, d), 100, max_depth=4)))
+    _sql = {n: None if _v == "frequency" else O.version(_v, K, r) + t for n, r, t in (("degree", False, O.DEGREE_DIST), ("clustering", False, O.CLUSTERING), ("paths", True, O.PATHS))}
+    query(f"degree_distribution_{_v}", _sql["degree"])(lambda s, d, v=_v: rounded_shares(utility.degree_distribution(VERSIONS[v](s, d))))
+    query(f"clustering_{_v}", _sql["clustering"])(lambda s, d, v=_v: rounded_shares(utility.clustering(VERSIONS[v](s, d))))
+    query(f"path_lengths_{_v}", _sql["paths"])(lambda s, d, v=_v: rounded_shares(utility.path_lengths(VERSIONS[v](s, d))))
+
+MEASURES = {"degree": utility.degree_distribution, "path length": utility.path_lengths, "clustering": utility.clustering}
 
 
-    query(f"path_lengths_full_{_v}")(lambda s, d, v=_v: rounded_shares(utility.path_lengths(VERSIONS[v](s, d))))
+@query("experiment_utility_k10")
+def _(s, d):
+    """How far each measure's distribution is from the original's: published by either method at k = 10, and random."""
+    out = []
+    for measure, f in MEASURES.items():
+        a = stage(f(copurchase(s, d)), "original")
+        versions = {"frequency": VERSIONS["frequency"](s, d), "single_vertex": published(s, d, 10)[4], "random": random_of(s, d)}
+        out += [utility.compare(a, f(g)).withColumns({"measure": F.lit(measure), "version": F.lit(v)}) for v, g in versions.items()]
+    return reduce(DataFrame.unionByName, out)
+
+
+@query("experiment_cost_k10")
+def _(s, d):
+    """The account of either method on each graph at k = 10, and what each keeps of the original edges."""
+    out = []
+    for name in ("copurchase", "coline", "cosupply"):
+        for method in METHODS:
+            g, _, _, _, pub, _ = published(s, d, 10, name, method)
+            kept = utility.retained(g.edges, pub.edges).withColumns({"graph": F.lit(name), "method": F.lit(method)})
+            both = cost.anonymisation_cost(g.edges, pub.edges).withColumn("__one", F.lit(1))
+            out.append(kept.withColumn("__one", F.lit(1)).join(both, "__one").drop("__one"))
+    return reduce(DataFrame.unionByName, out)
+
+
+@query("utility_by_k_frequency")
+def _(s, d):
+    """Degree distributions by the frequency method over k, on the co-line graph, with the share of edges kept."""
+    out = []
+    for k in (5, 10, 15, 20):
+        g, _, _, _, pub, _ = published(s, d, k, "coline", "frequency")
+        near = utility.compare(utility.degree_distribution(g), utility.degree_distribution(pub)).withColumns({"k": F.lit(k), "__one": F.lit(1)})
+        out.append(near.join(utility.retained(g.edges, pub.edges).withColumn("__one", F.lit(1)), "__one").drop("__one"))
+    return reduce(DataFrame.unionByName, out)
+
+
+@query("experiment_runtime")
+def _(s, d):
+    """Seconds and steps of the frequency synthesis over k on the co-line graph, and on the denser co-supply graph: what
+    run time depends on. Made anew, from written graphs."""
+    rows = []
+    for name, k in (("coline", 5), ("coline", 10), ("coline", 20), ("cosupply", 10)):
+        g = build.GRAPHS[name](s, d)
+        g = Graph(stage(g.vertices), stage(g.edges))
+        began = time.time()
+        p = publish(g, k, "frequency", cap_per_root=CAPS.get(name))
+        c = p.cost.first()
+        rows.append((name, k, c["n_v"], c["n_e"], p.counters["max_edges"], p.counters["occurrences"], p.counters["steps"], time.time() - began))
+    return s.createDataFrame(rows, "graph string, k int, n_v long, n_e long, max_edges int, occurrences long, steps int, seconds double")
 
 
 @query("random_graph_edges", O.version("random", K) + " select src, dst from ge")
@@ -620,13 +774,18 @@ def _(s, d):
     return out.select("version", *(F.round(c, 6).alias(c) for c in ("l1_half", "ks", "wasserstein")))
 
 
-@query("utility_by_k")
+@query("utility_by_k", O.UTILITY_BY_K)
 def _(s, d):
     a, out = utility.degree_distribution(copurchase(s, d)), None
     for k in (5, 10, 15, 20):
         part = utility.compare(a, utility.degree_distribution(published(s, d, k)[4])).withColumn("k", F.lit(k))
         out = part if out is None else out.unionByName(part)
-    return out
+    return out.select("k", *(F.round(c, 6).alias(c) for c in ("l1_half", "ks", "wasserstein")))
+
+
+@query("placement_share_frequency")
+def _(s, d):
+    return utility.symmetry(frequent(s, d, 10, "coline")[1].vm)
 
 
 @query("placement_share", O.mapped("copurchase", K) + " select 'single' as origin, count(*) as n, 1.0::double as share from vm where vid >= 0")
@@ -781,10 +940,18 @@ def _(s, d):
     import uuid
 
     rows = []
-    st.publish_releases(
-        s, d, f"{shared_dir(s)}/releases-{uuid.uuid4().hex}", lambda r, g: rows.append((r, g.vertices.count(), g.edges.count())), names="events.parquet"
-    )
-    return s.createDataFrame(rows, "release int, n_v long, n_e long")
+
+    def publish_one(r: int, g: Graph) -> None:
+        g = Graph(stage(g.vertices), stage(g.edges))
+        p = release.publish(g, K, "single_vertex")
+        edges = igraph.materialise(p.template, p.vm)
+        bad = verify.k_isomorphic(p.vm, edges, K).agg(F.sum("violations")).first()[0]
+        n_rows = release.compound(p.vm).count()
+        c = p.cost.first()
+        rows.append((r, c["n_v"], c["n_e"], n_rows, bad))
+
+    st.publish_releases(s, d, f"{shared_dir(s)}/releases-{uuid.uuid4().hex}", publish_one, names="events.parquet")
+    return s.createDataFrame(rows, "release int, n_v long, n_e long, n_rows long, violations long")
 
 
 @query("stream_late_rows_dropped", "select * from (values (timestamp '2024-01-10', 'a', 4::bigint)) t(day, event_type, n)")

@@ -16,42 +16,48 @@ def conflicts(occ: DataFrame) -> DataFrame:
     return at.select(F.col("occ_id").alias("a"), "vid").join(other, "vid").where("a < b").select("a", "b").distinct()
 
 
-def rounds(occ: DataFrame, priority: list[Column], most: int | None = None) -> DataFrame:
+def rounds(occ: DataFrame, priority: list[Column], most: int | None = None, by: tuple[str, ...] = ()) -> DataFrame:
     """A maximal disjoint set. In each round an occurrence wins if it is first, by (priority, hash, id), at all of its
-    vertices; winners' vertices go. The first of all always wins, so every round shrinks what is left."""
+    vertices; winners' vertices go. The first of all always wins, so every round shrinks what is left.
+
+    by: columns (the class, say) within which occurrences are disjoint; one set for each of their values, all at once."""
     key = F.struct(*priority, F.md5(F.col("occ_id")), F.col("occ_id"))
-    live = stage(occ.withColumn("__key", key), "live")
-    won = live.drop("__key").limit(0)
+    live = stage(occ.select("occ_id", *by, "vids", "n_v", key.alias("__key")), "live")
+    won = live.select("occ_id", *by).limit(0)
     done = 0
     while True:
-        at = live.select("occ_id", "n_v", "__key", F.explode("vids").alias("vid"))
-        first = at.groupBy("vid").agg(F.min_by("occ_id", "__key").alias("occ_id"))
-        winners = first.groupBy("occ_id").count().join(live, "occ_id").where(F.col("count") == F.col("n_v")).drop("count")
+        at = live.select("occ_id", *by, "n_v", "__key", F.explode("vids").alias("vid"))
+        first = at.groupBy(*by, "vid").agg(F.min_by(F.struct("occ_id", "n_v"), "__key").alias("o"))
+        winners = first.groupBy(*by, "o.occ_id", "o.n_v").count().where("count = n_v").select("occ_id", *by)
         winners = stage(winners, "winners")
         if winners.isEmpty():
-            return won
-        won = won.unionByName(winners.drop("__key"))
+            break
+        won = won.unionByName(winners)
         done += 1
         if most and done >= most:
-            return won
-        gone = winners.select(F.explode("vids").alias("vid"))
-        hit = live.select("occ_id", F.explode("vids").alias("vid")).join(gone, "vid", "left_semi").select("occ_id").distinct()
-        live = stage(live.join(hit, "occ_id", "left_anti"), "live")
+            break
+        gone = live.join(winners, ["occ_id", *by], "left_semi").select(*by, F.explode("vids").alias("vid"))
+        hit = live.select("occ_id", *by, F.explode("vids").alias("vid")).join(gone, [*by, "vid"], "left_semi").select("occ_id", *by).distinct()
+        live = stage(live.join(hit, ["occ_id", *by], "left_anti"), "live")
+    return occ.join(won, ["occ_id", *by], "left_semi")
 
 
-def greedy(occ: DataFrame, degree: str = "proxy") -> DataFrame:
+def greedy(occ: DataFrame, degree: str = "proxy", by: tuple[str, ...] = ()) -> DataFrame:
     """Least conflict degree first. exact: degrees of the conflict graph, with at least f / (d + 1) chosen; proxy: the
-    sum over vertices of the other occurrences there, which needs no conflict graph and bounds the degree from above."""
+    sum over vertices of the other occurrences there, which needs no conflict graph and bounds the degree from above.
+    by: as in rounds, for the proxy."""
     if degree == "exact":
         pairs = conflicts(occ)
         both = pairs.select(F.col("a").alias("occ_id")).unionByName(pairs.select(F.col("b").alias("occ_id")))
         weight = both.groupBy("occ_id").count().withColumnRenamed("count", "__w")
+        weighted = occ.join(weight, "occ_id", "left")
     else:
-        at = occ.select("occ_id", F.explode("vids").alias("vid"))
-        crowd = at.groupBy("vid").count()
-        weight = at.join(crowd, "vid").groupBy("occ_id").agg(F.sum(F.col("count") - 1).alias("__w"))
-    weighted = occ.join(weight, "occ_id", "left").withColumn("__w", F.coalesce("__w", F.lit(0)).cast("long"))
-    return rounds(weighted, [F.col("__w")]).drop("__w")
+        at = occ.select("occ_id", *by, F.explode("vids").alias("vid"))
+        crowd = at.groupBy(*by, "vid").count()
+        weight = at.join(crowd, [*by, "vid"]).groupBy("occ_id", *by).agg(F.sum(F.col("count") - 1).alias("__w"))
+        weighted = occ.join(weight, ["occ_id", *by], "left")
+    weighted = weighted.withColumn("__w", F.coalesce("__w", F.lit(0)).cast("long"))
+    return rounds(weighted, [F.col("__w")], by=by).drop("__w")
 
 
 def exact(occ: DataFrame, limit: int = 30) -> DataFrame:

@@ -21,8 +21,12 @@ def screened(text: Column, rules: list[tuple[str, str]] = RULES) -> Column:
     return text
 
 
-def screen(df: DataFrame, columns: list[str], rules: list[tuple[str, str]] = RULES) -> DataFrame:
-    """df with the columns screened; names that are known go by rules of their own."""
+def screen(df: DataFrame, columns: list[str], rules: list[tuple[str, str]] = RULES, dictionary: list[str] | None = None) -> DataFrame:
+    """df with the columns screened; words of the dictionary (names that are known, whole and in any case) go as well. It
+    is one pattern in the plan, so it is meant for thousands of words and not for millions."""
+    if dictionary:
+        words = "|".join("\\Q" + w.replace("\\E", "") + "\\E" for w in sorted(dictionary, key=len, reverse=True))
+        rules = [*rules, (rf"(?iu)(?<!\p{{L}})(?:{words})(?!\p{{L}})", "[name]")]
     return df.withColumns({c: screened(F.col(c), rules) for c in columns})
 
 

@@ -28,7 +28,7 @@ def emit(template: DataFrame, vm: DataFrame) -> DataFrame:
     return edges.join(a, "row_lo").join(b, "row_hi").select("col", "cid_src", "cid_dst")
 
 
-def publish(g: Graph, k: int, method: str = "single_vertex", **options) -> Published:
+def publish(g: Graph, k: int, method: str = "frequency", **options) -> Published:
     """One release; nothing of earlier ones is needed."""
     return publish_graph(g, k, method, **options)
 

@@ -2,18 +2,33 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from functools import lru_cache
-from itertools import permutations, product
+from itertools import product
 
 Edges = tuple[tuple[int, int], ...]
 
 
+def _orders(members: list[int], alike: list[frozenset]) -> Iterator[tuple[int, ...]]:
+    """Permutations of members, first ones first, in which vertices with equal neighbours stand in order."""
+    if not members:
+        yield ()
+        return
+    taken = set()
+    for i, v in enumerate(members):
+        if alike[v] not in taken:
+            taken.add(alike[v])
+            for rest in _orders(members[:i] + members[i + 1 :], alike):
+                yield (v, *rest)
+
+
 @lru_cache(maxsize=200_000)
 def canonical(edges: Edges, n: int) -> tuple[str, tuple[int, ...]]:
     """(code, order): equal codes for isomorphic graphs on 0..n-1; order[p] is the vertex at canonical position p.
 
     Vertices are split by repeated degree refinement; the least edge list over the orders that respect the split is
-    taken, the first of equals, so earlier numbers win among automorphic choices."""
+    taken, the first of equals, so earlier numbers win among automorphic choices. Vertices with the same neighbours
+    stay in order: to swap them changes no edge list, so a star has one order and not as many as its leaves allow."""
     near: list[list[int]] = [[] for _ in range(n)]
     for a, b in edges:
         near[a].append(b)
@@ -30,7 +45,8 @@ def canonical(edges: Edges, n: int) -> tuple[str, tuple[int, ...]]:
     for v in range(n):
         classes.setdefault((-len(near[v]), colour[v]), []).append(v)
     best, chosen = None, None
-    for parts in product(*(permutations(classes[c]) for c in sorted(classes))):
+    alike = [frozenset(x) for x in near]
+    for parts in product(*(_orders(classes[c], alike) for c in sorted(classes))):
         order = [v for part in parts for v in part]
         place = {v: i for i, v in enumerate(order)}
         form = tuple(sorted((min(place[a], place[b]), max(place[a], place[b])) for a, b in edges))

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -14,7 +15,8 @@ from .disjoint import greedy, rounds
 from .mapping import single_vertex
 from .ranks import global_rank
 
-Chooser = Callable[[DataFrame, int], DataFrame]
+#: Given the live graph and k, k disjoint occurrences of one pattern (or a multiple of k): code, n_v, vids, col, batch; or none.
+Chooser = Callable[[Graph, int], DataFrame | None]
 
 
 def by_priority() -> list[Column]:
@@ -47,9 +49,34 @@ def append(placed: DataFrame, first_row: int, origin: str = "pattern") -> tuple[
     return out, first_row + int(total)
 
 
-def baseline(g: Graph, k: int, chooser: str = "degree", seed: int = 0) -> DataFrame:
-    """The baseline synthesis, with the pattern that can always be chosen: one vertex."""
-    return single_vertex(g, k, chooser, seed)
+def baseline(g: Graph, k: int, chooser: str | Chooser = "degree", seed: int = 0) -> DataFrame:
+    """The baseline synthesis: as long as the chooser finds a pattern with k disjoint occurrences these are placed, one
+    in each copy, and aligned; what it leaves is placed vertex by vertex. A chooser's name (degree, id, hash) stands for
+    the pattern that can always be chosen, one vertex, in that order, all placed in one go."""
+    if isinstance(chooser, str):
+        return single_vertex(g, k, chooser, seed)
+    live, parts, row = g, [], 0
+    while (placed := chooser(live, k)) is not None:
+        placed = stage(placed, "placed")
+        if placed.isEmpty():
+            break
+        cells, row = append(placed, row)
+        parts.append(stage(cells, "vm"))
+        live = patterns.residual(live, parts[-1].select("vid"))
+    if not live.vertices.isEmpty():
+        parts.append(single_vertex_rest(live, g, k).withColumn("row", F.col("row") + row))
+    return stage(reduce(DataFrame.unionByName, [p.select("row", "col", "vid", "is_dummy", "origin") for p in parts]), "vm")
+
+
+def largest_star(size: int) -> Chooser:
+    """A chooser: stars of `size` edges, around vertices of high degree first."""
+
+    def choose(live: Graph, k: int) -> DataFrame | None:
+        occ = stage(patterns.occurrences(live, size, covered=False).drop("elist"), "occ")
+        star = f"{size + 1}:" + ",".join(f"0-{i}" for i in range(1, size + 1))
+        return assign(rounds(occ.where(F.col("code") == star), [-F.col("max_deg"), -F.col("n_max_deg")]), k)
+
+    return choose
 
 
 def frequency(
@@ -72,7 +99,7 @@ def frequency(
     go, and pieces that this leaves with fewer edges than a pattern become patterns."""
     z = max_edges or patterns.default_max_edges(g)
     live = Graph(stage(g.vertices, "live"), stage(g.edges, "live"))
-    occ = stage(patterns.occurrences(live, z, cap_per_root), "occ")
+    occ = stage(patterns.occurrences(live, z, cap_per_root).drop("elist"), "occ")
     parts: list[DataFrame] = []
     counters = {"max_edges": z, "occurrences": occ.count(), "steps": 0, "placed": 0}
     row = 0
@@ -96,7 +123,7 @@ def frequency(
         live = patterns.residual(live, gone)
         occ = patterns.prune(occ, gone)
         if z > 1:
-            pieces = patterns.named(patterns.cover(live, z), live.degrees())
+            pieces = patterns.named(patterns.cover(live, z), live.degrees()).drop("elist")
             occ = occ.unionByName(pieces.join(occ.select("occ_id"), "occ_id", "left_anti"))
         occ = stage(occ, "occ")
     if complete_rest and not occ.isEmpty():
@@ -132,41 +159,38 @@ def single_vertex_rest(rest: Graph, g: Graph, k: int) -> DataFrame:
 
 
 def _one_class(eligible: DataFrame, k: int, policy: str, selection: str, whole: bool) -> DataFrame | None:
-    """The first class, in order of priority, that has k disjoint occurrences on its own; all its batches, or one."""
-    stats = eligible.groupBy("code", "n_e").agg(F.max("max_deg").alias("m")).collect()  # one row per class
-    order = [F.lit(0)] if selection == "greedy" else [-F.col("max_deg"), -F.col("n_max_deg")]
-    found = []
-    for s in sorted(stats, key=lambda r: (-r["n_e"], -r["m"], r["code"])):
-        if found and (s["n_e"], s["m"]) != found[0][:2]:
-            break
-        own = eligible.where(F.col("code") == s["code"])
-        chosen = stage(greedy(own) if selection == "greedy" else _larger(own, order), "chosen")
-        if chosen.count() >= k:
-            best = chosen.agg(F.count_if(F.col("max_deg") == s["m"])).first()[0]
-            found.append((s["n_e"], s["m"], -best, s["code"], chosen))
-    if not found:
+    """The first class, in order of priority, that has k disjoint occurrences on its own; all its batches, or one.
+
+    Every class is selected from on its own, but all in the same jobs; of two selections, by priority and by least
+    conflict, a class takes the larger."""
+    ways = [greedy(eligible, by=("code",))]
+    if selection != "greedy":
+        ways.insert(0, rounds(eligible, [-F.col("max_deg"), -F.col("n_max_deg")], by=("code",)))
+    most = eligible.groupBy("code").agg(F.max("max_deg").alias("m"))
+    best: dict[str, tuple] = {}
+    for way in ways:
+        way = stage(way, "chosen")
+        sizes = way.join(most, "code").groupBy("code", "n_e", "m").agg(F.count(F.lit(1)).alias("n"), F.count_if(F.col("max_deg") == F.col("m")).alias("top"))
+        for r in sizes.where(F.col("n") >= k).collect():  # one row per class
+            if r["code"] not in best or r["n"] > best[r["code"]][1]:
+                best[r["code"]] = ((-r["n_e"], -r["m"], -r["top"], r["code"]), r["n"], way)
+    if not best:
         return None
-    chosen = min(found, key=lambda f: f[2:4])[4]
-    placed = assign(chosen, k, policy)
+    rank, _, way = min(best.values(), key=lambda x: x[0])
+    placed = assign(way.where(F.col("code") == rank[3]), k, policy)
     return stage(placed if whole else placed.where("batch = 0"), "placed")
 
 
-def _larger(own: DataFrame, order: list[Column]) -> DataFrame:
-    """The larger of two selections: by priority, and by least conflict."""
-    a, b = stage(rounds(own, order), "chosen"), stage(greedy(own), "chosen")
-    return a if a.count() >= b.count() else b
-
-
 def _complete(live: Graph, occ: DataFrame, g: Graph, k: int, row: int, memo: bool, counters: dict, search: str = "within") -> tuple[DataFrame | None, int]:
     """Completion of the deficient classes; see complete.py for what comes to the driver."""
     known: dict[str, list[tuple[int, ...]]] = {}
     stats: dict[str, tuple[int, int]] = {}
-    for code in sorted(r["code"] for r in occ.select("code").distinct().collect()):
-        own = occ.where(F.col("code") == code)
-        few = rounds(own, [-F.col("max_deg"), -F.col("n_max_deg")]).orderBy("occ_id").limit(k).collect()
-        known[code] = [tuple(r["vids"]) for r in few]
-        most = max(r["max_deg"] for r in few)
-        stats[code] = (most, sum(r["max_deg"] == most for r in few))
+    few = stage(rounds(occ, [-F.col("max_deg"), -F.col("n_max_deg")], by=("code",)), "few")
+    first = few.withColumn("__n", F.row_number().over(Window.partitionBy("code").orderBy("occ_id"))).where(F.col("__n") <= k)
+    for r in sorted(first.collect(), key=lambda r: (r["code"], r["occ_id"])):  # k a class at most
+        known.setdefault(r["code"], []).append(tuple(r["vids"]))
+        most, n = stats.get(r["code"], (0, 0))
+        stats[r["code"]] = (most, n + 1) if r["max_deg"] == most else (max(most, r["max_deg"]), 1 if r["max_deg"] > most else n)
     need = sum(k * len(o[0]) for o in known.values() if o) + k
     found = _everywhere(live, known, k) if search == "global" else None
     held = sorted({v for os in [*known.values(), *(found or {}).values()] for o in os for v in o})

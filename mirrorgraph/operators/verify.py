@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -77,33 +78,67 @@ def soundness(published: Graph, vm: DataFrame, probes: dict[str, attack.Probe],
     return _rows(vm.sparkSession, parts)
 
 
-def largest_components(published: Graph, k: int, most: int = 12) -> DataFrame:
-    """(size, n_components, n_isomorphic, bound): the largest components, how many of them are isomorphic to the first,
-    and the chance that an attacker who knows one whole finds its owner. Isomorphism is settled on components of up to
-    `most` edges; where several are larger, n_isomorphic and bound are null: equal degree counts would overstate the one
-    and understate the other."""
+def largest_components(published: Graph, k: int, most: int = 12, vm: DataFrame | None = None) -> DataFrame:
+    """(size, n_components, n_isomorphic, bound, enough): the largest components, how many of them are isomorphic, the
+    chance that an attacker who knows one whole finds its owner, and whether there are k of them.
+
+    With the mapping, components on the same rows of different copies are isomorphic by construction, so the count is
+    exact or too small and the bound errs on the safe side, at any size. Without it isomorphism is settled on components
+    of up to `most` edges; where several are larger, n_isomorphic, bound and enough are null: equal degree counts would
+    overstate the one and understate the other."""
     roots = components(published)
     sizes = roots.groupBy("root").count()
     largest = sizes.agg(F.max("count").alias("count"))
     top = sizes.join(F.broadcast(largest), "count").select("root", "count")  # one row
-    degrees = published.degrees().join(roots, "vid").join(top, "root")
-    edges = published.edges.join(roots.select(F.col("vid").alias("src"), "root"), "src").join(top, "root")
-    counts = edges.groupBy("root").count().withColumnRenamed("count", "n_e")
-    signature = degrees.groupBy("root", "degree").count().groupBy("root").agg(F.sort_array(F.collect_list(F.struct("degree", "count"))).cast("string").alias("code"))
-    n_e = counts.agg(F.max("n_e")).first()[0] or 0
-    if 0 < n_e <= most:
-        lists = edges.groupBy("root").agg(F.collect_list(F.struct("src", "dst")).alias("elist"))
-        name = F.udf(lambda es: shapes.code_of([(e["src"], e["dst"]) for e in es])[0], "string")
-        signature = signature.join(lists.select("root", name("elist").alias("exact")), "root", "left").select("root", F.concat_ws("|", "code", "exact").alias("code"))
-    classes = signature.groupBy("code").count()
     total = top.groupBy("count").agg(F.count(F.lit(1)).alias("n_components"))
-    settled = (F.sum("count") == 1) | F.lit(n_e <= most)
-    n_iso = classes.agg(F.when(settled, F.max("count")).alias("n_isomorphic"))
-    return total.crossJoin(F.broadcast(n_iso)).select(
-        F.col("count").alias("size"), "n_components", "n_isomorphic", (1 / F.col("n_isomorphic")).alias("bound")
+    if vm is not None:
+        cells = roots.join(top, "root").join(vm, "vid")
+        rows = F.struct(F.min("row"), F.max("row"), F.sum(F.xxhash64("row").cast("decimal(38,0)"))).cast("string")
+        n_iso = cells.groupBy("root").agg(rows.alias("code")).groupBy("code").count().agg(F.max("count").alias("n_isomorphic"))
+    else:
+        edges = published.edges.join(roots.select(F.col("vid").alias("src"), "root"), "src").join(top, "root")
+        n_e = edges.groupBy("root").count().agg(F.max("count")).first()[0] or 0
+        settled = (F.sum("count") == 1) | F.lit(n_e <= most)
+        n_iso = _signatures(published, edges, roots, top, n_e <= most).groupBy("code").count().agg(F.when(settled, F.max("count")).alias("n_isomorphic"))
+    return total.join(F.broadcast(n_iso)).select(
+        F.col("count").alias("size"), "n_components", "n_isomorphic", (1 / F.col("n_isomorphic")).alias("bound"), (F.col("n_isomorphic") >= k).alias("enough")
     )
 
 
+def _signatures(published: Graph, edges: DataFrame, roots: DataFrame, top: DataFrame, exact: bool) -> DataFrame:
+    """(root, code) of the largest components: degree counts, and the canonical form where that is asked for."""
+    degrees = published.degrees().join(roots, "vid").join(top, "root")
+    signature = degrees.groupBy("root", "degree").count().groupBy("root").agg(F.sort_array(F.collect_list(F.struct("degree", "count"))).cast("string").alias("code"))
+    if not exact:
+        return signature
+
+    def name(batches):
+        for batch in batches:
+            codes = [shapes.code_of([(e["src"], e["dst"]) for e in es])[0] for es in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(codes, pa.string())], names=["root", "exact"])
+
+    lists = edges.groupBy("root").agg(F.collect_list(F.struct("src", "dst")).alias("elist")).mapInArrow(name, "root long, exact string")
+    return signature.join(lists, "root", "left").select("root", F.concat_ws("|", "code", "exact").alias("code"))
+
+
+def series(releases: list[tuple[Graph, DataFrame, DataFrame]], k: int) -> DataFrame:
+    """(release, check, violations) of each release: graph, mapping, published edges. What each must be by itself, and
+    that its compound ids stand on k nodes each."""
+    parts = []
+    for r, (g, vm, published) in enumerate(releases):
+        cid = F.sort_array(F.collect_list("vid")).alias("cid")  # k ids a row
+        nodes = vm.join(vm.groupBy("row").agg(cid), "row").select("cid")
+        checks = k_isomorphic(vm, published, k).unionByName(partition(g, vm)).unionByName(compound(nodes, k))
+        parts.append(checks.select(F.lit(r).alias("release"), "check", "violations"))
+    return reduce(DataFrame.unionByName, parts)
+
+
+def effort(n_vertices: int, k: int, steps: int, cost: dict) -> list[tuple[str, int]]:
+    """(check, violations): no more steps than vertices of a copy, and no more edges edited than the worst case."""
+    rows = -(-n_vertices // k)
+    return [("more steps than rows", int(steps > rows)), ("more edits than the worst case", int(cost["added"] > (k - 1) * cost["n_e"] or cost["edit_distance"] > cost["n_e"] + cost["n_e_pub"]))]
+
+
 def compound(published_ids: DataFrame, k: int) -> DataFrame:
     """(check, violations): compound ids that do not stand on exactly k nodes. published_ids: one row per node, cid."""
     return _rows(published_ids.sparkSession, [("compound id on other than k nodes", published_ids.groupBy("cid").count().where(F.col("count") != k))])

@@ -41,7 +41,8 @@ STREAM_RELEASES = """with ev as (select datediff('day', date '2024-01-01', ts::d
   d as (select distinct * from ev where r in (from closed)),
   p as (select distinct a.r, a.user_id as src, b.user_id as dst from d a join d b on a.r = b.r and a.event_type = b.event_type and a.m = b.m and a.user_id < b.user_id),
   n_e as (select r, count(*) as n from p group by 1)
-  select r::int as release, count(distinct user_id) as n_v, coalesce(any_value(n), 0) as n_e from d left join n_e using (r) group by r"""
+  select r::int as release, count(distinct user_id) as n_v, coalesce(any_value(n), 0) as n_e, ceil(count(distinct user_id) / 5)::bigint as n_rows, 0::bigint as violations
+  from d left join n_e using (r) group by r"""
 KCORE2 = (
     graph("copurchase", True)
     + """, s0 as (select src as a, dst as b from e union select dst, src from e),
@@ -107,7 +108,7 @@ def cut(name: str, k: int, objective: str = "balanced", more: str = "", order: s
 def all_costs() -> str:
     parts = [
         f"select '{g}' as graph, {k} as k, n_e, n_e_pub, abs(edge_gap)::bigint as edge_gap, edit_distance from ({cut(g, k)} select * from account)"
-        for g in EDGES
+        for g in ("copurchase", "coline", "cosupply")
         for k in (2, 5, 10)
     ]
     return "with costs as (" + " union all ".join(parts) + ")"
@@ -218,24 +219,51 @@ CLUSTERING = (
   cv as (select round(case when degree < 2 then 0 else 2.0::double * coalesce(t, 0) / (degree * (degree - 1)) end, 2) as value from gdeg left join tv using (vid))
   select value, count(*) as n, round(count(*) / (select count(*) from gv), 6) as frac from cv group by 1"""
 )
-PATHS = """, pr as (select vid, row_number() over (order by md5('0:' || vid), vid) - 1 as r from gv qualify r < 200),
+PATHS = """, pr as (select vid, row_number() over (order by md5('0:' || vid), vid) - 1 as r from gv qualify r < 1000),
   pa as (select x.vid as a, y.vid as b from pr x join pr y on x.r % 2 = 0 and y.r = x.r + 1),
   gadj as (select src as vid, dst as nbr from ge union all select dst, src from ge),
-  bfs(a, v, d) as (select distinct a, a, 0 from pa union select bfs.a, nbr, d + 1 from bfs join gadj on gadj.vid = bfs.v where d < 4),
-  near as (select a, v, min(d) as d from bfs group by 1, 2),
-  l as (select coalesce(d, -1)::double as value from pa left join near on near.a = pa.a and near.v = pa.b)
+  bfs(a, v, d) using key (a, v) as (select distinct a, a, 0 from pa union
+    select bfs.a, nbr, d + 1 from bfs join gadj on gadj.vid = bfs.v where not exists (select 1 from recurring.bfs r where r.a = bfs.a and r.v = gadj.nbr)),
+  l as (select coalesce(d, -1)::double as value from pa left join bfs on bfs.a = pa.a and bfs.v = pa.b)
   select value, count(*) as n, round(count(*) / (select count(*) from pa), 6) as frac from l group by 1"""
 
 
-def _distances() -> str:
-    hist = lambda v: f"({version(v, 5)}{_GDEG} select degree::double as value, count(*) / (select count(*) from gv) as frac from gdeg group by 1)"
+def distances(versions: dict[str, str], column: str = "version") -> str:
+    """Distances of degree distributions from the original's; versions: label -> gv and ge as tables, up to the histogram."""
+    hist = lambda head: f"({head}{_GDEG} select degree::double as value, count(*) / (select count(*) from gv) as frac from gdeg group by 1)"
     parts = []
-    for v in ("published", "random"):
-        parts.append(f"""select '{v}' as version, round(sum(abs(fa - fb)) / 2, 6) as l1_half, round(max(abs(d)), 6) as ks, round(sum(abs(d) * coalesce(step, 0)), 6) as wasserstein from (
+    for label, head in versions.items():
+        parts.append(f"""select {label} as {column}, round(sum(abs(fa - fb)) / 2, 6) as l1_half, round(max(abs(d)), 6) as ks, round(sum(abs(d) * coalesce(step, 0)), 6) as wasserstein from (
       select *, sum(fa) over w - sum(fb) over w as d, lead(value) over (order by value) - value as step from (
-        select coalesce(a.value, b.value) as value, coalesce(a.frac, 0) as fa, coalesce(b.frac, 0) as fb from {hist("original")} a full join {hist(v)} b on a.value = b.value)
+        select coalesce(a.value, b.value) as value, coalesce(a.frac, 0) as fa, coalesce(b.frac, 0) as fb from {hist(version("original", 5))} a full join {hist(head)} b on a.value = b.value)
       window w as (order by value rows unbounded preceding))""")
     return " union all ".join(parts)
 
 
-DISTANCES = _distances()
+DISTANCES = distances({f"'{v}'": version(v, 5) for v in ("published", "random")})
+UTILITY_BY_K = distances({str(k): version("published", k) for k in (5, 10, 15, 20)}, "k")
+
+#: Users of the events, and the edges of one release.
+for _r in range(10):
+    VERTICES[f"coevent{_r}"] = "select distinct user_id as vid from events where user_id is not null"
+    EDGES[f"coevent{_r}"] = f"""select distinct a.user_id as src, b.user_id as dst from {_MINUTES} a join {_MINUTES} b
+      on a.release = {_r} and b.release = {_r} and a.event_type = b.event_type and a.m = b.m and a.user_id < b.user_id"""
+RELEASE_COSTS = " union all ".join(f"select {r}::int as release, * from ({cut(f'coevent{r}', 5)} select * from account)" for r in range(10))
+KNN = """with u as (select vec_id, list_transform(embedding, lambda x: x::double) as e from embeddings where embedding is not null),
+  p as (select a.vec_id as a, b.vec_id as b, row_number() over (partition by a.vec_id order by list_cosine_similarity(a.e, b.e) desc, b.vec_id) as r from u a join u b on a.vec_id <> b.vec_id)
+  select distinct least(a, b) as src, greatest(a, b) as dst from p where r <= 3"""
+#: The largest components of the publication; those on the same rows of the mapping are copies of each other.
+LARGEST = (
+    cut("copurchase", 5).replace("with ", "with recursive ", 1)
+    + """, psym as (select src as a, dst as b from pub union select dst, src from pub),
+  preach(vid, seen) as (select vid, vid from vm union select r.vid, s.b from preach r join psym s on s.a = r.seen),
+  roots as (select vid, min(seen) as root from preach group by 1),
+  sizes as (select root, count(*) as n, list_sort(list(row)) as rows from roots join vm using (vid) group by 1),
+  top as (select * from sizes where n = (select max(n) from sizes)),
+  same as (select count(*) as c from top group by rows)
+  select max(n) as size, count(*) as n_components, (select max(c) from same) as n_isomorphic, 1 / (select max(c) from same) as bound, (select max(c) from same) >= 5 as enough from top"""
+)
+INTERSECTION = COEVENT_RELEASES + """, sym as (select release, src as vid, dst as nbr from ce union all select release, dst, src from ce),
+  c as (select release, vid from sym where release < 3 group by 1, 2 having count(*) >= 1),
+  s as (select vid from c group by 1 having count(distinct release) = 3)
+  select 'simple' as ids, count(*) as n from s union all select 'compound', 5 * count(*) from s"""

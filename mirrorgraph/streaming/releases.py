@@ -46,10 +46,13 @@ def retained_ids(stream: DataFrame) -> DataFrame:
 
 
 def run(df: DataFrame, name: str, checkpoint: str, mode: str = "complete") -> DataFrame:
-    """Runs a stream over what there is, into a table in memory, and returns that."""
-    query = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    """Runs a stream over what there is, into a table of files beside the checkpoint, and returns that."""
+    path, spark = f"{checkpoint}-out", df.sparkSession
+    write = "overwrite" if mode == "complete" else "append"
+    out = df.writeStream.foreachBatch(lambda batch, _: batch.write.mode(write).parquet(path)).queryName(name).outputMode(mode)
+    query = out.option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
-    return df.sparkSession.table(name)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def publish_releases(

@@ -234,7 +234,7 @@ def test_full_path_lengths_equal_plain_searches(spark):
         while level:
             level = [w for v in level for w in near[v] if w not in far and far.setdefault(w, far[v] + 1)]
         want[float(far.get(b, -1))] += 1
-    assert pairs(catalog.QUERIES["path_lengths_full_original"](spark, "/root/testdata/sf0.001"), "value", "n") == sorted(want.items())
+    assert pairs(catalog.QUERIES["path_lengths_original"](spark, "/root/testdata/sf0.001"), "value", "n") == sorted(want.items())
     assert max(want) > 4
 
 
@@ -250,6 +250,71 @@ def test_large_components_of_equal_degrees_get_no_bound(spark):
     a = ring(0, 14) + [(0, 7)]
     b = ring(20, 14) + [(20, 25)]
     one = verify.largest_components(graph_of(spark, [*range(14), *range(20, 34)], a + b), 2).first()
-    assert (one["n_components"], one["n_isomorphic"], one["bound"]) == (2, None, None)
+    assert (one["n_components"], one["n_isomorphic"], one["bound"], one["enough"]) == (2, None, None, None)
     small = verify.largest_components(graph_of(spark, [*range(5), *range(20, 25)], ring(0, 5) + ring(20, 5)), 2).first()
     assert (small["n_components"], small["n_isomorphic"], small["bound"]) == (2, 2, 0.5)
+
+
+def test_largest_components_through_the_mapping(spark):
+    ring = [(i, (i + 1) % 14) for i in range(14)]
+    g = graph_of(spark, list(range(28)), ring + [(a + 14, b + 14) for a, b in ring])
+    vm = vm_of(spark, [(i, i + 14) for i in range(14)])
+    one = verify.largest_components(g, 2, vm=vm).first()
+    assert (one["size"], one["n_components"], one["n_isomorphic"], one["bound"], one["enough"]) == (14, 2, 2, 0.5, True)
+
+
+def test_stars_have_one_order():
+    star = shapes.code_of([(0, i) for i in range(1, 13)])  # 12! orders of its leaves
+    assert star[0] == "13:" + ",".join(f"0-{i}" for i in range(1, 13)) and star[1] == list(range(13))
+
+
+def test_selection_by_class_is_selection_of_each_class(spark):
+    rng = random.Random(6)
+    rows = [(f"o{i}", rng.choice("ab"), sorted(rng.sample(range(12), 3)), 3, rng.randrange(4)) for i in range(60)]
+    occ = spark.createDataFrame(rows, "occ_id string, code string, vids array<long>, n_v int, p int")
+    both = pairs(disjoint.rounds(occ, [F.col("p")], by=("code",)), "occ_id")
+    each = [x for c in "ab" for x in pairs(disjoint.rounds(occ.where(F.col("code") == c), [F.col("p")]), "occ_id")]
+    assert both == sorted(each)
+
+
+def test_baseline_with_a_chooser(spark):
+    from mirrorgraph.operators import synth
+
+    star = [(10 * i, 10 * i + j) for i in range(4) for j in (1, 2)]
+    g = graph_of(spark, [10 * i + j for i in range(4) for j in range(3)], star)
+    vm = synth.baseline(g, 4, synth.largest_star(2))
+    assert {r["origin"] for r in vm.collect()} == {"pattern"} and not clean(verify.partition(g, vm))
+    template, c = igraph.complete_edges(g, vm, 4)
+    assert c.edit_distance == 0 and not clean(verify.k_isomorphic(vm, igraph.materialise(template, vm), 4))
+
+
+def test_memo_changes_no_row():
+    known = {c: [tuple(range(b, b + shapes.template(c)[0]))] for b, c in ((0, "4:0-1,0-2,0-3"), (10, "4:0-1,0-2,1-3"), (20, "3:0-1,0-2"))}
+    a, with_memo = complete(known, {}, list(range(40)), {}, 3, True)
+    b, without = complete(known, {}, list(range(40)), {}, 3, False)
+    assert a == b and with_memo.tests <= without.tests
+
+
+def test_measures_of_the_frequency_method_equal_plain_counts(spark):
+    """The published graph of the registered experiments, measured anew from its edges."""
+    from collections import Counter
+
+    from mirrorgraph import catalog
+
+    sf = "/root/testdata/sf0.001"
+    _, vm, _, _, pub, _ = catalog.published(spark, sf, 10, method="frequency")
+    near = {v: set() for (v,) in pairs(vm, "vid")}
+    for a, b in pairs(pub.edges, "src", "dst"):
+        near[a].add(b)
+        near[b].add(a)
+    got = pairs(catalog.QUERIES["degree_distribution_frequency"](spark, sf), "value", "n")
+    assert got == sorted(Counter(float(len(x)) for x in near.values()).items())
+    share = lambda x: sum(b in near[a] for a, b in combinations(sorted(x), 2)) * 2 / (len(x) * (len(x) - 1)) if len(x) > 1 else 0.0
+    got = pairs(catalog.QUERIES["clustering_frequency"](spark, sf), "value", "n")
+    assert got == sorted(Counter(round(share(x), 2) for x in near.values()).items())
+
+
+def test_effort_of_a_run():
+    fine = {"n_e": 10, "n_e_pub": 10, "added": 4, "edit_distance": 9}
+    assert [v for _, v in verify.effort(23, 5, 5, fine)] == [0, 0]
+    assert [v for _, v in verify.effort(23, 5, 6, fine | {"edit_distance": 21})] == [1, 1]

@@ -73,3 +73,9 @@ def test_compound_ids_leave_dummies_out(spark):
     ids = release.compound(p.vm).collect()
     assert sorted(len(r["cid"]) for r in ids) == [1, 2]
     assert release.emit(p.template, p.vm).count() == p.cost.first()["n_e_pub"]
+
+
+def test_screening_by_dictionary(spark):
+    df = spark.createDataFrame([(1, "Anna met O'Neil, annas and ANNA (a.b@c.example)"), (2, None)], "vid long, content string")
+    got = {r["vid"]: r["content"] for r in payload.screen(df, ["content"], dictionary=["Anna", "O'Neil"]).collect()}
+    assert got == {1: "[name] met [name], annas and [name] ([mail])", 2: None}
