@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -16,13 +20,43 @@ def conflicts(occ: DataFrame) -> DataFrame:
     return at.select(F.col("occ_id").alias("a"), "vid").join(other, "vid").where("a < b").select("a", "b").distinct()
 
 
+#: Up to so many occurrences, which are a few dozen bytes each, are gone through in order in one task a value of `by`.
+LOCAL_ROWS = 500_000
+
+
+def _in_order(n_by: int):
+    """Rows come sorted: of each value of `by`, every occurrence that meets none taken before."""
+
+    def take(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        busy: set[int] = set()
+        now = None
+        for batch in batches:
+            keep = np.zeros(batch.num_rows, bool)
+            groups = list(zip(*(batch.column(1 + i).to_pylist() for i in range(n_by)), strict=True)) if n_by else [()] * batch.num_rows
+            for r, (group, vids) in enumerate(zip(groups, batch.column(1 + n_by).to_pylist(), strict=True)):
+                if group != now:
+                    busy, now = set(), group
+                if busy.isdisjoint(vids):
+                    busy.update(vids)
+                    keep[r] = True
+            yield batch.filter(pa.array(keep)).select(list(range(1 + n_by)))
+
+    return take
+
+
 def rounds(occ: DataFrame, priority: list[Column], most: int | None = None, by: tuple[str, ...] = ()) -> DataFrame:
     """A maximal disjoint set. In each round an occurrence wins if it is first, by (priority, hash, id), at all of its
-    vertices; winners' vertices go. The first of all always wins, so every round shrinks what is left.
+    vertices; winners' vertices go. The first of all always wins, so every round shrinks what is left. What wins is what
+    one pass in order would take, and few occurrences are taken that way.
 
     by: columns (the class, say) within which occurrences are disjoint; one set for each of their values, all at once."""
     key = F.struct(*priority, F.md5(F.col("occ_id")), F.col("occ_id"))
     live = stage(occ.select("occ_id", *by, "vids", "n_v", key.alias("__key")), "live")
+    if most is None and live.count() <= LOCAL_ROWS:
+        dealt = live.repartition(*by) if by else live.repartition(1)
+        ordered = dealt.sortWithinPartitions(*by, "__key").select("occ_id", *by, "vids")
+        won = stage(ordered.mapInArrow(_in_order(len(by)), live.select("occ_id", *by).schema), "won")
+        return occ.join(won, ["occ_id", *by], "left_semi")
     won = live.select("occ_id", *by).limit(0)
     done = 0
     while True:

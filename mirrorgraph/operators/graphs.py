@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -9,8 +12,36 @@ from ..model import Graph, stage
 from ..sources.build import induced
 
 
+#: Up to so many edges (16 bytes each) are gone through in one task.
+LOCAL_ROWS = 500_000
+
+
+def _united(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(vid, root) of every vertex with an edge; edges come in one partition."""
+    root: dict[int, int] = {}
+
+    def find(v: int) -> int:
+        at = v
+        while root.setdefault(at, at) != at:
+            at = root[at]
+        while root[v] != at:
+            root[v], v = at, root[v]
+        return at
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            a, b = find(a), find(b)
+            root[max(a, b)] = min(a, b)
+    every = sorted(root)
+    yield pa.RecordBatch.from_arrays([pa.array(every, pa.int64()), pa.array([find(v) for v in every], pa.int64())], names=["vid", "root"])
+
+
 def components(g: Graph) -> DataFrame:
-    """(vid, root): each vertex with the least vertex of its component; alternating large and small stars."""
+    """(vid, root): each vertex with the least vertex of its component; alternating large and small stars, or one pass
+    over few edges."""
+    if g.edges.limit(LOCAL_ROWS + 1).count() <= LOCAL_ROWS:
+        met = stage(g.edges.select("src", "dst").repartition(1).mapInArrow(_united, "vid long, root long"), "roots")
+        return g.vertices.join(met, "vid", "left").select("vid", F.coalesce("root", "vid").alias("root"))
     now, before = stage(g.edges.select(F.col("dst").alias("u"), F.col("src").alias("v")), "stars"), None
     while True:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))

@@ -268,6 +268,18 @@ def test_stars_have_one_order():
     assert star[0] == "13:" + ",".join(f"0-{i}" for i in range(1, 13)) and star[1] == list(range(13))
 
 
+def test_few_and_many_rows_are_settled_alike(spark, monkeypatch):
+    rng = random.Random(14)
+    rows = [(f"o{i}", rng.choice("ab"), sorted(rng.sample(range(15), 3)), 3, rng.randrange(3)) for i in range(50)]
+    occ = spark.createDataFrame(rows, "occ_id string, code string, vids array<long>, n_v int, p int")
+    g = graph_of(spark, list(range(40)), random_graph(rng, 40, 25))
+    few = [pairs(disjoint.rounds(occ, [F.col("p")], by=by), "occ_id") for by in ((), ("code",))], pairs(graphs.components(g), "vid", "root")
+    monkeypatch.setattr(disjoint, "LOCAL_ROWS", 0)
+    monkeypatch.setattr(graphs, "LOCAL_ROWS", 0)
+    many = [pairs(disjoint.rounds(occ, [F.col("p")], by=by), "occ_id") for by in ((), ("code",))], pairs(graphs.components(g), "vid", "root")
+    assert few == many
+
+
 def test_selection_by_class_is_selection_of_each_class(spark):
     rng = random.Random(6)
     rows = [(f"o{i}", rng.choice("ab"), sorted(rng.sample(range(12), 3)), 3, rng.randrange(4)) for i in range(60)]
