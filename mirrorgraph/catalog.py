@@ -389,6 +389,32 @@ def _(s, d):
     return disjoint.conflicts(star_fixture(s))
 
 
+@query("conflict_pairs_cosupply", O.graph("cosupply") + O.DEG + " select coalesce(sum(degree * (degree - 1) // 2), 0)::bigint as n from deg")
+def _(s, d):
+    """Pairs of edges that share a vertex: the conflict graph of one-edge occurrences."""
+    occ = stage(patterns.occurrences(build.cosupply(s, d), 1))
+    return disjoint.conflicts(occ).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("disjoint_bound_cosupply", "select 'greedy' as method, true as disjoint, true as as_many_as_promised")
+def _(s, d):
+    """Whether the greedy selection of edges keeps its promise: f / (d + 1) disjoint ones, d the mean conflict degree."""
+    occ = stage(patterns.occurrences(build.cosupply(s, d), 1))
+    chosen = stage(disjoint.greedy(occ, "exact"))
+    f, n, links = occ.count(), chosen.count(), disjoint.conflicts(occ).count()
+    apart = chosen.select(F.explode("vids").alias("vid")).groupBy("vid").count().where("count > 1").isEmpty()
+    return s.createDataFrame([("greedy", apart, n * (2 * links / f + 1) >= f if f else True)], "method string, disjoint boolean, as_many_as_promised boolean")
+
+
+@query("linkage_any_path", O.cut("cosupply", K, more=O.PUBADJ).replace("with ", "with recursive ", 1) + """, preach(vid, seen) as (select vid, vid from (select distinct vid from padj) union select r.vid, p.nbr from preach r join padj p on p.vid = r.seen),
+  ca as (select distinct a.vid from padj a join padj b on b.vid = a.nbr join padj c on c.vid = b.nbr and c.nbr = a.vid), cb as (select distinct vid from padj),
+  n as (select (select count(*) from ca) * (select count(*) from cb) - (select count(*) from ca where vid in (from cb)) as pairs),
+  l as (select count(*) as linked from preach where vid <> seen and vid in (from ca) and seen in (from cb))
+  select pairs, linked, case when pairs > 0 then round(linked / pairs, 6) end as probability from n, l""")
+def _(s, d):
+    return attack.linkage(published(s, d, K, "cosupply")[4].edges, attack.TRIANGLE, attack.EDGE).withColumn("probability", F.round("probability", 6))
+
+
 def star_fixture(s) -> DataFrame:
     rows = [("e1", [1, 2, 3], 3), ("e2", [3, 5, 7], 3), ("e3", [4, 5, 6], 3), ("e4", [7, 8, 9], 3)]
     return s.createDataFrame(rows, "occ_id string, vids array<long>, n_v int")

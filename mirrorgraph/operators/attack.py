@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import Graph, stage
-from .graphs import neighbourhood
+from .graphs import components, neighbourhood
 
 
 @dataclass(frozen=True)
@@ -122,13 +122,20 @@ def linkage(edges: DataFrame, a: Probe, b: Probe, length: int | None = None) ->
     """(pairs, linked, probability): of all pairs of candidates, those at distance `length` (joined at all, if None).
     A vertex is no pair with itself."""
     ca, cb = stage(candidates(edges, a), "ca"), stage(candidates(edges, b), "cb")
-    near = distances(edges, ca, length)
-    near = near.where(F.col("dist") == length) if length is not None else near.where("dist > 0")
-    linked = near.join(cb, "vid").agg(F.count(F.lit(1)).alias("linked"))
+    n_a, n_b = ca.count(), cb.count()
     same = ca.join(cb, "vid").count()
-    pairs = ca.count() * cb.count() - same
+    pairs = n_a * n_b - same
+    if length is None:  # components tell it, without any search
+        ends = edges.select(F.explode(F.array("src", "dst")).alias("vid")).distinct()
+        roots = components(Graph(ends, edges))
+        per = [c.join(roots, "vid").groupBy("root").agg(F.count(F.lit(1)).alias(n)) for c, n in ((ca, "n_a"), (cb, "n_b"))]
+        linked = per[0].join(per[1], "root").agg((F.coalesce(F.sum(F.col("n_a") * F.col("n_b")), F.lit(0)) - same).alias("linked"))
+    else:
+        few, other = (ca, cb) if n_a <= n_b else (cb, ca)  # distances are the same both ways
+        near = distances(edges, few, length).where(F.col("dist") == length)
+        linked = near.join(other, "vid").agg(F.count(F.lit(1)).alias("linked"))
     p = F.col("linked") / pairs if pairs else F.lit(None).cast("double")
-    return linked.select(F.lit(pairs).cast("long").alias("pairs"), "linked", p.alias("probability"))
+    return linked.select(F.lit(pairs).cast("long").alias("pairs"), F.col("linked").cast("long").alias("linked"), p.alias("probability"))
 
 
 def degree_classes(g: Graph) -> DataFrame:
