@@ -6,6 +6,7 @@ from mirrorgraph import catalog
 
 MOVED = [
     "complete_ablation",
+    "conflict_graph",
 ]
 
 
