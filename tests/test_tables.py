@@ -7,6 +7,7 @@ from mirrorgraph import catalog
 MOVED = [
     "complete_ablation",
     "conflict_graph",
+    "disjoint_exact_fixture",
 ]
 
 
