@@ -8,6 +8,7 @@ MOVED = [
     "complete_ablation",
     "conflict_graph",
     "disjoint_exact_fixture",
+    "disjoint_greedy_fixture",
 ]
 
 
