@@ -9,6 +9,7 @@ MOVED = [
     "conflict_graph",
     "disjoint_exact_fixture",
     "disjoint_greedy_fixture",
+    "edgelist_source",
 ]
 
 
