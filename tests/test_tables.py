@@ -10,6 +10,7 @@ MOVED = [
     "disjoint_exact_fixture",
     "disjoint_greedy_fixture",
     "edgelist_source",
+    "exact_optimum_tiny",
 ]
 
 
