@@ -11,6 +11,7 @@ MOVED = [
     "disjoint_greedy_fixture",
     "edgelist_source",
     "exact_optimum_tiny",
+    "shrink_list",
 ]
 
 
