@@ -12,6 +12,7 @@ MOVED = [
     "edgelist_source",
     "exact_optimum_tiny",
     "shrink_list",
+    "stream_late_rows_dropped",
 ]
 
 
