@@ -2,6 +2,7 @@
 
 import random
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from mirrorgraph.model import graph_of
@@ -46,3 +47,33 @@ def test_synthesis_writes_only_what_is_left_after_the_first_selection(spark, mon
     again, same = synth.frequency(g, 2, max_edges=3)
     assert same == counters and sorted(map(tuple, again.collect())) == sorted(map(tuple, vm.collect()))
     assert max(written) == counters["occurrences"]
+
+
+def test_large_components_are_counted_in_shares(spark, monkeypatch):
+    g, degrees = mixed(spark), mixed(spark).degrees()
+    once, total, classes = within.selected(g, degrees, 3, 3)
+    monkeypatch.setattr(within, "SHARED_EDGES", 1)
+    parts, keep = [], within.stage
+    monkeypatch.setattr(within, "stage", lambda df, tag="stage": parts.append((tag, keep(df, tag))) or parts[-1][1])
+    again, same, alike = within.selected(g, degrees, 3, 3)
+    assert (same, sorted(alike)) == (total, sorted(classes)) and sorted(map(tuple, again.collect())) == sorted(map(tuple, once.collect()))
+    occ = patterns.occurrences(g, 3, covered=False)
+    counted = dict(parts)["counts"].where("n_e = 3").groupBy("code").agg(F.sum("n").alias("n"))
+    assert dict(map(tuple, counted.collect())) == dict(map(tuple, occ.groupBy("code").count().collect()))
+
+
+def test_only_sets_with_the_asked_number_of_vertices_of_highest_degree_are_formed():
+    rng = np.random.default_rng(0)
+    edges = np.unique(np.sort(rng.integers(0, 60, (150, 2)), 1), axis=0)
+    edges = edges[edges[:, 0] != edges[:, 1]]
+    degree = np.bincount(edges.ravel(), minlength=60)
+    part = within.Part(edges[:, 0], edges[:, 1], degree[edges[:, 0]], degree[edges[:, 1]], np.zeros(len(edges), np.int64))
+    d = int(np.sort(degree)[-8])
+    top = part.degree[:-1] == d
+    every = np.ones(len(edges), bool)
+    starts = top[part.a] | top[part.b]
+    formed = np.concatenate(list(part.sets(4, every, starts)))
+    held = np.array([len({v for e in row for v in (part.a[e], part.b[e]) if top[v]}) for row in formed])
+    for n in range(1, 6):
+        own = np.concatenate([np.zeros((0, 4), int), *part.sets(4, every, starts, None, top, n)])
+        assert sorted(map(tuple, own.tolist())) == sorted(map(tuple, formed[held == n].tolist()))
