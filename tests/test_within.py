@@ -6,7 +6,7 @@ import numpy as np
 from pyspark.sql import functions as F
 
 from mirrorgraph.model import graph_of
-from mirrorgraph.operators import patterns, synth, within
+from mirrorgraph.operators import disjoint, graphs, patterns, synth, within
 from mirrorgraph.operators.disjoint import rounds
 
 
@@ -77,3 +77,39 @@ def test_only_sets_with_the_asked_number_of_vertices_of_highest_degree_are_forme
     for n in range(1, 6):
         own = np.concatenate([np.zeros((0, 4), int), *part.sets(4, every, starts, None, top, n)])
         assert sorted(map(tuple, own.tolist())) == sorted(map(tuple, formed[held == n].tolist()))
+
+
+def test_enumeration_under_a_cap_within_components_equals_that_over_tables(spark, monkeypatch):
+    g = mixed(spark, 7)
+    pairs = spark.createDataFrame([(1, 2), (-5, 2**40), (0, 0)], "a long, b long").select("a", "b", F.xxhash64("a", "b").alias("h")).toPandas()
+    assert within.xxhash64(pairs["b"].to_numpy(), within.xxhash64(pairs["a"].to_numpy())).tolist() == pairs["h"].tolist()
+    degrees, classes = g.degrees(), patterns.small_classes(g, 4, g.degrees())
+    want = patterns.occurrences(g, 4, 3, degrees=degrees, classes=classes).drop("elist")
+    rows = sorted(map(tuple, want.select(within.OCC_NAMES).collect()))
+    for batch in (within.BATCH, 50):
+        monkeypatch.setattr(within, "BATCH", batch)
+        got = within.capped(g, degrees, 4, 3, classes)
+        assert sorted(map(tuple, got.collect())) == rows and {r[3] for r in rows} == {1, 2, 4}
+
+
+def test_synthesis_under_a_cap_joins_no_edge_sets(spark, monkeypatch):
+    g, sizes = mixed(spark, 5), []
+    keep = patterns.edge_sets
+    monkeypatch.setattr(patterns, "edge_sets", lambda edges, z, cap=None: sizes.append(z) or keep(edges, z, cap))
+    vm, counters = synth.frequency(g, 2, max_edges=3, cap_per_root=4)
+    assert not sizes and counters["placed"] and vm.where("not is_dummy").count() == g.vertices.count()
+
+
+def test_many_occurrences_are_selected_by_component_and_pruned_in_place(spark, monkeypatch):
+    g = mixed(spark)
+    occ = patterns.occurrences(g, 3).drop("elist").cache()
+    roots = graphs.components(g).cache()
+    want = [sorted(r["occ_id"] for r in rounds(occ, synth.by_priority(), by=by).collect()) for by in ((), ("code",))]
+    monkeypatch.setattr(disjoint, "LOCAL_ROWS", -1)
+    monkeypatch.setattr(disjoint.F, "min_by", None)  # over tables
+    got = [sorted(r["occ_id"] for r in rounds(occ, synth.by_priority(), by=by, roots=roots).collect()) for by in ((), ("code",))]
+    assert got == want
+    gone = g.vertices.where("vid % 7 = 0")
+    near = patterns.prune(occ, gone).count()
+    monkeypatch.setattr(patterns, "SENT_ROWS", -1)
+    assert 0 < near < occ.count() and patterns.prune(occ, gone).count() == near
