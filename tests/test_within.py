@@ -86,8 +86,8 @@ def test_enumeration_under_a_cap_within_components_equals_that_over_tables(spark
     degrees, classes = g.degrees(), patterns.small_classes(g, 4, g.degrees())
     want = patterns.occurrences(g, 4, 3, degrees=degrees, classes=classes).drop("elist")
     rows = sorted(map(tuple, want.select(within.OCC_NAMES).collect()))
-    for batch in (within.BATCH, 50):
-        monkeypatch.setattr(within, "BATCH", batch)
+    for batch in (within.CAPPED_BATCH, 50):
+        monkeypatch.setattr(within, "CAPPED_BATCH", batch)
         got = within.capped(g, degrees, 4, 3, classes)
         assert sorted(map(tuple, got.collect())) == rows and {r[3] for r in rows} == {1, 2, 4}
 
