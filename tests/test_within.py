@@ -113,3 +113,12 @@ def test_many_occurrences_are_selected_by_component_and_pruned_in_place(spark, m
     near = patterns.prune(occ, gone).count()
     monkeypatch.setattr(patterns, "SENT_ROWS", -1)
     assert 0 < near < occ.count() and patterns.prune(occ, gone).count() == near
+
+
+def test_single_edges_are_selected_in_one_task_whatever_their_component(spark, monkeypatch):
+    g = mixed(spark)
+    want = rounds(patterns.occurrences(g, 1), synth.by_priority())
+    monkeypatch.setattr(within, "LOCAL_EDGES", -1)
+    chosen, total, classes = within.selected(g, g.degrees(), 1, 2)
+    assert (total, classes) == (g.edges.count(), [])
+    assert sorted(map(tuple, chosen.collect())) == sorted(map(tuple, want.select(within.OCC_NAMES).collect()))
