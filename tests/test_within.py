@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from mirrorgraph.model import graph_of
 from mirrorgraph.operators import disjoint, graphs, patterns, synth, within
 from mirrorgraph.operators.disjoint import rounds
+from mirrorgraph.operators.ranks import global_rank
 
 
 def mixed(spark, seed=3):
@@ -122,3 +123,44 @@ def test_single_edges_are_selected_in_one_task_whatever_their_component(spark, m
     chosen, total, classes = within.selected(g, g.degrees(), 1, 2)
     assert (total, classes) == (g.edges.count(), [])
     assert sorted(map(tuple, chosen.collect())) == sorted(map(tuple, want.select(within.OCC_NAMES).collect()))
+
+
+def test_sets_of_all_sizes_come_from_one_enumeration():
+    rng = random.Random(11)
+    edges = sorted({tuple(sorted(rng.sample(range(25), 2))) for _ in range(50)})
+    src, dst = np.array(edges).T
+    none = np.zeros(len(src), np.int64)
+    part = within.Part(src, dst, none, none, none)
+    every = np.ones(len(src), bool)
+    got = [tuple(x) for sets in part.sets(4, every, every, shorter=True) for x in sets.tolist()]
+    want = [tuple(x) for size in (1, 2, 3, 4) for sets in part.sets(size, every, every) for x in sets.tolist()]
+    assert len(got) == len(set(got)) and sorted(got) == sorted(want)
+    calls = []
+    part.sets = lambda *a, keep=part.sets, **b: calls.append(a) or keep(*a, **b)
+    assert sum(n for _, size, _, n in part.counts(4) if size == 4) == sum(len(x) == 4 for x in want) and len(calls) == 1
+
+
+def test_tasks_follow_the_data_and_large_components_are_dealt_evenly(spark):
+    sizes = spark.createDataFrame([(i, 1000 + i) for i in range(8)] + [(100 + i, 2) for i in range(50)], "root long, count long")
+    tasks = {r["root"]: r["task"] for r in within._tasks(sizes, 4, 8128).collect()}
+    assert len(tasks) == 58 and {sum(tasks[i] == t for i in range(8)) for t in range(4)} == {2}
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "64")
+    try:
+        ranked = global_rank(spark.range(1000).select((999 - F.col("id")).alias("vid")), [F.col("vid")])
+        assert ranked.where("rank <> vid").isEmpty() and len(ranked.inputFiles()) <= 8
+        chosen = within.selected(mixed(spark), mixed(spark).degrees(), 3, 3)[0]
+        assert chosen.count() and len(chosen.inputFiles()) <= 16
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
+def test_publications_of_one_graph_share_the_counts_of_its_first_selection(spark, monkeypatch):
+    g, counted, keep = mixed(spark, 5), [], within._counted
+    monkeypatch.setattr(within, "_counted", lambda *a: counted.append(a) or keep(*a))
+    shared: dict = {}
+    synth.frequency(g, 3, max_edges=2, shared=shared)
+    again, counters = synth.frequency(g, 2, max_edges=2, policy="rotate", shared=shared)
+    assert len(counted) == 1
+    alone, same = synth.frequency(g, 2, max_edges=2, policy="rotate")
+    assert counters == same and sorted(map(tuple, again.collect())) == sorted(map(tuple, alone.collect()))
