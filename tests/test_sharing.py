@@ -25,3 +25,14 @@ def test_publications_of_one_graph_read_the_tables_once(spark, monkeypatch):
         catalog.frequent(spark, "shared once", k, "coline")
     assert made == ["shared once"] and len(asked) == 5
     assert len({id(g) for g, _ in asked}) == 1 and len({id(shared) for _, shared in asked}) == 1
+
+
+def test_experiment_of_utility_makes_every_version_once(spark, monkeypatch):
+    g, made = small(spark), []
+    monkeypatch.setattr(build, "copurchase", lambda s, d: made.append("graph") or g)
+    monkeypatch.setattr(build, "GRAPHS", {"copurchase": build.copurchase})
+    frequent = lambda s, d, k, name: made.append("frequency") or (build.copurchase(s, d), SimpleNamespace(vm=catalog.mapping.single_vertex(g, k), template=g.edges.select(catalog.F.col("src").alias("row_lo"), catalog.F.col("dst").alias("row_hi")).limit(0), cost=None))
+    monkeypatch.setattr(catalog, "frequent", frequent)
+    monkeypatch.setattr(catalog, "MEASURES", {n: catalog.utility.degree_distribution for n in ("a", "b")})
+    assert catalog.QUERIES["experiment_utility_k10"](spark, "none").count() == 6
+    assert made == ["frequency", "graph"]
