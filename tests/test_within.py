@@ -159,8 +159,9 @@ def test_publications_of_one_graph_share_the_counts_of_its_first_selection(spark
     g, counted, keep = mixed(spark, 5), [], within._counted
     monkeypatch.setattr(within, "_counted", lambda *a: counted.append(a) or keep(*a))
     shared: dict = {}
-    synth.frequency(g, 3, max_edges=2, shared=shared)
-    again, counters = synth.frequency(g, 2, max_edges=2, policy="rotate", shared=shared)
+    degrees = g.degrees()
+    within.selected(g, degrees, 2, 3, shared)
+    again, total, classes = within.selected(g, degrees, 2, 2, shared)
     assert len(counted) == 1
-    alone, same = synth.frequency(g, 2, max_edges=2, policy="rotate")
-    assert counters == same and sorted(map(tuple, again.collect())) == sorted(map(tuple, alone.collect()))
+    alone, same, alike = within.selected(g, degrees, 2, 2)
+    assert (total, classes) == (same, alike) and sorted(map(tuple, again.collect())) == sorted(map(tuple, alone.collect()))
