@@ -25,3 +25,7 @@ def noted(spark, monkeypatch, name):
 
 def test_experiment_of_cost_bounds_no_enumeration(spark, monkeypatch):
     assert noted(spark, monkeypatch, "experiment_cost_k10") == [(10, {})] * 3
+
+
+def test_experiment_of_run_time_bounds_no_enumeration(spark, monkeypatch):
+    assert noted(spark, monkeypatch, "experiment_runtime") == [(5, {}), (10, {}), (20, {}), (10, {})]
