@@ -1,9 +1,12 @@
 """No query bounds the enumeration of patterns."""
 
 from mirrorgraph import catalog
-from mirrorgraph.model import Published, graph_of
+from mirrorgraph.model import Graph, Published, graph_of
+from mirrorgraph.operators import patterns
 from mirrorgraph.sources import build
 
+SF = "/root/testdata/sf0.001"
+
 
 def noted(spark, monkeypatch, name):
     """What a query asks of the frequency method: graph and options."""
@@ -29,3 +32,12 @@ def test_experiment_of_cost_bounds_no_enumeration(spark, monkeypatch):
 
 def test_experiment_of_run_time_bounds_no_enumeration(spark, monkeypatch):
     assert noted(spark, monkeypatch, "experiment_runtime") == [(5, {}), (10, {}), (20, {}), (10, {})]
+
+
+def test_cosupply_is_published_from_all_of_its_occurrences(spark):
+    g = build.cosupply(spark, SF)
+    g = Graph(g.vertices.cache(), g.edges.cache())
+    every = patterns.occurrences(g, patterns.default_max_edges(g)).count()
+    rows = catalog.QUERIES["synth_frequency_mapping_cosupply_checks"](spark, SF).collect()
+    assert catalog.frequent(spark, SF, 10, "cosupply")[1].counters["occurrences"] == every > 17_000
+    assert len(rows) == 7 and not any(r["violations"] for r in rows)

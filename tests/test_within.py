@@ -165,3 +165,33 @@ def test_publications_of_one_graph_share_the_counts_of_its_first_selection(spark
     assert len(counted) == 1
     alone, same, alike = within.selected(g, degrees, 2, 2)
     assert (total, classes) == (same, alike) and sorted(map(tuple, again.collect())) == sorted(map(tuple, alone.collect()))
+
+
+def dense(n=9):
+    src, dst = np.array([(a, b) for a in range(n) for b in range(a + 1, n) if (a * b) % 5]).T
+    degree = np.bincount(np.concatenate([src, dst]), minlength=n)
+    return within.Part(src, dst, degree[src], degree[dst], np.zeros(len(src), np.int64))
+
+
+def test_enumeration_holds_batches_however_many_sets_start_from_an_edge(monkeypatch):
+    part = dense()
+    every = np.ones(len(part.src), bool)
+    want = sorted(map(tuple, np.concatenate(list(part.sets(5, every, every))).tolist()))
+    monkeypatch.setattr(within, "BATCH", 300)
+    batches = [x.tolist() for x in part.sets(5, every, every)]
+    assert max(map(len, batches)) < 400 < max(np.bincount([x[0] for x in want]))
+    assert sorted(tuple(x) for own in batches for x in own) == want and len(set(want)) == len(want)
+
+
+def test_selection_holds_some_occurrences_at_once_and_takes_the_same(monkeypatch):
+    part = dense()
+    every = np.ones(len(part.src), bool)
+    for size, codes in ((2, None), (4, None), (4, 1)):
+        found = sorted({part.name(int(x))[0] for sets in part.sets(size, every, every) for x in part.shapes(sets)[1]})
+        wanted = {size: set(found[-codes:] if codes else found)}
+        monkeypatch.setattr(within, "HELD", 10**9)
+        want = list(part.chosen(wanted))
+        monkeypatch.setattr(within, "HELD", 20)
+        groups, more = part._first(part.sets(size, every, every), wanted[size])
+        assert more and 0 < sum(len(rows) for parts in groups.values() for rows, _ in parts) <= 20
+        assert list(part.chosen(wanted)) == want and want
