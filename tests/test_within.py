@@ -195,3 +195,16 @@ def test_selection_holds_some_occurrences_at_once_and_takes_the_same(monkeypatch
         groups, more = part._first(part.sets(size, every, every), wanted[size])
         assert more and 0 < sum(len(rows) for parts in groups.values() for rows, _ in parts) <= 20
         assert list(part.chosen(wanted)) == want and want
+
+
+def test_a_dense_component_of_few_edges_is_counted_in_shares(spark, monkeypatch):
+    part = dense()
+    g = graph_of(spark, range(9), list(zip(part.src.tolist(), part.dst.tolist(), strict=True)))
+    seen, keep = [], within.stage
+    monkeypatch.setattr(within, "stage", lambda df, tag="stage": seen.append((tag, df)) or keep(df, tag))
+    once = within._counted(g, g.degrees(), 4)
+    monkeypatch.setattr(within, "SHARED_SETS", 1000)
+    again = within._counted(g, g.degrees(), 4)
+    assert once[1:] == again[1:] and sum(once[1].values()) == patterns.edge_sets(g.edges, 4).count()
+    rows = [df.where("n_e = 4").count() for tag, df in seen if tag == "counts"]
+    assert rows[0] == rows[1] and not [df for tag, df in seen if tag == "sizes"][0].where("sets < 1000").count()
